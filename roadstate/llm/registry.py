@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from roadstate.llm import simhash
+from roadstate.llm import langid, packing, simhash, toxicity
 from roadstate.runtime import read_table
 
 
@@ -14,8 +15,39 @@ def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(read_table(spark, sf_dir, "documents"))
 
 
+def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(read_table(spark, sf_dir, "documents"))
+
+
+def language_model(docs: DataFrame) -> langid.LanguageModel | None:
+    """Learned from the rows that are not held out: crc32 of the id as text, mod 4, is not 2."""
+    return langid.fit(docs, learn_from=toxicity.fold("doc_id", 4) != 2)
+
+
+def op7_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    found = langid.predict(docs, language_model(docs))
+    return found.select("doc_id", (toxicity.fold("doc_id", 4) == 2).alias("held_out"), "lang_pred", "score")
+
+
+def toxicity_model(docs: DataFrame, labels: DataFrame) -> toxicity.ToxicityModel:
+    """Learned from the rows that are not held out: crc32 of the id as text, mod 3, is not 1."""
+    return toxicity.fit(docs, labels, learn_from=toxicity.fold("doc_id", 3) != 1)
+
+
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    found = toxicity.score(docs, toxicity_model(docs, read_table(spark, sf_dir, "labels")))
+    return found.select(
+        "doc_id", (toxicity.fold("doc_id", 3) == 1).alias("held_out"), "score", F.when(F.col("score") >= 0.7, 1).otherwise(0).alias("predicted")
+    )
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_simhash": op4_simhash,
+    "op6_packing": op6_packing,
+    "op7_langid": op7_langid,
+    "op9_toxicity": op9_toxicity,
 }
 
 ORACLES: dict[str, str] = {}
