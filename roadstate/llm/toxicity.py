@@ -9,8 +9,9 @@ A text's features are the set of its lower-cased, whitespace-split, edge-strippe
 beginnings of 3 to 6 letters (insults inflect); kept are those whose share among P exceeds that among U
 the most, in standard errors. A feature counts once, however often it occurs, so length does not dilute it.
 
-Fitting is bounded: ``TrainBounds`` names the most rows of P and of U and the most code points of each
-that are read; the rows are those of smallest hash, so the sample is a function of the table. The prior
+Fitting is bounded: ``TrainBounds`` names the most rows of P and of U; they are those of smallest hash, so the
+sample is a function of the table. Executors count and select the features of the sample; the driver gets
+0/1 rows over the selected ones. The prior
 is the share of toxic rows over all labels that may be learned from. Scoring reads whole texts.
 
 Null or wordless texts have no feature and get the bias' score. No positive to learn from: every score is
@@ -28,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from roadstate.runtime import ship
+from roadstate.runtime import materialize, ship
 
 #: What is stripped from the edges of a word.
 EDGES = "".join(map(chr, range(33, 48))) + ":;<=>?@[\\]^_`{|}~«»“”‘’„…¡¿–—"
@@ -52,11 +53,10 @@ def features_of(text: str | None) -> set[str]:
 
 @dataclass(frozen=True)
 class TrainBounds:
-    """Bounds of the fitted sample (rows of each side, code points of each row) and of the features."""
+    """Bounds of the fitted sample (rows of each side) and of the features."""
 
     positives: int = 4000
     unlabelled: int = 8000
-    chars: int = 20_000
     features: int = 1024
 
 
@@ -73,51 +73,23 @@ class ToxicityModel:
         return float(1 / (1 + np.exp(-np.clip(z, -500, 500))))
 
 
-def _select(p: list[set[str]], u: list[set[str]], most: int) -> dict[str, int]:
-    def counts(bags):
-        c: dict[str, int] = {}
-        for bag in bags:
-            for w in bag:
-                c[w] = c.get(w, 0) + 1
-        return c
-
-    cp, cu = counts(p), counts(u)
-    z = {}
-    for w, n in cp.items():
-        share = (n + cu.get(w, 0)) / (len(p) + len(u))
-        if n >= 2:
-            z[w] = (n / len(p) - cu.get(w, 0) / len(u)) / np.sqrt(share * (1 - share) * (1 / len(p) + 1 / len(u)) + 1e-12)
-    best = sorted((w for w in z if z[w] >= LEAST), key=lambda w: (-z[w], w))[:most]
-    return {w: i for i, w in enumerate(best)}
-
-
-def _matrix(bags: list[set[str]], vocabulary: dict[str, int]) -> np.ndarray:
-    x = np.zeros((len(bags), len(vocabulary)), np.float32)
-    for i, bag in enumerate(bags):
-        x[i, [vocabulary[w] for w in bag if w in vocabulary]] = 1
-    return x
-
-
 def fit_nnpu(
-    positives: list[str], unlabelled: list[str], prior: float, features: int = 1024,
+    xp: np.ndarray, xu: np.ndarray, vocabulary: dict[str, int], prior: float,
     rounds: int = 300, rate: float = 0.05, l2: float = 2e-4, slack: float = 0.0,
 ) -> ToxicityModel:
-    """Fit on texts. Deterministic: full batches, Adam, zero start."""
+    """Fit on 0/1 matrices (rows, features) of P and U. Deterministic: full batches, Adam, fixed start."""
     prior = float(min(max(prior, 1e-3), 0.9))
-    if not positives or not unlabelled:
+    if not len(xp) or not len(xu) or not vocabulary:
         return ToxicityModel({}, np.zeros(0, np.float32), float(np.log(prior / (1 - prior))), prior)
-    p, u = [features_of(t) for t in positives], [features_of(t) for t in unlabelled]
-    vocabulary = _select(p, u, features)
-    xp, xu = _matrix(p, vocabulary), _matrix(u, vocabulary)
     w = np.zeros(len(vocabulary) + 1, np.float32)
     w[-1] = -1
     first, second = np.zeros_like(w), np.zeros_like(w)
     sigmoid = lambda z: 1 / (1 + np.exp(-np.clip(z, -60, 60)))
+    mean = lambda x, d: np.append(x.T @ d, d.sum()) / len(d)
     for t in range(1, rounds + 1):
         zp, zu = xp @ w[:-1] + w[-1], xu @ w[:-1] + w[-1]
         # d/dz of log(1+e^-z) is s-1, of log(1+e^z) is s, s the sigmoid.
         sp, su = sigmoid(zp), sigmoid(zu)
-        mean = lambda x, d: np.append(x.T @ d, d.sum()) / len(d)
         negative = np.logaddexp(0, zu).mean() - prior * np.logaddexp(0, zp).mean()
         down = mean(xu, su) - prior * mean(xp, sp)
         grad = -down if negative < -slack else prior * mean(xp, sp - 1) + down
@@ -127,6 +99,20 @@ def fit_nnpu(
     return ToxicityModel(vocabulary, w[:-1].astype(np.float32), float(w[-1]), prior)
 
 
+def _feature_counts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Partial counts of rows with each feature, among P and among U."""
+    for batch in batches:
+        for i in range(0, len(batch), 200):
+            found: dict[str, list[int]] = {}
+            b = batch.iloc[i : i + 200]
+            for text, p, u in zip(b["text"], b["p"], b["u"]):
+                for f in features_of(text):
+                    c = found.setdefault(f, [0, 0])
+                    c[0] += p
+                    c[1] += u
+            yield pd.DataFrame({"f": list(found), "p": [c[0] for c in found.values()], "u": [c[1] for c in found.values()]})
+
+
 def fold(id_col: str, folds: int = 3) -> Column:
     return F.crc32(F.col(id_col).cast("string").cast("binary")) % folds
 
@@ -146,8 +132,32 @@ def fit(
     toxic = marks.where("label = 1").select("id").distinct().orderBy(*order).limit(bounds.positives)
     drawn = rows.select("id").orderBy(*order).limit(bounds.unlabelled)
     # Both sides are at most a few thousand ids, by the limits above.
-    part = lambda ids: [r[0] for r in rows.join(F.broadcast(ids), "id", "left_semi").select(F.substring(F.coalesce("text", F.lit("")), 1, bounds.chars)).limit(2 * max(bounds.positives, bounds.unlabelled)).toLocalIterator()]
-    return fit_nnpu(part(toxic), part(drawn), prior, bounds.features)
+    sides = toxic.withColumn("p", F.lit(1)).withColumn("u", F.lit(0)).union(drawn.withColumn("p", F.lit(0)).withColumn("u", F.lit(1)))
+    sides = sides.groupBy("id").agg(F.max("p").alias("p"), F.max("u").alias("u"))
+    sample = materialize(rows.join(F.broadcast(sides), "id").select("text", "p", "u"), "toxicity-sample")
+    of_p, of_u = sample.agg(F.coalesce(F.sum("p"), F.lit(0)), F.coalesce(F.sum("u"), F.lit(0))).first()
+    if not of_p or not of_u:
+        return fit_nnpu(np.zeros((0, 0)), np.zeros((0, 0)), {}, prior)
+    counts = sample.mapInPandas(_feature_counts, "f string, p long, u long").groupBy("f").agg(F.sum("p").alias("p"), F.sum("u").alias("u"))
+    share = (F.col("p") + F.col("u")) / (of_p + of_u)
+    z = (F.col("p") / of_p - F.col("u") / of_u) / F.sqrt(share * (1 - share) * (1 / of_p + 1 / of_u) + 1e-12)
+    best = counts.where("p >= 2").withColumn("z", z).where(F.col("z") >= LEAST).orderBy(F.desc("z"), "f").limit(bounds.features)
+    vocabulary = {r["f"]: i for i, r in enumerate(best.collect())}
+
+    def indexes(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            yield pd.DataFrame({"p": b["p"], "u": b["u"], "at": [sorted(vocabulary[f] for f in vocabulary.keys() & features_of(t)) for t in b["text"]]})
+
+    found = sample.mapInPandas(indexes, "p int, u int, at array<int>").toLocalIterator()
+    xp, xu = np.zeros((of_p, len(vocabulary)), np.float32), np.zeros((of_u, len(vocabulary)), np.float32)
+    i = k = 0
+    for p, u, at in found:
+        if p:
+            xp[i, at] = 1
+        if u:
+            xu[k, at] = 1
+        i, k = i + p, k + u
+    return fit_nnpu(xp, xu, vocabulary, prior)
 
 
 def score(df: DataFrame, model: ToxicityModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
