@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
+from roadstate import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadstate.llm import langid, packing, simhash, toxicity
-from roadstate.runtime import read_table
+from roadstate.llm import idstore, langid, packing, simhash, toxicity, wordtable
+from roadstate.runtime import read_table, shared_dir
 
 
 def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -30,6 +32,22 @@ def op7_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", (toxicity.fold("doc_id", 4) == 2).alias("held_out"), "lang_pred", "score")
 
 
+def op8_id_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    path = f"{shared_dir(spark)}/roadstate/id-store-{uuid.uuid4().hex}"
+    idstore.write(docs, path, _tokenizer_assets.path("byte_bpe_50k.json"), end_id=2)
+    found = idstore.Store(spark, path).fetch(idstore.keys_of(docs))
+    doc_id = F.when(F.col("id") != idstore.NULL_KEY, F.col("id"))
+    return found.select(doc_id.alias("doc_id"), "start", F.col("n").alias("n_tokens"), F.crc32("ids").alias("ids_crc32"))
+
+
+def op10_word_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    found = wordtable.decode(wordtable.encode(read_table(spark, sf_dir, "documents"), path), path)
+    n = (F.octet_length("ids") / 4).cast("long")
+    return found.select("doc_id", n.alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
+
+
 def toxicity_model(docs: DataFrame, labels: DataFrame) -> toxicity.ToxicityModel:
     """Learned from the rows that are not held out: crc32 of the id as text, mod 3, is not 1."""
     return toxicity.fit(docs, labels, learn_from=toxicity.fold("doc_id", 3) != 1)
@@ -47,7 +65,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_simhash": op4_simhash,
     "op6_packing": op6_packing,
     "op7_langid": op7_langid,
+    "op8_id_store": op8_id_store,
     "op9_toxicity": op9_toxicity,
+    "op10_word_bpe": op10_word_bpe,
 }
 
 ORACLES: dict[str, str] = {}
