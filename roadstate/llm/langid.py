@@ -26,6 +26,7 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from roadstate.llm.sampling import smallest
 from roadstate.runtime import ship
 
 WINDOW, DIM, WIDTHS, PER_WIDTH, BLOCK = 128, 8, (2, 4, 6), 8, 512
@@ -126,7 +127,7 @@ def fit(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", learn_f
     spread = bounds.windows
     # The windows are cut in the JVM, so no more than windows * WINDOW characters of a row travel.
     cut = F.transform(F.sequence(F.lit(0), F.lit(spread - 1)), lambda i: F.substring("text", (F.length("text") * i / spread + 1).cast("int"), F.lit(WINDOW)))
-    sample = rows.select("lang", cut.alias("cuts"), F.xxhash64("text").alias("h")).orderBy("h", "lang").limit(bounds.rows).collect()
+    sample = smallest(rows, F.col("text"), bounds.rows, "lang").select("lang", cut.alias("cuts")).collect()
     languages = sorted({r["lang"] for r in sample})
     if not languages:
         return None

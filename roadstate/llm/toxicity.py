@@ -29,6 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from roadstate.llm.sampling import smallest
 from roadstate.runtime import materialize, ship
 
 #: What is stripped from the edges of a word.
@@ -128,9 +129,8 @@ def fit(
     if prior is None:
         n, share = marks.where("label is not null").agg(F.count("*"), F.avg(F.col("label").cast("double"))).first()
         prior = share if n else 0.1
-    order = (F.xxhash64("id"), F.col("id"))
-    toxic = marks.where("label = 1").select("id").distinct().orderBy(*order).limit(bounds.positives)
-    drawn = rows.select("id").orderBy(*order).limit(bounds.unlabelled)
+    toxic = smallest(marks.where("label = 1").select("id").distinct(), F.col("id"), bounds.positives, "id")
+    drawn = smallest(rows.select("id"), F.col("id"), bounds.unlabelled, "id")
     # Both sides are at most a few thousand ids, by the limits above.
     sides = toxic.withColumn("p", F.lit(1)).withColumn("u", F.lit(0)).union(drawn.withColumn("p", F.lit(0)).withColumn("u", F.lit(1)))
     sides = sides.groupBy("id").agg(F.max("p").alias("p"), F.max("u").alias("u"))

@@ -100,6 +100,21 @@ def word_table(df: DataFrame, vocabulary: str, text_col: str = "text") -> DataFr
     return counts.groupBy("word").agg(F.sum("n").alias("n")).mapInPandas(encode, "word binary, n long, ids binary")
 
 
+def frequent(table: DataFrame, most: int) -> DataFrame:
+    """The rows of the word table of at least the lowest count that ``most`` words or fewer reach.
+
+    Counts are put into classes of a sixteenth of a doubling, of which there are about a thousand.
+    """
+    level = F.floor(16 * F.log2("n"))
+    classes = sorted(table.groupBy(level.alias("c")).agg(F.count("*").alias("k")).collect(), reverse=True)
+    least, held = 1 << 20, 0
+    for c, k in classes:
+        if held + k > most:
+            break
+        least, held = c, held + k
+    return table.where(level >= least)
+
+
 def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", hot: int = HOT) -> DataFrame:
     """(id_col long, ids binary): the ids of every whole text as little-endian unsigned 32-bit integers."""
     spark = df.sparkSession
@@ -107,8 +122,7 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
     if tokenizer_of(vocabulary).get_vocab_size() > 65536:
         raise ValueError("the word table holds 16-bit ids")
     table = materialize(word_table(df, vocabulary, text_col), "words")
-    top = table.orderBy(F.desc("n"), "word").limit(hot).select("word", "ids").toLocalIterator()
-    known = spark.sparkContext.broadcast({bytes(r[0]): bytes(r[1]) for r in top})
+    known = spark.sparkContext.broadcast({bytes(r[0]): bytes(r[1]) for r in frequent(table, hot).select("word", "ids").toLocalIterator()})
     # The text's hash beside the id tells rows with one id apart; equal rows have equal ids.
     rows = df.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text_col).alias("h"), F.col(text_col).alias("text"))
 
