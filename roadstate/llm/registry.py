@@ -9,14 +9,31 @@ from roadstate import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadstate.llm import idstore, langid, packing, simhash, toxicity, wordtable
+from roadstate.llm import additive, chat, htmlcrf, idstore, langid, packing, simhash, syncmers, toxicity, wordtable
 from roadstate.runtime import read_table, shared_dir
 
 
+def op1_additive_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = read_table(spark, sf_dir, "embeddings")
+    return additive.search(rows, rows.where("vec_id % 20 = 0"))
+
+
+def op2_perspectives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.rotate(read_table(spark, sf_dir, "conversations"))
+
+
+def op3_syncmers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return syncmers.with_edits(read_table(spark, sf_dir, "documents"))
+
+
 def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(read_table(spark, sf_dir, "documents"))
 
 
+def op5_html_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return htmlcrf.extract(read_table(spark, sf_dir, "pages"))
+
+
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(read_table(spark, sf_dir, "documents"))
 
@@ -62,7 +79,11 @@ def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_additive_ann": op1_additive_ann,
+    "op2_perspectives": op2_perspectives,
+    "op3_syncmers": op3_syncmers,
     "op4_simhash": op4_simhash,
+    "op5_html_crf": op5_html_crf,
     "op6_packing": op6_packing,
     "op7_langid": op7_langid,
     "op8_id_store": op8_id_store,
@@ -70,4 +91,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op10_word_bpe": op10_word_bpe,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op2_perspectives": chat.ROTATE_SQL,
+}
