@@ -78,11 +78,12 @@ class Encoder:
         known, fresh = self.known, set()
         for c in cut:
             if c:
-                fresh.update(p for p in islice(c, 1, None) if p not in known)
+                fresh.update(c[1:])
+        fresh -= known.keys()
         if fresh:
             self.learn(sorted(fresh))
         heads = self.tokenizer.encode_batch_fast([c[0] if c else "" for c in cut], add_special_tokens=False)
-        out = [np.array(h.ids, self.kind).tobytes() + b"".join([known[p] for p in islice(c or (), 1, None)]) for h, c in zip(heads, cut)]
+        out = [np.array(h.ids, self.kind).tobytes() + b"".join(map(known.__getitem__, c[1:] if c else ())) for h, c in zip(heads, cut)]
         if len(known) > REMEMBERED:  # the first ones learned are the most frequent ones
             self.known = dict(islice(known.items(), KEPT))
         return out
