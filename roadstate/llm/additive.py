@@ -2,8 +2,7 @@
 
 A vector is stood for by the sum of one codeword from each of ``M`` full-dimensional codebooks. The codebooks start as
 residual k-means levels and are refitted by least squares over beam-search codes. A beam search encodes: level by
-level it keeps the ``beam`` best partial sums, scored from one product of the vectors with all codewords and the table
-of codeword inner products. A row stores its codes and the squared norm of its reconstruction.
+level it keeps the ``beam`` partial sums that leave the least of the vector. A row stores its codes and the squared norm of its reconstruction.
 
 A query's inner products with all codewords are its lookup table; the approximate score of a row is the sum of
 ``M`` entries (for Euclidean distance the stored norm completes it). Rows and queries are dealt into blocks of
@@ -37,33 +36,29 @@ class AdditiveCodebooks:
     def __post_init__(self) -> None:
         m, k, d = self.words.shape
         flat = self.words.reshape(m * k, d)
-        self.flat, self.gram, self.norms = flat, flat @ flat.T, (flat**2).sum(1)
+        self.flat, self.norms = flat, (flat**2).sum(1)
 
-    def encode(self, x: np.ndarray, beam: int = 8) -> tuple[np.ndarray, np.ndarray]:
+    def encode(self, x: np.ndarray, beam: int = 4) -> tuple[np.ndarray, np.ndarray]:
         """(codes uint8 (n, M), squared norms of the reconstructions)."""
-        m, k, _ = self.words.shape
+        m, k, d = self.words.shape
         codes, norms = np.zeros((len(x), m), np.uint8), np.zeros(len(x), np.float32)
         for i in range(0, len(x), 1024):
             part = x[i : i + 1024]
             n = len(part)
-            dots = (part @ self.flat.T).reshape(n, m, k)
-            held = np.zeros((n, 1, 0), np.int64)  # flat codeword numbers of each partial sum
-            cost = np.zeros((n, 1), np.float32)
+            rest = part[:, None, :]  # what each partial sum leaves of the vector
+            held = np.zeros((n, 1, 0), np.uint8)
             for level in range(m):
-                here = slice(level * k, (level + 1) * k)
-                step = self.norms[here] - 2 * dots[:, level]
-                total = cost[:, :, None] + step[:, None, :]
-                for j in range(level):
-                    total = total + 2 * self.gram[held[:, :, j], here]
-                flat = total.reshape(n, -1)
+                c = self.words[level]
+                left = (rest**2).sum(2)[:, :, None] - 2 * (rest.reshape(-1, d) @ c.T).reshape(n, -1, k) + self.norms[level * k : (level + 1) * k]
+                flat = left.reshape(n, -1)
                 keep = min(beam, flat.shape[1])
-                best = np.argpartition(flat, keep - 1, axis=1)[:, :keep] if keep < flat.shape[1] else np.tile(np.arange(keep), (n, 1))
-                cost = np.take_along_axis(flat, best, 1)
-                held = np.concatenate((np.take_along_axis(held, (best // k)[:, :, None], 1), (best % k)[:, :, None] + level * k), 2)
-            top = cost.argmin(1)
-            chosen = held[np.arange(n), top]
-            codes[i : i + n] = chosen - np.arange(m) * k
-            norms[i : i + n] = cost[np.arange(n), top] + 2 * np.take_along_axis(dots.reshape(n, -1), chosen, 1).sum(1)
+                best = np.argpartition(flat, keep - 1, axis=1)[:, :keep]
+                old, new = best // k, best % k
+                rest = np.take_along_axis(rest, old[:, :, None], 1) - c[new]
+                held = np.concatenate((np.take_along_axis(held, old[:, :, None], 1), new[:, :, None].astype(np.uint8)), 2)
+            top = (rest**2).sum(2).argmin(1)
+            codes[i : i + n] = held[np.arange(n), top]
+            norms[i : i + n] = ((part - rest[np.arange(n), top]) ** 2).sum(1)
         return codes, norms
 
     def tables(self, queries: np.ndarray) -> np.ndarray:
@@ -80,7 +75,7 @@ class AdditiveCodebooks:
         return out
 
 
-def fit_codebooks(x: np.ndarray, m: int = 8, k: int = 256, rounds: int = 6, refits: int = 1, seed: int = 5) -> AdditiveCodebooks:
+def fit_codebooks(x: np.ndarray, m: int = 16, k: int = 256, rounds: int = 6, refits: int = 1, seed: int = 5) -> AdditiveCodebooks:
     rng = np.random.default_rng(seed)
     x = np.asarray(x, np.float32)
     k = max(1, min(k, len(x)))
@@ -118,7 +113,7 @@ def usable(df: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     return df.select(F.col(id_col).cast("long").alias("id"), v.alias("v")).where(F.col("id").isNotNull() & good)
 
 
-def fit(df: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", sample: int = 16_384, m: int = 8, k: int = 256) -> AdditiveCodebooks | None:
+def fit(df: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", sample: int = 16_384, m: int = 16, k: int = 256) -> AdditiveCodebooks | None:
     """Codebooks from a bounded sample; None if no vector takes part."""
     rows = [r["v"] for r in smallest(usable(df, id_col, vec_col), F.col("id"), sample, "id").select("v").collect()]
     if not rows:
@@ -128,7 +123,7 @@ def fit(df: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", sampl
     return fit_codebooks(np.array([r for r in rows if len(r) == d], np.float32), m, k)
 
 
-def index(df: DataFrame, books: AdditiveCodebooks, id_col: str = "vec_id", vec_col: str = "embedding", beam: int = 8) -> DataFrame:
+def index(df: DataFrame, books: AdditiveCodebooks, id_col: str = "vec_id", vec_col: str = "embedding", beam: int = 4) -> DataFrame:
     """(id, v, codes binary, norm): every vector that takes part, with its codes and stored norm."""
     ship(df.sparkSession)
     held = df.sparkSession.sparkContext.broadcast(books)
