@@ -85,7 +85,7 @@ def cost_distribution(beliefs: DataFrame, model: DataFrame) -> DataFrame:
 def quantile(dist: str, q: float, rounds: int = 50):
     """Column: the ``q`` quantile of a dist array by bisection of its distribution function."""
     d = F.col(dist)
-    m, mu, var = (F.transform(d, lambda x, f=f: x[f]) for f in ("m", "mu", "var"))
+    m, mu, var = F.transform(d, lambda x: x["m"]), F.transform(d, lambda x: x["mu"]), F.transform(d, lambda x: x["var"])
     low = F.array_min(F.zip_with(mu, var, lambda u, v: u - 10 * F.sqrt(v)))
     high = F.array_max(F.zip_with(mu, var, lambda u, v: u + 10 * F.sqrt(v)))
     def halve(a, _):

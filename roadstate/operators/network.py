@@ -46,25 +46,32 @@ def first_order(edges: DataFrame) -> DataFrame:
     return after.select("edge_id", "nbr").union(before.select("edge_id", "nbr")).union(own).distinct()
 
 
-def nth_order(edges: DataFrame, n: int, cut: bool = False) -> DataFrame:
-    """(edge_id, nbr) of order ``n``; order 0 is the edge alone. Only the pairs found last are expanded.
+def distances(edges: DataFrame, n: int, cut: bool = False) -> DataFrame:
+    """(edge_id, nbr, d): the edges within order ``n`` and the least order d that has them.
 
-    ``cut`` writes each round to the shared folder, for many rounds on large networks.
+    Only the pairs found last are expanded. ``cut`` writes each round to the shared folder, for large networks.
     """
-    reached = edges.select("edge_id", F.col("edge_id").alias("nbr"))
+    reached = edges.select("edge_id", F.col("edge_id").alias("nbr"), F.lit(0).alias("d"))
     if n == 0:
         return reached
     one = first_order(edges).select(F.col("edge_id").alias("via"), F.col("nbr").alias("to"))
+    if cut:
+        one = materialize(one, "first-order")
     fresh = reached
-    for _ in range(n):
+    for d in range(1, n + 1):
         step = fresh.join(one, F.col("nbr") == F.col("via")).select("edge_id", F.col("to").alias("nbr")).distinct()
-        fresh = step.join(reached, ["edge_id", "nbr"], "left_anti")
+        fresh = step.join(reached, ["edge_id", "nbr"], "left_anti").withColumn("d", F.lit(d))
         if cut:
             fresh = materialize(fresh, "frontier")
         reached = reached.union(fresh)
     return reached
 
 
+def nth_order(edges: DataFrame, n: int, cut: bool = False) -> DataFrame:
+    """(edge_id, nbr) of order ``n``; order 0 is the edge alone."""
+    return distances(edges, n, cut).select("edge_id", "nbr")
+
+
 def arrays(pairs: DataFrame) -> DataFrame:
     """(edge_id, nbrs): the neighborhood as a sorted array."""
     return pairs.groupBy("edge_id").agg(F.array_sort(F.collect_list("nbr")).alias("nbrs"))
@@ -77,15 +84,12 @@ def dependents(pairs: DataFrame) -> DataFrame:
 
 def cardinality(edges: DataFrame, orders: range, subset: DataFrame | None = None) -> DataFrame:
     """(ord, avg_size, max_size) of the neighborhoods, of all edges or of a subset (edge_id)."""
-
-    def one(n: int) -> DataFrame:
-        pairs = nth_order(edges, n)
-        if subset is not None:
-            pairs = pairs.join(subset.select("edge_id"), "edge_id", "left_semi")
-        sizes = pairs.groupBy("edge_id").count()
-        return sizes.agg(F.avg("count").alias("avg_size"), F.max("count").alias("max_size")).select(F.lit(n).alias("ord"), "avg_size", "max_size")
-
-    return reduce(DataFrame.unionAll, [one(n) for n in orders])
+    pairs = distances(edges, orders[-1], cut=orders[-1] > 2)
+    if subset is not None:
+        pairs = pairs.join(subset.select("edge_id"), "edge_id", "left_semi")
+    each = pairs.select("edge_id", F.explode(F.sequence("d", F.lit(orders[-1]))).alias("ord")).where(F.col("ord") >= orders[0])
+    sizes = each.groupBy("edge_id", "ord").count()
+    return sizes.groupBy("ord").agg(F.avg("count").alias("avg_size"), F.max("count").alias("max_size"))
 
 
 def grid(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from roadstate.config import ModelParams
@@ -72,8 +72,6 @@ def multi_state_edges(model: DataFrame) -> DataFrame:
 
 def folds(records: DataFrame, n: int) -> DataFrame:
     """(edge_id, fold, c, w): records dealt in turn by (edge, cost), from counts alone; no record is sorted."""
-    from pyspark.sql import Window
-
     cells = records.groupBy("edge_id", F.col("cost").alias("c")).agg(F.count("*").alias("w"))
     end = F.sum("w").over(Window.partitionBy("edge_id").orderBy("c"))
     rows = cells.withColumn("to", end).withColumn("from", F.col("to") - F.col("w"))
@@ -122,8 +120,6 @@ def single_fit(cells: DataFrame) -> DataFrame:
 
 def choose_k(curve: DataFrame) -> DataFrame:
     """(edge_id, k): the first k that the next one does not improve, from (edge_id, k, score)."""
-    from pyspark.sql import Window
-
     after = F.lead("score").over(Window.partitionBy("edge_id").orderBy("k"))
     stop = F.when(after.isNull() | (after <= F.col("score")), F.col("k"))
     return curve.withColumn("stop", stop).groupBy("edge_id").agg(F.min("stop").cast("int").alias("k"))
@@ -131,11 +127,9 @@ def choose_k(curve: DataFrame) -> DataFrame:
 
 def elbow(curve: DataFrame, drop: float, run: int) -> DataFrame:
     """(edge_id, k) from (edge_id, k, objective): the first k after which ``run`` relative drops are small."""
-    from pyspark.sql import Window
-
     w = Window.partitionBy("edge_id").orderBy("k")
     first = F.first("objective").over(w)
-    gone = (F.col("objective") - F.lead("objective").over(w)) / first
+    gone = F.try_divide(F.col("objective") - F.lead("objective").over(w), first)
     rows = curve.withColumn("first", first).withColumn("small", F.coalesce((gone < drop).cast("int"), F.lit(0)))
     ahead = F.sum("small").over(w.rowsBetween(0, run - 1))
     rows = rows.withColumn("hit", F.when(F.col("first") <= 1e-12, F.lit(1)).when(ahead == run, F.col("k")))

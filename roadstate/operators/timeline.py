@@ -67,7 +67,7 @@ def compact(series: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
 
 def densify(series: DataFrame, edges: DataFrame, first: int, last: int) -> DataFrame:
     """(edge_id, abs_interval, n) with the empty intervals, for evaluation and small ranges."""
-    grid = edges.select("edge_id").select("edge_id", F.explode(F.sequence(F.lit(first), F.lit(last))).cast("bigint").alias("abs_interval"))
+    grid = edges.select("edge_id").select("edge_id", F.explode(F.sequence(F.lit(first).cast("bigint"), F.lit(last).cast("bigint"))).alias("abs_interval"))
     return grid.join(series.select("edge_id", "abs_interval", "n"), ["edge_id", "abs_interval"], "left").withColumn("n", F.coalesce("n", F.lit(0)).cast("bigint"))
 
 

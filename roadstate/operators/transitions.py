@@ -41,7 +41,9 @@ def gather(beliefs: DataFrame, nbrs: DataFrame) -> DataFrame:
 def readers(model: DataFrame, nbrs: DataFrame) -> DataFrame:
     """(edge_id, nbr, slot_state, states): the neighbors' priors, of the edge itself and of those with two states or more."""
     m = model.select(F.col("edge_id").alias("nbr"), "slot_state", F.size("outputs").alias("states"))
-    return nbrs.join(m, "nbr").where("states > 1 or nbr = edge_id").select("edge_id", "nbr", "slot_state", "states")
+    rows = nbrs.join(m, "nbr").where("states > 1 or nbr = edge_id")
+    # new column identities, because both sides of the cogroup come from one neighborhood table
+    return rows.select(*[F.col(c).alias(c) for c in ("edge_id", "nbr", "slot_state", "states")])
 
 
 def dense(found: pd.DataFrame, known: pd.DataFrame, times: np.ndarray, p: ModelParams) -> tuple[list[int], list[np.ndarray]]:
