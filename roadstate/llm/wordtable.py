@@ -35,7 +35,9 @@ from pyspark.sql import functions as F
 from roadstate.runtime import materialize, ship
 
 #: Bounds: words that are broadcast, and words that a task counts before it passes its counts on.
-HOT, COUNTED = 300_000, 400_000
+HOT, COUNTED = 400_000, 400_000
+#: Rows of a batch that are worked on at once.
+STEP = 500
 TAIL = re.compile(rb"([a-z0-9])([.,]+)(?=[ \t\n\r\f\v]|$)")
 _loaded: dict[int, object] = {}
 
@@ -69,19 +71,21 @@ def split_words(text: str | None) -> list[bytes]:
 
 
 def _count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Words and counts of a task, in word order, in which neighbors share beginnings and compress."""
     seen: Counter = Counter()
 
-    def out() -> pd.DataFrame:
-        return pd.DataFrame({"word": list(seen), "n": np.fromiter(seen.values(), np.int64, len(seen))})
+    def out() -> Iterator[pd.DataFrame]:
+        words = sorted(seen)
+        for i in range(0, len(words), 50_000):
+            yield pd.DataFrame({"word": words[i : i + 50_000], "n": [seen[w] for w in words[i : i + 50_000]]})
 
     for b in batches:
         for t in b["text"]:
             seen.update(split_words(t))
             if len(seen) > COUNTED:
-                yield out()
+                yield from out()
                 seen = Counter()
-    if seen:
-        yield out()
+    yield from out()
 
 
 def word_table(df: DataFrame, vocabulary: str, text_col: str = "text") -> DataFrame:
@@ -122,57 +126,77 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
     if tokenizer_of(vocabulary).get_vocab_size() > 65536:
         raise ValueError("the word table holds 16-bit ids")
     table = materialize(word_table(df, vocabulary, text_col), "words")
-    known = spark.sparkContext.broadcast({bytes(r[0]): bytes(r[1]) for r in frequent(table, hot).select("word", "ids").toLocalIterator()})
-    # The text's hash beside the id tells rows with one id apart; equal rows have equal ids.
-    rows = df.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text_col).alias("h"), F.col(text_col).alias("text"))
+    top = sorted(((r["n"], bytes(r["word"]), bytes(r["ids"])) for r in frequent(table, hot).toLocalIterator()), key=lambda r: (-r[0], r[1]))
+    rank = spark.sparkContext.broadcast({w: i for i, (_, w, _) in enumerate(top)})
+    flat = spark.sparkContext.broadcast((np.frombuffer(b"".join(i for *_, i in top), "<u2"), np.cumsum([0] + [len(i) // 2 for *_, i in top])))
+    # A hash of the text beside the id tells rows with one id apart; equal rows have equal ids.
+    rows = df.select(F.col(id_col).cast("long").alias("id"), F.hash(text_col).alias("h"), F.col(text_col).alias("text"))
 
     def rare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        have = known.value
-        for b in batches:
-            ids, hs, at, words = [], [], [], []
-            for i, h, t in zip(b["id"], b["h"], b["text"]):
-                found = [(k, w) for k, w in enumerate(split_words(t)) if w not in have]
-                ids += [i] * len(found)
-                hs += [h] * len(found)
-                at += [k for k, _ in found]
-                words += [w for _, w in found]
-            yield pd.DataFrame({"id": pd.array(ids, "Int64") if len(ids) else pd.array([], "Int64"), "h": hs, "at": at, "word": words})
-
-    def filled(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        have = known.value
-        for b in batches:
-            ids, holes = [], []
-            for t in b["text"]:
-                parts = list(map(have.get, split_words(t)))
-                holes.append(zlib.compress(_holes(parts), 1))
-                ids.append(zlib.compress(b"".join(filter(None, parts)), 1))
-            yield pd.DataFrame({"id": b["id"], "h": b["h"], "ids": ids, "holes": holes})
-
-    holes = rows.mapInPandas(rare, "id long, h long, at int, word binary").join(table.select("word", F.col("ids").alias("got")), "word")
+        have = rank.value
+        for batch in batches:
+            for k in range(0, len(batch), STEP):
+                b = batch.iloc[k : k + STEP]
+                ids, hs, at, words = [], [], [], []
+                for i, h, t in zip(b["id"], b["h"], b["text"]):
+                    found = [(j, w) for j, w in enumerate(split_words(t)) if w not in have]
+                    ids += [i] * len(found)
+                    hs += [h] * len(found)
+                    at += [j for j, _ in found]
+                    words += [w for _, w in found]
+                yield pd.DataFrame({"id": pd.array(ids, "Int64"), "h": np.array(hs, np.int32), "at": np.array(at, np.int32), "word": words})
+
+    def coded(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        have = rank.value
+        hole = len(have)
+        for batch in batches:
+            for k in range(0, len(batch), STEP):
+                b = batch.iloc[k : k + STEP]
+                yield pd.DataFrame({"id": b["id"], "h": b["h"], "codes": [_squeeze([have.get(w, hole) for w in split_words(t)]) for t in b["text"]]})
+
+    holes = rows.mapInPandas(rare, "id long, h int, at int, word binary").join(table.select("word", F.col("ids").alias("got")), "word")
     back = holes.groupBy("id", "h").agg(F.array_sort(F.collect_set(F.struct("at", "got"))).alias("rest"))
-    whole = rows.mapInPandas(filled, "id long, h long, ids binary, holes binary")
-    both = whole.join(back, whole["id"].eqNullSafe(back["id"]) & (whole["h"] == back["h"]), "left").select(whole["id"], "ids", "holes", "rest.got")
+    whole = rows.mapInPandas(coded, "id long, h int, codes binary")
+    both = whole.join(back, whole["id"].eqNullSafe(back["id"]) & (whole["h"] == back["h"]), "left").select(whole["id"], "codes", "rest.got")
 
     def merge(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            out = []
-            for ids, holes, got in zip(b["ids"], b["holes"], b["got"]):
-                ids, where = np.frombuffer(zlib.decompress(ids), "<u2"), np.frombuffer(zlib.decompress(holes), "<u4").astype(np.int64)
-                if len(where):
-                    new = [np.frombuffer(g, "<u2") for g in got]
-                    ids = np.insert(ids, np.repeat(where, [len(g) for g in new]), np.concatenate(new))
-                out.append(ids.astype("<u4").tobytes())
-            yield pd.DataFrame({"id": b["id"], "ids": out})
+        known, starts = flat.value
+        known = known if len(known) else np.zeros(1, "<u2")
+        sizes, first = np.append(np.diff(starts), 0), np.append(starts[:-1], 0)
+        for batch in batches:
+            for k in range(0, len(batch), STEP):
+                b = batch.iloc[k : k + STEP]
+                yield pd.DataFrame({"id": b["id"], "ids": [_expand(_stretch(c), got, known, sizes, first) for c, got in zip(b["codes"], b["got"])]})
 
     return both.mapInPandas(merge, "id long, ids binary").withColumnRenamed("id", id_col)
 
 
-def _holes(parts: list[bytes | None]) -> bytes:
-    """For each unknown word, the number of known words' ids before it."""
-    if None not in parts:
-        return b""
-    before = np.cumsum([0 if p is None else len(p) // 2 for p in parts])
-    return before[[p is None for p in parts]].astype("<u4").tobytes()
+def _squeeze(codes: list[int]) -> bytes:
+    """Word ranks as compressed byte planes, of which the upper ones are nearly constant."""
+    planes = np.array(codes, "<u4").view(np.uint8).reshape(-1, 4)[:, :3]
+    return zlib.compress(np.ascontiguousarray(planes.T).tobytes(), 6)
+
+
+def _stretch(data: bytes) -> np.ndarray:
+    planes = np.frombuffer(zlib.decompress(data), np.uint8).reshape(3, -1).astype(np.int64)
+    return planes[0] + (planes[1] << 8) + (planes[2] << 16)
+
+
+def _expand(codes: np.ndarray, got: list[bytes] | None, known: np.ndarray, sizes: np.ndarray, first: np.ndarray) -> bytes:
+    """Ids of the words in order: of known ranks from the table, of holes (the last rank) from ``got`` in turn."""
+    n = sizes[codes]
+    if got is None:
+        at = np.repeat(first[codes] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        return known[at].astype("<u4").tobytes()
+    new = [np.frombuffer(g, "<u2") for g in got]
+    hole = codes == len(sizes) - 1
+    n[hole] = [len(g) for g in new]
+    at = np.repeat(first[codes] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+    fill = np.repeat(hole, n)
+    at[fill] = 0
+    out = known[at].astype("<u4")
+    out[fill] = np.concatenate(new)
+    return out.tobytes()
 
 
 def pieces(spark: SparkSession, path: str) -> DataFrame:
