@@ -6,11 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from roadstate.runtime import read_table
+from roadstate.plans import basics, experiments, modelq, surface
+from roadstate.streaming import online
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLES: dict[str, str] = {}
-
-
-def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return read_table(spark, sf_dir, "events")
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {**basics.Q, **modelq.Q, **surface.Q, **experiments.Q, **online.Q}
+ORACLES: dict[str, str] = {**basics.O, **modelq.O, **surface.O}
+flagship = experiments.flagship
