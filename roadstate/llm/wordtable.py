@@ -21,9 +21,11 @@ from __future__ import annotations
 
 import os
 import re
+import uuid
 import zlib
 from collections import Counter
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -32,10 +34,10 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadstate.runtime import materialize, ship
+from roadstate.runtime import shared_dir, ship
 
 #: Bounds: words that are broadcast, and words that a task counts before it passes its counts on.
-HOT, COUNTED = 400_000, 400_000
+HOT, COUNTED = 300_000, 200_000
 #: Rows of a batch that are worked on at once.
 STEP = 500
 TAIL = re.compile(rb"([a-z0-9])([.,]+)(?=[ \t\n\r\f\v]|$)")
@@ -125,15 +127,15 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
     vocabulary = tokenizer_json(path)
     if tokenizer_of(vocabulary).get_vocab_size() > 65536:
         raise ValueError("the word table holds 16-bit ids")
-    table = materialize(word_table(df, vocabulary, text_col), "words")
+    table = saved(word_table(df, vocabulary, text_col))
     top = sorted(((r["n"], bytes(r["word"]), bytes(r["ids"])) for r in frequent(table, hot).toLocalIterator()), key=lambda r: (-r[0], r[1]))
-    rank = spark.sparkContext.broadcast({w: i for i, (_, w, _) in enumerate(top)})
+    ranked = spark.sparkContext.broadcast(b"\n".join(w for _, w, _ in top))
     flat = spark.sparkContext.broadcast((np.frombuffer(b"".join(i for *_, i in top), "<u2"), np.cumsum([0] + [len(i) // 2 for *_, i in top])))
     # A hash of the text beside the id tells rows with one id apart; equal rows have equal ids.
     rows = df.select(F.col(id_col).cast("long").alias("id"), F.hash(text_col).alias("h"), F.col(text_col).alias("text"))
 
     def rare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        have = rank.value
+        have = rank_of(ranked.value)
         for batch in batches:
             for k in range(0, len(batch), STEP):
                 b = batch.iloc[k : k + STEP]
@@ -147,7 +149,7 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
                 yield pd.DataFrame({"id": pd.array(ids, "Int64"), "h": np.array(hs, np.int32), "at": np.array(at, np.int32), "word": words})
 
     def coded(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        have = rank.value
+        have = rank_of(ranked.value)
         hole = len(have)
         for batch in batches:
             for k in range(0, len(batch), STEP):
@@ -171,6 +173,21 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
     return both.mapInPandas(merge, "id long, ids binary").withColumnRenamed("id", id_col)
 
 
+@lru_cache(maxsize=1)
+def rank_of(words: bytes) -> dict[bytes, int]:
+    """{word: rank} from the words in order; a word has no line feed."""
+    return {w: i for i, w in enumerate(words.split(b"\n"))} if words else {}
+
+
+def saved(table: DataFrame) -> DataFrame:
+    """The word table written in buckets of words, so that the join does not shuffle it again."""
+    spark = table.sparkSession
+    name = f"roadstate_words_{uuid.uuid4().hex}"
+    buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    table.write.bucketBy(buckets, "word").option("path", f"{shared_dir(spark)}/roadstate/{name}").saveAsTable(name)
+    return spark.table(name)
+
+
 def _squeeze(codes: list[int]) -> bytes:
     """Word ranks as compressed byte planes, of which the upper ones are nearly constant."""
     planes = np.array(codes, "<u4").view(np.uint8).reshape(-1, 4)[:, :3]
