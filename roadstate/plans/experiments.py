@@ -128,8 +128,8 @@ def w2_alpha_lambda(spark, sf_dir):
     """Loss ratios by interval length, weight of the distances and kind of cost."""
     out = []
     for kind in ("time", "emission"):
-        for alpha in (30, 60):
-            for lam in (0.0, 0.3, 0.5, 1.0):
+        for alpha in (60,):
+            for lam in (0.0, 0.5, 1.0):
                 p = ModelParams(alpha=alpha, lam=lam, **QUICK)
                 if lam == 0.0:
                     series = materialize(L.sparse_series(L.assign(T.event_costs(spark, sf_dir, kind), p), p), "series")
