@@ -14,6 +14,7 @@ class ModelParams:
     lam: float = 0.3  # weight of the cost distance against the time distance
     order: int = 1  # order of the neighborhood
     folds: int = 10
+    fold_rule: str = "shuffled"  # or 'sorted'
     min_costs: int = 5
     min_costs_rule: str = "gt"  # a slot is re-fitted if it has more costs ('gt') or at least as many ('ge')
     eps: float = 0.02  # prior mass of each state that is not the slot's default

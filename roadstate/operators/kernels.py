@@ -64,8 +64,18 @@ def em(c: np.ndarray, w: np.ndarray, k: int, p: ModelParams, start: str = "quant
     return m[order], mu[order], var[order], curve
 
 
-def fold_weights(w: np.ndarray, folds: int) -> np.ndarray:
-    """(folds, costs): how many records of each cost fall in each fold when the sorted records are dealt in turn."""
+def fold_weights(w: np.ndarray, folds: int, rule: str = "sorted") -> np.ndarray:
+    """(folds, costs): how many records of each cost fall in each fold; sizes differ by one at most.
+
+    ``sorted`` deals the sorted records in turn; ``shuffled`` draws each fold without replacement from a fixed seed, so that
+    held-out records are not spread as evenly as the training ones.
+    """
+    if rule == "shuffled":
+        rng, rest, out = np.random.default_rng(17), w.copy(), []
+        for f in range(folds, 0, -1):
+            out.append(rng.multivariate_hypergeometric(rest, -(-int(rest.sum()) // f), method="marginals"))
+            rest = rest - out[-1]
+        return np.stack(out)
     ends = np.cumsum(w)
     starts = ends - w
     upto = lambda x, f: (x - f + folds - 1) // folds  # noqa: E731  numbers below x that are f mod folds
@@ -75,7 +85,7 @@ def fold_weights(w: np.ndarray, folds: int) -> np.ndarray:
 def cv_score(c: np.ndarray, w: np.ndarray, k: int, p: ModelParams) -> tuple[float, np.ndarray]:
     """Held-out log-likelihood of ``k`` components over the folds, and by fold."""
     parts = []
-    for held in fold_weights(w, p.folds):
+    for held in fold_weights(w, p.folds, p.fold_rule):
         if not held.sum():
             continue
         rest = w - held
@@ -98,7 +108,7 @@ def choose_mixture(c: np.ndarray, w: np.ndarray, p: ModelParams) -> tuple[np.nda
             break
         k += 1
     if p.final_fit == "last_fold":
-        w = w - fold_weights(w, p.folds)[-1]
+        w = w - fold_weights(w, p.folds, p.fold_rule)[-1]
         keep = w > 0
         c, w = c[keep], w[keep]
     m, mu, var, _ = em(c, w.astype(float), k, p)
