@@ -96,7 +96,8 @@ class OpenBins:
 
 def pack_bay(rows: Iterable[tuple[int | None, int, object, object]], capacity: int = CAPACITY) -> list[tuple]:
     """(id, piece, bin, start in the bin, length) of every piece; rows are (id, length, source, cluster)."""
-    rows = list(rows)
+    # the order in which rows arrive does not matter
+    rows = sorted(rows, key=lambda r: (r[0] is None, r[0] or 0, r[1], str(r[2]), str(r[3])))
     sources, clusters = Counter(r[2] for r in rows), Counter(r[3] for r in rows)
     bits: dict[tuple, int] = {}
 
