@@ -22,6 +22,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterable, Iterator
+from functools import lru_cache
 from itertools import islice
 
 import numpy as np
@@ -34,7 +35,7 @@ from pyspark.sql import types as T
 from roadstate.llm.wordtable import tokenizer_json, tokenizer_of
 from roadstate.runtime import ship
 
-SEGMENT_IDS, BUCKET_KEYS, REMEMBERED, KEPT = 1 << 19, 1 << 15, 1_000_000, 300_000
+SEGMENT_IDS, BUCKET_KEYS, REMEMBERED, KEPT = 1 << 19, 1 << 15, 700_000, 350_000
 NULL_KEY = -(1 << 63)
 #: A space after white space and before white space or the end.
 RUN = re.compile(r" (?<=\s )(?:\s|\Z)")
@@ -89,6 +90,12 @@ class Encoder:
         return out
 
 
+@lru_cache(maxsize=1)
+def encoder_of(vocabulary: str) -> Encoder:
+    """A worker's encoder, with the pieces that it remembers, kept between tasks."""
+    return Encoder(vocabulary)
+
+
 # ---- minimal perfect hash ---------------------------------------------------------------------------------
 
 def mix(x: np.ndarray, seed: int) -> np.ndarray:
@@ -171,7 +178,7 @@ def write(df: DataFrame, path: str, vocabulary_path: str, id_col: str = "doc_id"
     ordered = rows.repartitionByRange("id").sortWithinPartitions("id", "text")
 
     def segments(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encoder = Encoder(held.value)
+        encoder = encoder_of(held.value)
         tail = b"" if end_id is None else np.array([end_id], encoder.kind).tobytes()
         step = np.dtype(encoder.kind).itemsize
         part, seg, first, last, run = TaskContext.get().partitionId(), 0, 0, None, 0
