@@ -35,7 +35,7 @@ from pyspark.sql import types as T
 from roadstate.llm.wordtable import tokenizer_json, tokenizer_of
 from roadstate.runtime import ship
 
-SEGMENT_IDS, BUCKET_KEYS, REMEMBERED, KEPT = 1 << 19, 1 << 15, 700_000, 350_000
+SEGMENT_IDS, BUCKET_KEYS, REMEMBERED, KEPT = 1 << 19, 1 << 15, 400_000, 250_000
 NULL_KEY = -(1 << 63)
 #: A space after white space and before white space or the end.
 RUN = re.compile(r" (?<=\s )(?:\s|\Z)")

@@ -19,6 +19,7 @@ Null texts are empty and have no ids. Rows are kept as they are, repeated and nu
 
 from __future__ import annotations
 
+import gc
 import os
 import re
 import uuid
@@ -37,9 +38,9 @@ from pyspark.sql import functions as F
 from roadstate.runtime import shared_dir, ship
 
 #: Bounds: words that are broadcast, and words that a task counts before it passes its counts on.
-HOT, COUNTED = 300_000, 200_000
+HOT, COUNTED = 200_000, 100_000
 #: Rows of a batch that are worked on at once.
-STEP = 500
+STEP = 200
 TAIL = re.compile(rb"([a-z0-9])([.,]+)(?=[ \t\n\r\f\v]|$)")
 _loaded: dict[int, object] = {}
 
@@ -65,6 +66,16 @@ def tokenizer_of(text: str):
     return _loaded[key]
 
 
+def lean(tokenizer: bool = False, ranks: bool = False) -> None:
+    """Drop what an earlier task of this worker kept and this one does not need."""
+    if not tokenizer:
+        _loaded.clear()
+    if not ranks:
+        rank_of.cache_clear()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+
+
 def split_words(text: str | None) -> list[bytes]:
     data = (text or "").encode("utf-8", "replace")
     if b"<|" in data:
@@ -74,6 +85,7 @@ def split_words(text: str | None) -> list[bytes]:
 
 def _count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     """Words and counts of a task, in word order, in which neighbors share beginnings and compress."""
+    lean()
     seen: Counter = Counter()
 
     def out() -> Iterator[pd.DataFrame]:
@@ -97,6 +109,7 @@ def word_table(df: DataFrame, vocabulary: str, text_col: str = "text") -> DataFr
     held = spark.sparkContext.broadcast(vocabulary)
 
     def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        lean(tokenizer=True)
         t = tokenizer_of(held.value)
         for b in batches:
             found = t.encode_batch_fast([w.decode() for w in b["word"]], add_special_tokens=False)
@@ -135,6 +148,7 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
     rows = df.select(F.col(id_col).cast("long").alias("id"), F.hash(text_col).alias("h"), F.col(text_col).alias("text"))
 
     def rare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        lean(ranks=True)
         have = rank_of(ranked.value)
         for batch in batches:
             for k in range(0, len(batch), STEP):
@@ -149,6 +163,7 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
                 yield pd.DataFrame({"id": pd.array(ids, "Int64"), "h": np.array(hs, np.int32), "at": np.array(at, np.int32), "word": words})
 
     def coded(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        lean(ranks=True)
         have = rank_of(ranked.value)
         hole = len(have)
         for batch in batches:
@@ -162,6 +177,7 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
     both = whole.join(back, whole["id"].eqNullSafe(back["id"]) & (whole["h"] == back["h"]), "left").select(whole["id"], "codes", "rest.got")
 
     def merge(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        lean()
         known, starts = flat.value
         known = known if len(known) else np.zeros(1, "<u2")
         sizes, first = np.append(np.diff(starts), 0), np.append(starts[:-1], 0)
@@ -232,11 +248,12 @@ def decode(df: DataFrame, path: str, ids_col: str = "ids", out_col: str = "decod
     held = df.sparkSession.sparkContext.broadcast(table)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean()
         names = pa.array(held.value, pa.large_string())
         for b in batches:
-            # a few thousand rows' pieces at once, whatever the batch
-            for i in range(0, b.num_rows, 512):
-                part = b.slice(i, 512)
+            # a few hundred rows' pieces at once, whatever the batch
+            for i in range(0, b.num_rows, STEP):
+                part = b.slice(i, STEP)
                 blobs = part.column(ids_col).to_pylist()
                 ends = np.cumsum([0] + [len(x or b"") // 4 for x in blobs])
                 flat = names.take(pa.array(np.frombuffer(b"".join(x or b"" for x in blobs), "<u4")))
