@@ -11,7 +11,7 @@ Copies share a fingerprint and are folded to their smallest doc_id before the se
 in a task become a spanning forest there, and the forest goes through distributed star contraction.
 
 Null texts count as empty; a text without words has fingerprint zero, which links like any other.
-Rows with a null id group under the null id's own component (id null sorts last). Repeated ids are kept.
+Rows with a null id are rows like any other; a component's id is null only if all of its ids are. Repeated ids are kept.
 """
 
 from __future__ import annotations
@@ -101,17 +101,32 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     ``component_id`` is the smallest id reachable over links, the row's own included.
     """
     fp = materialize(fingerprints(df, id_col, text_col, words), "fingerprints")
-    distinct = fp.groupBy("fp").agg(F.min("id").alias("node"))
-    pairs = near_pairs(distinct, max_bits)
-    labels = components(pairs)
-    classes = distinct.join(labels, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
-    return fp.join(classes, "fp").select(
+    # The nodes are the fingerprints, which are never null; an id may be, or stand for several fingerprints.
+    distinct = fp.groupBy("fp").agg(F.min("id").alias("least"))
+    labels = components(near_pairs(distinct.select("fp", F.col("fp").alias("node")), max_bits))
+    classes = distinct.join(labels.withColumnRenamed("node", "fp"), "fp", "left").withColumn("component", F.coalesce("component", "fp"))
+    least = classes.groupBy("component").agg(F.min("least").alias("component_id"))
+    return fp.join(classes.join(least, "component").select("fp", "component_id"), "fp").select(
         F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
     )
 
 
+def first_rows(keyed: DataFrame, member: DataFrame, id_col: str) -> DataFrame:
+    """The rows of ``keyed``, which number themselves in ``_node``, without those of a group that are not its first.
+
+    ``member`` is (node, component). The first row has the smallest id, nulls last, and then the smallest number.
+    """
+    many = member.groupBy("component").count().where("count > 1").select("component")
+    member = materialize(member.join(many, "component"), "members")
+    ids = keyed.select(F.col("_node").alias("node"), F.col(id_col).alias("id")).join(member, "node")
+    best = ids.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "node")).alias("first"))
+    dropped = member.join(best, "component").where("node <> first.node").select(F.col("node").alias("_node"))
+    return keyed.join(dropped, "_node", "left_anti")
+
+
 def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 3, max_bits: int = 3) -> DataFrame:
-    """The rows of ``df``, one per group: the row whose id is its component's smallest."""
-    groups = near_duplicates(df, id_col, text_col, words, max_bits)
-    first = groups.where(F.col(id_col) == F.col("component_id")).select(id_col)
-    return df.join(first.distinct(), id_col, "left_semi")
+    """The rows of ``df``, one per group: that of the smallest id, nulls last. Ids may be null or repeated."""
+    keyed = materialize(df.withColumn("_node", F.monotonically_increasing_id()), "rows")
+    groups = near_duplicates(keyed, "_node", text_col, words, max_bits)
+    member = groups.select(F.col("_node").alias("node"), F.col("component_id").alias("component"))
+    return first_rows(keyed, member, id_col).select(*df.columns)
