@@ -1,4 +1,4 @@
-"""The corpus pipeline: toxicity, language ID, SimHash near-duplicates, best-fit packing.
+"""The corpus pipeline: toxicity, language ID, near copies, best-fit packing.
 
 Each stage is a function of (spark, docs, sf_dir); its result is written as Parquet and read again as the
 next one's docs. All but the last return the columns of ``documents``.
@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from roadstate.llm import langid, packing, simhash, toxicity
+from roadstate.llm import langid, nearcopies, packing, toxicity
 from roadstate.llm.registry import language_model, toxicity_model
 from roadstate.runtime import materialize, read_table
 
@@ -24,8 +24,8 @@ def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def without_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document with the smallest id of every near-duplicate group."""
-    return simhash.keep_first(docs)
+    """Keeps the document with the smallest id of every group of near copies (five words, similarity 0.8 or more)."""
+    return nearcopies.keep_first(docs)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

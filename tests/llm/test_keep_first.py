@@ -1,9 +1,9 @@
 import pytest
 
-from roadstate.llm import simhash
+from roadstate.llm import nearcopies, simhash
 
 
-@pytest.mark.parametrize("keep", [simhash.keep_first])
+@pytest.mark.parametrize("keep", [simhash.keep_first, nearcopies.keep_first])
 def test_null_and_repeated_ids_keep_one_row_a_group(spark, keep):
     rows = [
         (None, "a text of its own that no other row has", 1), (None, "one two three four five six seven", 2), (4, "one two three four five six seven", 3),
