@@ -97,6 +97,8 @@ def tagged(rows: DataFrame, **tags) -> DataFrame:
 
 
 TRAIN, TEST = (0, 14), (15, 29)
+#: Interval lengths and weights of the sweep.
+ALPHAS, LAMBDAS = (15, 30, 60), tuple(i / 10 for i in range(11))
 
 
 def events_run(spark: SparkSession, sf_dir: str, p: ModelParams, kind: str = "time", order: int = 1, mode: str = "auto", found: Learned | None = None, thin: int | None = None) -> DataFrame:
@@ -128,11 +130,11 @@ def w2_alpha_lambda(spark, sf_dir):
     """Loss ratios by interval length, weight of the distances and kind of cost."""
     out = []
     for kind in ("time", "emission"):
-        for alpha in (60,):
-            for lam in (0.0, 0.5, 1.0):
-                p = ModelParams(alpha=alpha, lam=lam, **QUICK)
-                if lam == 0.0:
-                    series = materialize(L.sparse_series(L.assign(T.event_costs(spark, sf_dir, kind), p), p), "series")
+        for alpha in ALPHAS:
+            p = ModelParams(alpha=alpha, **QUICK)
+            series = materialize(L.sparse_series(L.assign(T.event_costs(spark, sf_dir, kind), p), p), "series")
+            for lam in LAMBDAS:
+                p = p.but(lam=lam)
                 rows = events_run(spark, sf_dir, p, kind, found=fit(None, p, TRAIN, series), mode="additive")
                 out.append(tagged(losses(rows), cost_kind=kind, alpha=alpha, lam=lam))
     return materialize(stack(out), "w2")
@@ -145,7 +147,7 @@ def loss_ratio(spark, sf_dir):
 
 @query("w3_hourly")
 def w3_hourly(spark, sf_dir):
-    p = ModelParams(alpha=60, **QUICK)
+    p = ModelParams(alpha=15, **QUICK)
     return losses(events_run(spark, sf_dir, p).withColumn("hour", M.hour_of(p)), "hour").orderBy("hour")
 
 
