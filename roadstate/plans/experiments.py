@@ -196,7 +196,7 @@ def lanes(spark, sf_dir, kind: str = "quantity") -> tuple[ModelParams, DataFrame
 def w5_training_size(spark, sf_dir):
     """Losses on the last two months by number of training months before them."""
     p, series, nbrs = lanes(spark, sf_dir)
-    out = [tagged(losses(lane_run(spark, sf_dir, month_span(0, i - 1), month_span(i, 11), series, nbrs, p)[0]), months=i) for i in (1, 2, 4, 6, 8, 11)]
+    out = [tagged(losses(lane_run(spark, sf_dir, month_span(0, i - 1), month_span(i, 11), series, nbrs, p)[0]), months=i) for i in range(1, 12)]
     return materialize(stack(out), "w5")
 
 
@@ -211,7 +211,7 @@ def w7_policies(spark, sf_dir):
     """Loss and training seconds per test month: cumulative, last two months, static first two."""
     p, series, nbrs = lanes(spark, sf_dir)
     out = []
-    for month in (3, 6, 9, 11):
+    for month in range(2, 12):
         for policy, span in (("cumulative", (0, month - 1)), ("last_two", (month - 2, month - 1)), ("static", (0, 1))):
             rows, found = lane_run(spark, sf_dir, month_span(*span), month_span(month, month), series, nbrs, p)
             out.append(tagged(losses(rows), policy=policy, month=month, training_s=round(sum(found.seconds.values()), 3)))
@@ -220,11 +220,13 @@ def w7_policies(spark, sf_dir):
 
 @query("w8_seasons")
 def w8_seasons(spark, sf_dir):
-    """Models of June-July, of December-January, and of the two months before, per test month."""
+    """Models of June-July, of December-January, and of the two months before (from the third month on), per test month."""
     p, series, nbrs = lanes(spark, sf_dir)
     out = []
-    for month in (2, 3, 8, 9, 11):
+    for month in range(12):
         for season, span in (("summer", (2, 3)), ("winter", (8, 9)), ("last_two", (month - 2, month - 1))):
+            if span[0] < 0:
+                continue
             out.append(tagged(losses(lane_run(spark, sf_dir, month_span(*span), month_span(month, month), series, nbrs, p)[0]), season=season, month=month))
     return materialize(stack(out), "w8")
 
@@ -260,7 +262,7 @@ def by_order(spark, sf_dir, orders, mode_of, most: int | None, thin_of=lambda n:
 @query("w10_order_sweep")
 def w10_order_sweep(spark, sf_dir):
     """Exact laws by order on 50 multi-state edges, pruned beyond order one and thinned to the eight best neighbors beyond two."""
-    rows = by_order(spark, sf_dir, range(4), lambda n: ("exact", 0.0 if n <= 1 else 1e-4), 50, lambda n: None if n <= 1 else 8)
+    rows = by_order(spark, sf_dir, range(5), lambda n: ("exact", 0.0 if n <= 1 else 1e-4), 50, lambda n: None if n <= 2 else 8)
     base = rows.where("ord = 0").select(F.col("model").alias("m0"))
     return rows.crossJoin(F.broadcast(base)).withColumn("couple_ratio", F.col("model") / F.col("m0")).drop("m0")  # one row
 
@@ -268,7 +270,7 @@ def w10_order_sweep(spark, sf_dir):
 @query("w11_approx_sweep")
 def w11_approx_sweep(spark, sf_dir):
     """Additive laws by order on all multi-state edges."""
-    rows = by_order(spark, sf_dir, (1, 2, 3, 5, 8), lambda n: ("additive", 0.0), None)
+    rows = by_order(spark, sf_dir, range(1, 11), lambda n: ("additive", 0.0), None)
     base = rows.where("ord = 1").select(F.col("model").alias("m1"))
     return rows.crossJoin(F.broadcast(base)).withColumn("approx_ratio", F.col("model") / F.col("m1")).drop("m1")  # one row
 

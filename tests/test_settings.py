@@ -8,6 +8,8 @@ def settings(monkeypatch):
     """The settings that a workload tags its rows with; nothing is computed."""
     seen = []
     monkeypatch.setattr(E, "tagged", lambda rows, **tags: seen.append(tags))
+    monkeypatch.setattr(E, "lanes", lambda *a: (None, None, None))
+    monkeypatch.setattr(E, "lane_run", lambda *a: (None, E.Learned(None, None, None, {})))
     for name in ("fit", "events_run", "losses", "stack", "materialize"):
         monkeypatch.setattr(E, name, lambda *a, **k: None)
     for module, name in ((E.T, "event_costs"), (E.L, "assign"), (E.L, "sparse_series")):
@@ -19,3 +21,28 @@ def test_sweep_has_every_alpha_and_lambda(settings):
     E.w2_alpha_lambda(None, "")
     got = {(s["cost_kind"], s["alpha"], round(s["lam"], 6)) for s in settings}
     assert got == {(k, a, i / 10) for k in ("time", "emission") for a in (15, 30, 60) for i in range(11)} and len(settings) == 66
+
+
+def test_lanes_have_every_month(settings):
+    E.w5_training_size(None, "")
+    assert [s["months"] for s in settings] == list(range(1, 12))
+    settings.clear()
+    E.w7_policies(None, "")
+    assert {(s["policy"], s["month"]) for s in settings} == {(p, m) for p in ("cumulative", "last_two", "static") for m in range(2, 12)}
+    settings.clear()
+    E.w8_seasons(None, "")
+    assert {(s["season"], s["month"]) for s in settings} == {(s, m) for s in ("summer", "winter", "last_two") for m in range(12) if s != "last_two" or m > 1}
+
+
+@pytest.mark.parametrize("name, want", [("w10_order_sweep", range(5)), ("w11_approx_sweep", range(1, 11))])
+def test_every_order(monkeypatch, name, want):
+    class Done(Exception):
+        pass
+
+    def by_order(spark, sf_dir, orders, mode_of, most, thin_of=lambda n: None):
+        assert list(orders) == list(want) and [thin_of(n) for n in orders if n <= 2] == [None] * sum(n <= 2 for n in want)
+        raise Done
+
+    monkeypatch.setattr(E, "by_order", by_order)
+    with pytest.raises(Done):
+        getattr(E, name)(None, "")
