@@ -8,8 +8,9 @@ log-probability over its windows, each weighted by the bytes it holds; the score
 Because the stride is two, a filter of width 6 is three filters on byte pairs, so a batch of windows costs one
 matrix product over pairs and two shifted sums.
 
-Fitting is bounded: at most ``FitBounds.rows`` labelled rows, those of smallest hash, and
-``FitBounds.windows`` windows spread over each of them. Prediction reads whole texts, in blocks of windows.
+Fitting is bounded: at most ``FitBounds.rows`` distinct labelled texts, those of smallest hash in each language, and
+``FitBounds.windows`` windows spread over each of them. The bound is dealt over the languages, and what a small one
+does not fill goes to the others, so each is learned (one text each at least, if there are more languages than rows). Prediction reads whole texts, in blocks of windows.
 
 Null texts and texts without a letter get ``und`` and score 0; so does everything if nothing was learned.
 """
@@ -26,7 +27,7 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from roadstate.llm.sampling import smallest
+from roadstate.llm.sampling import shares, smallest_of_each
 from roadstate.runtime import ship
 
 WINDOW, DIM, WIDTHS, PER_WIDTH, BLOCK = 128, 8, (2, 4, 6), 8, 512
@@ -125,12 +126,16 @@ def fit(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", learn_f
     rows = docs.where(F.lit(True) if learn_from is None else learn_from).select(F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
     rows = rows.where("lang is not null and length(text) > 0")
     spread = bounds.windows
+    # Texts, not rows, are sampled: copies of one text count once. Every language has its part of the bound.
+    rows = rows.withColumn("h", F.xxhash64("text"))
+    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.approx_count_distinct("h").alias("n")).collect()}
+    parts = shares(sizes, bounds.rows)
+    if not parts:
+        return None
     # The windows are cut in the JVM, so no more than windows * WINDOW characters of a row travel.
     cut = F.transform(F.sequence(F.lit(0), F.lit(spread - 1)), lambda i: F.substring("text", (F.length("text") * i / spread + 1).cast("int"), F.lit(WINDOW)))
-    sample = smallest(rows, F.col("text"), bounds.rows, "lang").select("lang", cut.alias("cuts")).collect()
+    sample = smallest_of_each(rows.select("lang", "h", cut.alias("cuts")), sizes, parts)
     languages = sorted({r["lang"] for r in sample})
-    if not languages:
-        return None
     index = {k: i for i, k in enumerate(languages)}
     found = [(windows_of(c.encode("utf-8", "replace"))[0], index[r["lang"]]) for r in sample for c in r["cuts"] if LETTER.search(c)]
     if not found:
