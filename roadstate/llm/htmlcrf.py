@@ -10,7 +10,8 @@ no labels. The article stands in many kinds of container, with menus, headers, f
 reader comments around and inside it, under usual names.
 
 Scripts, styles, comments and markup never make blocks. Character references are decoded, white space inside a
-block becomes one space, blocks are trimmed and joined by a line feed. Null or blockless html gives an empty text. Pages
+block becomes one space, blocks are trimmed and joined by a line feed. Null or blockless html gives an empty text; an empty table
+gives an empty result; rows are kept as they are, repeated ids included. Pages
 without an element around their text are one or more bare blocks and are kept or not by the same chain.
 """
 
@@ -19,7 +20,8 @@ from __future__ import annotations
 import html
 import random
 import re
-from collections.abc import Iterator
+from collections import Counter
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 from functools import lru_cache
 
@@ -31,13 +33,15 @@ from pyspark.sql import functions as F
 from roadstate.runtime import ship
 
 TOKEN = re.compile(
-    r"<!--.*?(?:-->|\Z)"
-    r"|<(?P<raw>script|style|noscript|template|textarea|title|svg|iframe|select)\b[^>]*>.*?(?:</(?P=raw)\s*>|\Z)"
+    r"<!--.*?(?:-->|(?P<open>\Z))"
+    r"|<(?P<raw>script|style|noscript|template|textarea|title|svg|iframe|select)\b[^>]*>.*?(?:</(?P=raw)\s*>|(?P<open2>\Z))"
     r"|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attrs>(?:[^\"'>]|\"[^\"]*\"|'[^']*')*)>"
     r"|<(?P<end2>/?)(?P<tag2>[a-zA-Z][^\s/>]*)(?P<attrs2>[^>]*)>"
     r"|<[!?/][^>]*>",
     re.S | re.I,
 )
+#: A comment that starts after the last > of the page.
+TAIL = re.compile(r"<!--.*\Z", re.S)
 ATTR = re.compile(r"(class|id|role|data-gold)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 WORD = re.compile(r"[a-z]+")
 # Block elements, elements without content, and what a new element of a kind closes.
@@ -51,23 +55,76 @@ WALLS = frozenset("ul ol dl table article section div body main aside nav td th
 CUES = frozenset("advertisement sponsored cookie cookies subscribe newsletter login sign share comments comment reply copyright rights privacy menu search email related read".split())
 
 
+class Element:
+    """An open block element: its tag and those of its features that no element around it has."""
+
+    __slots__ = ("around", "tag", "new", "score")
+
+    def __init__(self, around: Element | None, tag: str, new: tuple[str, ...]):
+        self.around, self.tag, self.new, self.score = around, tag, new, None
+
+    def features(self) -> set[str]:
+        """Features of the element and all around it."""
+        out, at = set(), self
+        while at is not None:
+            out.update(at.new)
+            at = at.around
+        return out
+
+
 @dataclass
 class LeafBlock:
-    path: tuple[str, ...]  # features of the ancestors, own element last
+    path: Element | None  # the innermost block element
     text: str
     linked: int  # characters inside links
     gold: bool = False
 
 
+class OpenElements:
+    """The stack of open elements, which finds the innermost element of a tag without a walk."""
+
+    def __init__(self) -> None:
+        self.stack: list[tuple[str, Element | None, tuple[str, ...], bool]] = []
+        self.places: dict[str, list[int]] = {}
+        self.blocks: list[int] = []
+        self.held: Counter = Counter()  # features of the open block elements
+        self.marked = 0
+
+    def last(self, tags: Iterable[str]) -> int:
+        """Place of the innermost element of the tags, -1 if there is none."""
+        return max((self.places[t][-1] for t in tags if self.places.get(t)), default=-1)
+
+    def path(self) -> Element | None:
+        return self.stack[self.blocks[-1]][1] if self.blocks else None
+
+    def push(self, tag: str, features: list[str], marked: bool) -> None:
+        at, element, own = len(self.stack), None, ()
+        if tag in BLOCK:
+            own = tuple(dict.fromkeys(features))
+            element = Element(self.path(), tag, tuple(f for f in own if not self.held[f]))
+            self.held.update(own)
+            self.blocks.append(at)
+        self.places.setdefault(tag, []).append(at)
+        self.stack.append((tag, element, own, marked))
+        self.marked += marked
+
+    def pop(self, to: int) -> None:
+        while len(self.stack) > to:
+            tag, element, own, marked = self.stack.pop()
+            self.places[tag].pop()
+            if element is not None:
+                self.blocks.pop()
+                self.held.subtract(own)
+            self.marked -= marked
+
+
 def leaf_blocks(page: str | None) -> list[LeafBlock]:
-    """The page's leaf blocks in order."""
+    """The page's leaf blocks in order, in time linear in the page."""
     page = page or ""
-    stack: list[tuple[str, tuple[str, ...], bool]] = []
+    held = OpenElements()
     blocks: list[LeafBlock] = []
     parts: list[str] = []
-    linked = links = at = 0
-    path: tuple[str, ...] = ()
-    gold = False
+    linked = at = 0
 
     def flush() -> None:
         nonlocal linked
@@ -75,29 +132,18 @@ def leaf_blocks(page: str | None) -> list[LeafBlock]:
             raw = "".join(parts)
             text = " ".join((html.unescape(raw) if "&" in raw else raw).split())
             if text:
-                blocks.append(LeafBlock(path, text, linked, gold))
+                blocks.append(LeafBlock(held.path(), text, linked, held.marked > 0))
             parts.clear()
         linked = 0
 
-    def settle() -> None:
-        nonlocal path, gold
-        path = tuple(f for e in stack if e[0] in BLOCK for f in e[1])
-        gold = bool(stack) and any(e[2] for e in stack)
-
-    def pop(to: int) -> None:
-        nonlocal links
-        for e in stack[to:]:
-            links -= e[0] == "a"
-        del stack[to:]
-        settle()
-
-    for m in TOKEN.finditer(page):
+    # beyond the last > there is no tag to look for, only what runs to the end
+    for m in TOKEN.finditer(page, 0, page.rfind(">") + 1):
         if m.start() > at:
-            piece = page[at : m.start()]
-            parts.append(piece)
-            if links:
-                linked += len(piece)
-        at = m.end()
+            parts.append(page[at : m.start()])
+            if held.places.get("a"):
+                linked += m.start() - at
+        # a comment or raw element without an end takes the rest of the page
+        at = m.end() if m["open"] is None and m["open2"] is None else len(page)
         tag = m["tag"] or m["tag2"]
         if tag is None:
             continue
@@ -109,29 +155,17 @@ def leaf_blocks(page: str | None) -> list[LeafBlock]:
         if block:
             flush()
         if m["end"] or m["end2"]:
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == tag:
-                    pop(i)
-                    break
-                if not block and stack[i][0] in BLOCK:
-                    break
+            place = held.last((tag,))
+            # an inline element is closed within its block only
+            if place >= 0 and (block or not held.blocks or place > held.blocks[-1]):
+                held.pop(place)
             continue
         if block:
             # An open paragraph ends where a block starts; list items and cells end where the next one starts.
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == "p":
-                    pop(i)
-                    break
-                if stack[i][0] in WALLS:
-                    break
-            ends = CLOSES.get(tag)
-            if ends:
-                for i in range(len(stack) - 1, -1, -1):
-                    if stack[i][0] in ends:
-                        pop(i)
-                        break
-                    if stack[i][0] in WALLS and stack[i][0] not in ends:
-                        break
+            for ends in ({"p"}, CLOSES.get(tag, ())):
+                place = held.last(ends)
+                if place >= 0 and place > held.last(WALLS.difference(ends)):
+                    held.pop(place)
         attrs = m["attrs"] or m["attrs2"] or ""
         if tag in VOID or attrs.endswith("/"):
             continue
@@ -143,12 +177,10 @@ def leaf_blocks(page: str | None) -> list[LeafBlock]:
                     marked = True
                 else:
                     features += ["c=" + w for w in WORD.findall(value)]
-        links += tag == "a"
-        stack.append((tag, tuple(features), marked))
-        if block or marked:
-            settle()
+        held.push(tag, features, marked)
     if at < len(page):
-        parts.append(page[at:])
+        parts.append(TAIL.sub("", page[at:], count=1))
+        linked += len(parts[-1]) if held.places.get("a") else 0
     flush()
     return blocks
 
@@ -166,9 +198,8 @@ def text_features(b: LeafBlock) -> list[str]:
     return out
 
 
-def path_features(path: tuple[str, ...]) -> list[str]:
-    own = path[-1] if path else "bare"
-    return ["own=" + next((p for p in reversed(path) if p.startswith("t=")), own), *sorted(set(path))]
+def path_features(path: Element | None) -> list[str]:
+    return ["own=bare"] if path is None else ["own=t=" + path.tag, *sorted(path.features())]
 
 
 @dataclass
@@ -179,17 +210,22 @@ class BlockChain:
     bias: float
     moves: np.ndarray  # (2, 2)
 
-    def __post_init__(self) -> None:
-        self._paths: dict[tuple[str, ...], float] = {}
+    def around(self, path: Element | None) -> float:
+        """Summed weights of an element's features; each element of a page is summed up once and then known."""
+        todo = []
+        while path is not None and (path.score is None or path.score[0] is not self):
+            todo.append(path)
+            path = path.around
+        total = 0.0 if path is None else path.score[1]
+        for e in reversed(todo):
+            total += sum(self.weights.get(f, 0.0) for f in e.new)
+            e.score = (self, total)
+        return total
 
     def emission(self, b: LeafBlock) -> float:
         w = self.weights
-        base = self._paths.get(b.path)
-        if base is None:
-            if len(self._paths) > 100_000:
-                self._paths.clear()
-            base = self._paths[b.path] = self.bias + sum(w.get(f, 0.0) for f in path_features(b.path))
-        return base + sum(w.get(f, 0.0) for f in text_features(b))
+        own = "own=bare" if b.path is None else "own=t=" + b.path.tag
+        return self.bias + w.get(own, 0.0) + self.around(b.path) + sum(w.get(f, 0.0) for f in text_features(b))
 
     def viterbi(self, blocks: list[LeafBlock]) -> list[bool]:
         (oo, oa), (ao, aa) = self.moves.tolist()
@@ -344,8 +380,9 @@ def labelled_blocks(seed: int) -> list[LeafBlock]:
     kept = leaf_blocks(re.sub(r"<(\w+)([^>]*) data-other='1'>", r"<\1\2 role='xother'>", page))
     out = []
     for b in kept:
-        other = "c=xother" in b.path
-        out.append(LeafBlock(tuple(p for p in b.path if p != "c=xother"), b.text, b.linked, b.gold and not other))
+        names = b.path.features() if b.path else set()
+        path = b.path and Element(None, b.path.tag, tuple(sorted(names - {"c=xother"})))
+        out.append(LeafBlock(path, b.text, b.linked, b.gold and "c=xother" not in names))
     return out
 
 
