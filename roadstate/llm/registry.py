@@ -59,8 +59,7 @@ def op8_id_store(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_word_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
-    path = _tokenizer_assets.path("word_bpe_49k.json")
-    found = wordtable.decode(wordtable.encode(read_table(spark, sf_dir, "documents"), path), path)
+    found = wordtable.encode(read_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), out_col="decoded")
     n = (F.octet_length("ids") / 4).cast("long")
     return found.select("doc_id", n.alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 

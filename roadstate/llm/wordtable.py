@@ -1,47 +1,50 @@
 """BPE encoding and decoding through a table of distinct words.
 
-Words never touch across white space, so a text's ids are those of its words in order. Three passes:
+Words never touch across white space, so a text's ids are those of its words in order:
 
-1. words are split and counted in every task, and the counts are summed by word;
-2. each distinct word is encoded once by the tokenizers library;
-3. ids go back by position. The ``hot`` most frequent words, a fixed number, are broadcast and fill most
-   positions in the scan itself; every other occurrence goes through a join with the whole table on the
-   word, comes back by document and fills its hole. Rare words are many but each is rare, so no key is hot.
+1. one scan splits the texts. A task gathers whole documents into chunks of ``CHUNK_BYTES``; a chunk holds its distinct words
+   and, for every document, the places of its words among them;
+2. the words of all chunks are dealt by hash into the buckets of the word table, where every occurrence of a word meets, whatever
+   its chunk, and each distinct word is encoded once by the tokenizers library;
+3. ids go back to their chunks in the order of the places, and every document takes its ids by position.
 
-Decoding joins ids with the id-to-piece table, whose size is that of the vocabulary.
+A word travels once per chunk, so no word is hot, however frequent. A bucket is read as a stream and remembers at most
+``REMEMBERED`` words, forgotten words being encoded again. ``word_table`` gives the table of distinct words itself.
 
-A word is a run between ASCII white space, ASCII letters lower-cased, a tail of full stops and commas after an
-ASCII letter or digit split off: all of which the tokenizer does itself, so it only makes words recur. Texts
-that hold ``<|`` keep their case and tails, because special tokens are matched before lower-casing.
+Decoding joins the id-to-piece table of the vocabulary, whose size is that of the vocabulary, to chunks (or blocks of rows) and takes
+the pieces by id.
 
-Null texts are empty and have no ids. Rows are kept as they are, repeated and null ids included.
+A word is a run between ASCII white space, ASCII letters lower-cased, which the tokenizer does itself, so it only makes words recur. Texts
+that hold ``<|`` keep their case, because special tokens are matched before lower-casing. Full stops and the like after an ASCII letter
+or digit are encoded apart, as the tokenizer parts them anyhow.
+
+Null texts are empty and have no ids; null ids decode to the empty text. Rows are kept as they are, repeated and null document ids
+included: a row is known by its place in its chunk, never by its id. Empty tables give empty results.
 """
 
 from __future__ import annotations
 
-import gc
 import os
-import re
 import uuid
 import zlib
-from collections import Counter
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
+import zstandard
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from roadstate.runtime import shared_dir, ship
 
-#: Bounds: words that are broadcast, and words that a task counts before it passes its counts on.
-HOT, COUNTED = 200_000, 100_000
-#: Rows of a batch that are worked on at once.
-STEP = 200
-TAIL = re.compile(rb"([a-z0-9])([.,]+)(?=[ \t\n\r\f\v]|$)")
+#: Bytes of a chunk, unless a document has more. Words that a bucket's task remembers.
+CHUNK_BYTES, REMEMBERED = 16 << 20, 500_000
+#: Documents and lists of words worked on at once; rows of the table for one bucket.
+STEP, LISTS, BUCKET_ROWS = 200, 20, 16_384
+#: Marks that are encoded apart after an ASCII letter or digit.
+MARKS = b".,;:!?"
 _loaded: dict[int, object] = {}
 
 
@@ -66,200 +69,296 @@ def tokenizer_of(text: str):
     return _loaded[key]
 
 
-def lean(tokenizer: bool = False, ranks: bool = False) -> None:
-    """Drop what an earlier task of this worker kept and this one does not need."""
-    if not tokenizer:
-        _loaded.clear()
-    if not ranks:
-        rank_of.cache_clear()
-    gc.collect()
-    pa.default_memory_pool().release_unused()
-
-
-def split_words(text: str | None) -> list[bytes]:
-    data = (text or "").encode("utf-8", "replace")
-    if b"<|" in data:
-        return data.split()
-    return TAIL.sub(rb"\1 \2", data.lower()).split()
-
-
-def _count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Words and counts of a task, in word order, in which neighbors share beginnings and compress."""
-    lean()
-    seen: Counter = Counter()
-
-    def out() -> Iterator[pd.DataFrame]:
-        words = sorted(seen)
-        for i in range(0, len(words), 50_000):
-            yield pd.DataFrame({"word": words[i : i + 50_000], "n": [seen[w] for w in words[i : i + 50_000]]})
-
-    for b in batches:
-        for t in b["text"]:
-            seen.update(split_words(t))
-            if len(seen) > COUNTED:
-                yield from out()
-                seen = Counter()
-    yield from out()
-
-
-def word_table(df: DataFrame, vocabulary: str, text_col: str = "text") -> DataFrame:
-    """(word binary, n long, ids binary of little-endian unsigned 16-bit ids): each distinct word once."""
-    spark = df.sparkSession
-    ship(spark)
-    held = spark.sparkContext.broadcast(vocabulary)
-
-    def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lean(tokenizer=True)
-        t = tokenizer_of(held.value)
+def split_words(texts: pa.Array) -> tuple[list[bytes], np.ndarray, np.ndarray]:
+    """(distinct words, place of every word among them, number of words by text) of an array of strings without nulls."""
+    special = pc.match_substring(texts, "<|")
+    lower = pc.ascii_lower(texts)
+    if pc.any(special).as_py():
+        lower = pc.if_else(special, texts, lower)
+    lists = pc.ascii_split_whitespace(lower)
+    coded = lists.flatten().dictionary_encode()
+    words, at = coded.dictionary.cast(pa.binary()).to_numpy(zero_copy_only=False).tolist(), coded.indices.to_numpy()
+    # white space at an end leaves an empty word there
+    kept = at != words.index(b"") if b"" in words else np.ones(len(at), bool)
+    ends = np.concatenate(([0], np.cumsum(kept)))[lists.offsets.to_numpy() - lists.offsets[0].as_py()]
+    return words, at[kept], np.diff(ends)
+
+
+def root_of(word: bytes) -> bytes:
+    """The word without marks at its end, if they can be parted from it."""
+    root = word.rstrip(MARKS)
+    return root if root and root != word and root[-1:].isalnum() and b"<|" not in word else word
+
+
+def cut_rows(b: pa.RecordBatch, column: int, most: int) -> Iterator[pa.RecordBatch]:
+    """The batch in slices whose strings in ``column`` have about ``most`` bytes, one row at least."""
+    at = np.frombuffer(b.column(column).buffers()[1], np.int32)[b.column(column).offset :][: b.num_rows + 1].astype(np.int64)
+    i = 0
+    while i < b.num_rows:
+        j = max(i + 1, int(np.searchsorted(at, at[i] + most, side="right")) - 1)
+        yield b.slice(i, j - i)
+        i = j
+
+
+def _pack(data: bytes) -> bytes:
+    return zstandard.ZstdCompressor(level=1).compress(data)
+
+
+def _unpack(data: bytes) -> bytes:
+    return zstandard.ZstdDecompressor().decompress(data)
+
+
+def _chunk_row(chunk: int, docs: list, texts: pa.Array, buckets: int) -> dict:
+    words, at, lens = split_words(texts)
+    # the most frequent word is number 0; a word that is not met (the empty one) comes last
+    order = np.argsort(-np.bincount(at, minlength=len(words)), kind="stable")
+    words = [words[i] for i in order if words[i]]
+    place = np.empty(len(order), "<u4")
+    place[order] = np.arange(len(order))
+    bucket = np.fromiter((zlib.crc32(root_of(w)) % buckets for w in words), "<u4", len(words))
+    dealt = np.argsort(bucket, kind="stable")
+    ends = np.searchsorted(bucket[dealt], np.arange(buckets + 1))
+    lists = [(b, _pack(b"\n".join(words[i] for i in dealt[ends[b] : ends[b + 1]]))) for b in np.flatnonzero(np.diff(ends)).tolist()]
+    return {
+        "chunk": chunk, "docs": docs, "lens": lens.tolist(), "places": _planes(place[at]), "dealt": _planes(bucket),
+        "lists": [{"bucket": b, "words": w} for b, w in lists],
+    }
+
+
+def _planes(numbers: np.ndarray) -> bytes:
+    """Numbers in byte planes, of which the upper ones are nearly constant."""
+    return _pack(np.ascontiguousarray(numbers.astype("<u4").view(np.uint8).reshape(-1, 4).T).tobytes())
+
+
+def _numbers(planes: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(_unpack(planes), np.uint8).reshape(4, -1).T).view("<u4").ravel()
+
+
+CHUNK = pa.schema([
+    ("chunk", pa.int64()), ("docs", pa.list_(pa.int64())), ("lens", pa.list_(pa.int32())), ("places", pa.binary()), ("dealt", pa.binary()),
+    ("lists", pa.list_(pa.struct([("bucket", pa.int32()), ("words", pa.binary())]))),
+])
+
+
+def chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", most: int = CHUNK_BYTES) -> DataFrame:
+    """(chunk, docs, lens, places, dealt, lists): the documents of a task in chunks, with their distinct words dealt into buckets.
+
+    ``lens`` has the number of words of each document, ``places`` the numbers of its words, ``dealt`` the bucket of each number.
+    """
+    ship(df.sparkSession)
+    buckets = min(1 << 16, max(64, df.count() // BUCKET_ROWS))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part, seq, held, size = TaskContext.get().partitionId(), 0, [], 0
+
+        def chunk() -> pa.RecordBatch:
+            table = pa.Table.from_batches(held).combine_chunks()
+            texts = table.column(1).chunk(0) if table.num_rows else pa.array([], pa.string())
+            return pa.RecordBatch.from_pylist([_chunk_row((part << 32) + seq, table.column(0).to_pylist(), texts, buckets)], CHUNK)
+
         for b in batches:
-            found = t.encode_batch_fast([w.decode() for w in b["word"]], add_special_tokens=False)
-            yield b.assign(ids=[np.array(e.ids, "<u2").tobytes() for e in found])
+            b = pa.RecordBatch.from_arrays([b.column(0), pc.fill_null(b.column(1), "")], ["id", "text"])
+            for cut in cut_rows(b, 1, most // 4):
+                if held and size + cut.nbytes > most:
+                    yield chunk()
+                    held, size, seq = [], 0, seq + 1
+                held.append(cut)
+                size += cut.nbytes
+            pa.default_memory_pool().release_unused()
+        if held:
+            yield chunk()
 
-    counts = df.select(F.col(text_col).alias("text")).mapInPandas(_count, "word binary, n long")
-    return counts.groupBy("word").agg(F.sum("n").alias("n")).mapInPandas(encode, "word binary, n long, ids binary")
+    rows = df.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
+    return rows.mapInArrow(run, "chunk long, docs array<long>, lens array<int>, places binary, dealt binary, lists array<struct<bucket:int, words:binary>>")
 
 
-def frequent(table: DataFrame, most: int) -> DataFrame:
-    """The rows of the word table of at least the lowest count that ``most`` words or fewer reach.
+def in_buckets(df: DataFrame, key: str) -> DataFrame:
+    """``df`` written to the shared folder in as many buckets of ``key`` as a shuffle has partitions, so that a join on it does not shuffle it again.
 
-    Counts are put into classes of a sixteenth of a doubling, of which there are about a thousand.
+    The table's name lives in the catalog only until its reader is made; the files stay where the folder's owner cleans up.
     """
-    level = F.floor(16 * F.log2("n"))
-    classes = sorted(table.groupBy(level.alias("c")).agg(F.count("*").alias("k")).collect(), reverse=True)
-    least, held = 1 << 20, 0
-    for c, k in classes:
-        if held + k > most:
-            break
-        least, held = c, held + k
-    return table.where(level >= least)
-
-
-def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", hot: int = HOT) -> DataFrame:
-    """(id_col long, ids binary): the ids of every whole text as little-endian unsigned 32-bit integers."""
-    spark = df.sparkSession
-    vocabulary = tokenizer_json(path)
-    if tokenizer_of(vocabulary).get_vocab_size() > 65536:
-        raise ValueError("the word table holds 16-bit ids")
-    table = saved(word_table(df, vocabulary, text_col))
-    top = sorted(((r["n"], bytes(r["word"]), bytes(r["ids"])) for r in frequent(table, hot).toLocalIterator()), key=lambda r: (-r[0], r[1]))
-    ranked = spark.sparkContext.broadcast(b"\n".join(w for _, w, _ in top))
-    flat = spark.sparkContext.broadcast((np.frombuffer(b"".join(i for *_, i in top), "<u2"), np.cumsum([0] + [len(i) // 2 for *_, i in top])))
-    # A hash of the text beside the id tells rows with one id apart; equal rows have equal ids.
-    rows = df.select(F.col(id_col).cast("long").alias("id"), F.hash(text_col).alias("h"), F.col(text_col).alias("text"))
-
-    def rare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lean(ranks=True)
-        have = rank_of(ranked.value)
-        for batch in batches:
-            for k in range(0, len(batch), STEP):
-                b = batch.iloc[k : k + STEP]
-                ids, hs, at, words = [], [], [], []
-                for i, h, t in zip(b["id"], b["h"], b["text"]):
-                    found = [(j, w) for j, w in enumerate(split_words(t)) if w not in have]
-                    ids += [i] * len(found)
-                    hs += [h] * len(found)
-                    at += [j for j, _ in found]
-                    words += [w for _, w in found]
-                yield pd.DataFrame({"id": pd.array(ids, "Int64"), "h": np.array(hs, np.int32), "at": np.array(at, np.int32), "word": words})
-
-    def coded(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lean(ranks=True)
-        have = rank_of(ranked.value)
-        hole = len(have)
-        for batch in batches:
-            for k in range(0, len(batch), STEP):
-                b = batch.iloc[k : k + STEP]
-                yield pd.DataFrame({"id": b["id"], "h": b["h"], "codes": [_squeeze([have.get(w, hole) for w in split_words(t)]) for t in b["text"]]})
-
-    holes = rows.mapInPandas(rare, "id long, h int, at int, word binary").join(table.select("word", F.col("ids").alias("got")), "word")
-    back = holes.groupBy("id", "h").agg(F.array_sort(F.collect_set(F.struct("at", "got"))).alias("rest"))
-    whole = rows.mapInPandas(coded, "id long, h int, codes binary")
-    both = whole.join(back, whole["id"].eqNullSafe(back["id"]) & (whole["h"] == back["h"]), "left").select(whole["id"], "codes", "rest.got")
-
-    def merge(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lean()
-        known, starts = flat.value
-        known = known if len(known) else np.zeros(1, "<u2")
-        sizes, first = np.append(np.diff(starts), 0), np.append(starts[:-1], 0)
-        for batch in batches:
-            for k in range(0, len(batch), STEP):
-                b = batch.iloc[k : k + STEP]
-                yield pd.DataFrame({"id": b["id"], "ids": [_expand(_stretch(c), got, known, sizes, first) for c, got in zip(b["codes"], b["got"])]})
-
-    return both.mapInPandas(merge, "id long, ids binary").withColumnRenamed("id", id_col)
-
-
-@lru_cache(maxsize=1)
-def rank_of(words: bytes) -> dict[bytes, int]:
-    """{word: rank} from the words in order; a word has no line feed."""
-    return {w: i for i, w in enumerate(words.split(b"\n"))} if words else {}
-
-
-def saved(table: DataFrame) -> DataFrame:
-    """The word table written in buckets of words, so that the join does not shuffle it again."""
-    spark = table.sparkSession
-    name = f"roadstate_words_{uuid.uuid4().hex}"
+    spark, name = df.sparkSession, f"roadstate_chunks_{uuid.uuid4().hex}"
     buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    table.write.bucketBy(buckets, "word").option("path", f"{shared_dir(spark)}/roadstate/{name}").saveAsTable(name)
-    return spark.table(name)
+    df.write.format("parquet").bucketBy(buckets, key).option("path", f"{shared_dir(spark)}/roadstate/{name}").saveAsTable(name)
+    out = spark.table(name)
+    out.schema  # resolved while the name is known
+    spark.sql(f"DROP TABLE {name}")
+    return out
+
+
+class WordIds(dict):
+    """Words to their ids as bytes; roots and marks are encoded once each."""
+
+    def __init__(self, vocabulary: str):
+        super().__init__()
+        self.tokenizer = tokenizer_of(vocabulary)
+        self.kind = kind_of(self.tokenizer)
+
+    def learn(self, words: list[bytes]) -> None:
+        fresh = set(words).difference(self)
+        parts = {w: root_of(w) for w in fresh}
+        todo = sorted(({*parts.values()} | {w[len(r) :] for w, r in parts.items() if r is not w}).difference(self))
+        for w, e in zip(todo, self.tokenizer.encode_batch_fast([w.decode() for w in todo], add_special_tokens=False)):
+            self[w] = np.array(e.ids, self.kind).tobytes()
+        for w, r in parts.items():
+            if r is not w:
+                self[w] = self[r] + self[w[len(r) :]]
+
+
+def kind_of(tokenizer) -> str:
+    return "<u2" if tokenizer.get_vocab_size() <= 65536 else "<u4"
+
+
+def bucketed(dealt: DataFrame) -> DataFrame:
+    """Lists of words by bucket, each bucket a run of rows in one task."""
+    rows = dealt.select("chunk", F.explode("lists").alias("l")).select("l.bucket", "chunk", "l.words")
+    return rows.repartition("bucket").sortWithinPartitions("bucket")
+
+
+def word_table(df: DataFrame, path: str, text_col: str = "text") -> DataFrame:
+    """(word binary, n long, ids array<int>): each distinct word once, with the number of chunks that hold it."""
+    held = df.sparkSession.sparkContext.broadcast(tokenizer_json(path))
+
+    def words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for blob in b.column(0).to_pylist():
+                yield pa.RecordBatch.from_arrays([pa.array(_unpack(blob).split(b"\n"), pa.binary())], ["word"])
 
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            known = WordIds(held.value)
+            found = b.column(0).to_pylist()
+            known.learn(found)
+            ids = pa.array([np.frombuffer(known[w], known.kind).astype(np.int32) for w in found], pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([*b.columns, ids], [*b.schema.names, "ids"])
 
-def _squeeze(codes: list[int]) -> bytes:
-    """Word ranks as compressed byte planes, of which the upper ones are nearly constant."""
-    planes = np.array(codes, "<u4").view(np.uint8).reshape(-1, 4)[:, :3]
-    return zlib.compress(np.ascontiguousarray(planes.T).tobytes(), 6)
+    lists = chunks(df.withColumn("_none", F.lit(None).cast("long")), "_none", text_col).select(F.explode("lists.words").alias("words"))
+    return lists.mapInArrow(words, "word binary").groupBy("word").agg(F.count("*").alias("n")).mapInArrow(encode, "word binary, n long, ids array<int>")
 
 
-def _stretch(data: bytes) -> np.ndarray:
-    planes = np.frombuffer(zlib.decompress(data), np.uint8).reshape(3, -1).astype(np.int64)
-    return planes[0] + (planes[1] << 8) + (planes[2] << 16)
+def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", out_col: str | None = None, most: int = CHUNK_BYTES) -> DataFrame:
+    """(id_col long, ids binary): the ids of every whole text as little-endian unsigned 32-bit integers.
 
+    With ``out_col`` the ids are decoded at once, as ``decode`` does, into that further column.
+    """
+    vocabulary = tokenizer_json(path)
+    kind = kind_of(tokenizer_of(vocabulary))
+    held = df.sparkSession.sparkContext.broadcast(vocabulary)
+    parts = in_buckets(chunks(df, id_col, text_col, most).withColumn("vocabulary", F.lit(os.path.basename(path))), "chunk")
 
-def _expand(codes: np.ndarray, got: list[bytes] | None, known: np.ndarray, sizes: np.ndarray, first: np.ndarray) -> bytes:
-    """Ids of the words in order: of known ranks from the table, of holes (the last rank) from ``got`` in turn."""
-    n = sizes[codes]
-    if got is None:
-        at = np.repeat(first[codes] - (np.cumsum(n) - n), n) + np.arange(n.sum())
-        return known[at].astype("<u4").tobytes()
-    new = [np.frombuffer(g, "<u2") for g in got]
-    hole = codes == len(sizes) - 1
-    n[hole] = [len(g) for g in new]
-    at = np.repeat(first[codes] - (np.cumsum(n) - n), n) + np.arange(n.sum())
-    fill = np.repeat(hole, n)
-    at[fill] = 0
-    out = known[at].astype("<u4")
-    out[fill] = np.concatenate(new)
-    return out.tobytes()
+    def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known, last = WordIds(held.value), None
+        for b in batches:
+            for i in range(0, b.num_rows, LISTS):
+                part = b.slice(i, LISTS)
+                step = [(r["bucket"], _unpack(r["words"]).split(b"\n")) for r in part.to_pylist()]
+                if step[0][0] != last and step[-1][0] == step[0][0] or len(known) > REMEMBERED:
+                    known.clear()  # another bucket has other words
+                known.learn([w for _, words in step for w in words])
+                last, out = step[-1][0], []
+                for _, words in step:
+                    found = list(map(known.__getitem__, words))
+                    out.append(_pack(np.fromiter(map(len, found), "<u4", len(found)).tobytes() + b"".join(found)))
+                sizes = pa.array([len(w) for _, w in step], pa.int32())
+                yield pa.RecordBatch.from_arrays([part.column(1), part.column(0), sizes, pa.array(out, pa.binary())], ["chunk", "bucket", "n", "ids"])
+
+    replies = bucketed(parts).mapInArrow(answer, "chunk long, bucket int, n int, ids binary")
+    back = replies.groupBy("chunk").agg(F.array_sort(F.collect_list(F.struct("bucket", "n", "ids"))).alias("answers"))
+    both = parts.select("chunk", "vocabulary", "docs", "lens", "places", "dealt").join(back, "chunk", "left")
+    if out_col is not None:
+        both = both.join(F.broadcast(piece_list(df.sparkSession, path)), "vocabulary")
+    both = both.drop("chunk", "vocabulary")
+
+    def expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for j in range(b.num_rows):
+                row = b.slice(j, 1)
+                names = None if out_col is None else names_of(row.column("pieces"))
+                yield from _documents(row.select(["docs", "lens", "places", "dealt", "answers"]).to_pylist()[0], kind, names)
+            pa.default_memory_pool().release_unused()
+
+    out = both.mapInArrow(expand, "id long, ids binary" + ("" if out_col is None else ", decoded string"))
+    return out.toDF(id_col, "ids", *([] if out_col is None else [out_col]))
+
+
+def _documents(row: dict, kind: str, names: pa.Array | None) -> Iterator[pa.RecordBatch]:
+    """(id, ids) of the documents of a chunk, some hundred at once; with their texts, if pieces are given."""
+    step = np.dtype(kind).itemsize
+    lens, ids = [np.zeros(0, np.int64)], []
+    for a in row["answers"] or ():
+        data = _unpack(a["ids"])
+        lens.append(np.frombuffer(data, "<u4", a["n"]).astype(np.int64) // step)
+        ids.append(data[4 * a["n"] :])
+    # the answers of the buckets in turn, put back in the order of the numbers
+    number = np.argsort(_numbers(row["dealt"]), kind="stable")
+    ahead = np.concatenate(lens)
+    size, first = np.empty(len(number), np.int64), np.empty(len(number), np.int64)
+    size[number], first[number] = ahead, np.cumsum(ahead) - ahead
+    flat, places = np.frombuffer(b"".join(ids), kind), _numbers(row["places"])
+    ends = np.cumsum(np.array([0, *row["lens"]], np.int64))
+    for i in range(0, len(row["docs"]), STEP):
+        docs = row["docs"][i : i + STEP]
+        at = places[ends[i] : ends[i + len(docs)]]
+        n = size[at]
+        upto = np.concatenate(([0], np.cumsum(n)))
+        data = flat[np.repeat(first[at] - upto[:-1], n) + np.arange(upto[-1])].astype("<u4")
+        cuts = upto[ends[i : i + len(docs) + 1] - ends[i]]
+        blobs = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(docs), [None, pa.py_buffer(4 * cuts), pa.py_buffer(data)])
+        out = {"id": pa.array(docs, pa.int64()), "ids": blobs.cast(pa.binary())}
+        if names is not None:
+            out["decoded"] = _joined(data, cuts, names)
+        yield pa.RecordBatch.from_pydict(out)
 
 
 def pieces(spark: SparkSession, path: str) -> DataFrame:
-    """(id, piece): the vocabulary, special tokens included."""
-    t = tokenizer_of(tokenizer_json(path))
-    return spark.createDataFrame([(i, t.id_to_token(i)) for i in range(t.get_vocab_size())], "id int, piece string")
+    """(vocabulary string, id int, piece string): the id-to-piece table of a vocabulary, special tokens included."""
+    t, name = tokenizer_of(tokenizer_json(path)), os.path.basename(path)
+    return spark.createDataFrame([(name, i, t.id_to_token(i)) for i in range(t.get_vocab_size())], "vocabulary string, id int, piece string")
+
+
+def piece_list(spark: SparkSession, path: str) -> DataFrame:
+    """(vocabulary, pieces): the id-to-piece table of a vocabulary as one row, in order of id. Its size is the vocabulary's, whatever the data."""
+    return pieces(spark, path).groupBy("vocabulary").agg(F.array_sort(F.collect_list(F.struct("id", "piece"))).alias("pieces"))
+
+
+def names_of(pieces: pa.Array) -> pa.Array:
+    return pieces[0].values.field("piece").cast(pa.large_string())
 
 
 def decode(df: DataFrame, path: str, ids_col: str = "ids", out_col: str = "decoded") -> DataFrame:
     """``df`` with ``out_col``: the pieces of the ids, joined by a space as the library does without a decoder.
 
-    The id-to-piece table has one row per vocabulary entry and goes to every task; the join is a take by id.
+    Rows travel in blocks, to which the id-to-piece table of their vocabulary is joined.
     """
     ship(df.sparkSession)
-    table = [r["piece"] for r in pieces(df.sparkSession, path).orderBy("id").collect()]
-    held = df.sparkSession.sparkContext.broadcast(table)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lean()
-        names = pa.array(held.value, pa.large_string())
+    def block(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            # a few hundred rows' pieces at once, whatever the batch
-            for i in range(0, b.num_rows, STEP):
-                part = b.slice(i, STEP)
-                blobs = part.column(ids_col).to_pylist()
-                ends = np.cumsum([0] + [len(x or b"") // 4 for x in blobs])
-                flat = names.take(pa.array(np.frombuffer(b"".join(x or b"" for x in blobs), "<u4")))
-                lists = pa.LargeListArray.from_arrays(pa.array(ends, pa.int64()), flat)
-                text = pc.binary_join(lists, pa.scalar(" ", pa.large_string())).cast(pa.string())
-                yield pa.RecordBatch.from_arrays([*part.columns, text], [*part.schema.names, out_col])
+            for i in range(0, b.num_rows, 10 * STEP):
+                sink = pa.BufferOutputStream()
+                with pa.ipc.new_stream(sink, b.schema) as w:
+                    w.write_batch(b.slice(i, 10 * STEP))
+                yield pa.RecordBatch.from_arrays([pa.array([sink.getvalue().to_pybytes()], pa.binary())], ["rows"])
 
+    def unblock(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for j in range(b.num_rows):
+                names = names_of(b.column(1).slice(j, 1))
+                for rows in pa.ipc.open_stream(b.column(0)[j].as_buffer()):
+                    for i in range(0, rows.num_rows, STEP):
+                        part = rows.slice(i, STEP)
+                        blobs = [x or b"" for x in part.column(ids_col).to_pylist()]
+                        cuts = np.cumsum([0] + [len(x) // 4 for x in blobs])
+                        texts = _joined(np.frombuffer(b"".join(blobs), "<u4"), cuts, names)
+                        yield pa.RecordBatch.from_arrays([*part.columns, texts], [*part.schema.names, out_col])
+
+    blocks = df.mapInArrow(block, "rows binary").withColumn("vocabulary", F.lit(os.path.basename(path)))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)
-    return df.mapInArrow(run, f"{schema}, `{out_col}` string")
+    joined = blocks.join(F.broadcast(piece_list(df.sparkSession, path)), "vocabulary").select("rows", "pieces")
+    return joined.mapInArrow(unblock, f"{schema}, `{out_col}` string")
+
+
+def _joined(ids: np.ndarray, cuts: np.ndarray, names: pa.Array) -> pa.Array:
+    """Texts of the ids between the cuts, each its pieces joined by a space."""
+    lists = pa.LargeListArray.from_arrays(pa.array(cuts, pa.int64()), names.take(pa.array(ids, pa.uint32())))
+    return pc.binary_join(lists, pa.scalar(" ", pa.large_string())).cast(pa.string())

@@ -20,11 +20,14 @@ def docs(spark):
     return spark.createDataFrame([(i, t, 5) for i, t in ODD], "doc_id long, text string, ids int")
 
 
-@pytest.mark.parametrize("hot", [0, 3, 1000])
-def test_word_table_is_the_library(spark, docs, hot):
+@pytest.mark.parametrize("most", [1, 50, 100_000])
+def test_word_table_is_the_library(spark, docs, most):
     path = _tokenizer_assets.path("word_bpe_49k.json")
     t = Tokenizer.from_file(path)
-    got = sorted((r["doc_id"] or -1, bytes(r["ids"]), r["decoded"]) for r in W.decode(W.encode(docs, path, hot=hot), path).collect())
+    encoded = W.encode(docs, path, most=most, out_col="at_once")
+    rows = W.decode(encoded, path).collect()
+    assert all(r["decoded"] == r["at_once"] for r in rows)
+    got = sorted((r["doc_id"] or -1, bytes(r["ids"]), r["decoded"]) for r in rows)
     want = sorted((i or -1, np.array(e.ids, "<u4").tobytes(), t.decode(e.ids, skip_special_tokens=False)) for (i, _), e in zip(ODD, t.encode_batch([x or "" for _, x in ODD], add_special_tokens=False)))
     assert got == want
 
