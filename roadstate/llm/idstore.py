@@ -2,8 +2,8 @@
 
 A store is a folder of two Parquet tables that any Spark reader opens, whatever the file system:
 
-``payload``  one row per segment: (part, seg, first, n, ids, keys, runs, lens). ``ids`` holds raw little-endian ids
-             (16-bit if the vocabulary allows it, else 32-bit) of consecutive documents in ascending key
+``payload``  one row per segment: (part, seg, first, n, ids, keys, runs, lens, width). ``ids`` holds raw little-endian ids
+             (``width`` u2 if the vocabulary allows it, else u4) of consecutive documents in ascending key
              order; ``first`` counts the ids before it in its part; parts are ranges of keys, in order.
 ``index``    one row per bucket of keys: a minimal perfect hash over the bucket's keys (levels of bits, ranks by
              block) and, in slot order, a 32-bit fingerprint of the key, its part, segment, offset and length.
@@ -13,81 +13,145 @@ A store is a folder of two Parquet tables that any Spark reader opens, whatever
 The key of a row is its document id and its run number among the rows of one id, so repeated ids keep their own
 payloads. Null ids come first and have the smallest long as key. Null texts are empty and have the end id alone.
 
-Text is encoded by the tokenizers library. A piece that starts at a single space is encoded independently of
-what stands before, so pieces are encoded once and remembered by a worker, at most ``REMEMBERED`` of them;
-texts with runs of white space that could join across such a cut are encoded whole.
+Text is encoded by the tokenizers library. A piece that starts at a single space or line feed is encoded independently of
+what stands before, so the pieces of some megabytes of text are numbered, each distinct one is encoded once and remembered by
+a worker (at most ``REMEMBERED`` of them), and the ids are laid out by number. Texts that start with white space, hold runs of it
+that could join across such a cut, or hold special tokens are encoded whole.
 """
 
 from __future__ import annotations
 
 import re
-from collections.abc import Iterable, Iterator
+import struct
+from collections.abc import Iterator
 from functools import lru_cache
 from itertools import islice
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from roadstate.llm.wordtable import tokenizer_json, tokenizer_of
+from roadstate.llm.wordtable import cut_rows, kind_of, tokenizer_json, tokenizer_of
 from roadstate.runtime import ship
 
-SEGMENT_IDS, BUCKET_KEYS, REMEMBERED, KEPT = 1 << 19, 1 << 15, 400_000, 250_000
+SEGMENT_IDS, BUCKET_KEYS, REMEMBERED, KEPT, STEP_BYTES = 1 << 19, 1 << 15, 450_000, 300_000, 12 << 20
 NULL_KEY = -(1 << 63)
-#: A space after white space and before white space or the end.
-RUN = re.compile(r" (?<=\s )(?:\s|\Z)")
+_SPACE = r"[\t-\r\x1c-\x20\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}]"
+#: White space at the start, three in a run, or two at the end.
+WHOLE = rf"\A{_SPACE}|{_SPACE}{_SPACE}(?:{_SPACE}|\z)"
+#: Bytes that a byte-level vocabulary shows by another letter, beyond ASCII; letters, then marks that no rule of the tokenizer joins to letters.
+HIDDEN = re.compile("[\x7f-\xa0\xad]")
+WORD = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([!-&(-/:-@\[-`{-~]*)")
 
 PAYLOAD = T.StructType([
     T.StructField("part", T.IntegerType()), T.StructField("seg", T.IntegerType()), T.StructField("first", T.LongType()),
     T.StructField("n", T.LongType()), T.StructField("ids", T.BinaryType()), T.StructField("keys", T.ArrayType(T.LongType())),
-    T.StructField("runs", T.ArrayType(T.IntegerType())), T.StructField("lens", T.ArrayType(T.IntegerType())),
+    T.StructField("runs", T.ArrayType(T.IntegerType())), T.StructField("lens", T.ArrayType(T.IntegerType())), T.StructField("width", T.StringType()),
+])
+PAYLOAD_ARROW = pa.schema([
+    ("part", pa.int32()), ("seg", pa.int32()), ("first", pa.int64()), ("n", pa.int64()), ("ids", pa.binary()),
+    ("keys", pa.list_(pa.int64())), ("runs", pa.list_(pa.int32())), ("lens", pa.list_(pa.int32())), ("width", pa.string()),
 ])
 
 
 # ---- encoding ---------------------------------------------------------------------------------------------
 
+class Pieces(dict):
+    """A piece to its ids as bytes: one that starts with a line feed stands as it is, any other follows a space."""
+
+    def __init__(self, tokenizer, kind: str):
+        super().__init__()
+        self.tokenizer, self.code, self.model = tokenizer, {"<u2": "H", "<u4": "I"}[kind], tokenizer.model
+        shown = bytes_to_letters()
+        self.letters = {b: c for b, c in enumerate(shown) if chr(b) != c}
+        self.space, self.feed, self.marks = shown[32], self.of_text("\n"), {}
+
+    def pack(self, ids: list[int]) -> bytes:
+        return struct.pack(f"<{len(ids)}{self.code}", *ids)
+
+    def of_text(self, text: str) -> bytes:
+        return self.pack(self.tokenizer.encode(text, add_special_tokens=False).ids)
+
+    def of_letters(self, word: str, before: str = "") -> bytes:
+        if not word.isascii():
+            word = word.encode().decode("latin-1")
+            if HIDDEN.search(word):
+                word = word.translate(self.letters)
+        return self.pack([t.id for t in self.model.tokenize(before + word)])
+
+    def __missing__(self, piece: str) -> bytes:
+        fed = piece[:1] == "\n"
+        found = WORD.fullmatch(piece, 1 if fed else 0)
+        if not found:
+            out = self.feed + self.of_text(piece[1:]) if fed else self.of_text(" " + piece)
+        elif found[2]:
+            root = piece[: found.end(1)]
+            often, out = root in self, self[root]
+            if found[2] not in self.marks:
+                self.marks[found[2]] = self.of_text(found[2])
+            out += self.marks[found[2]]
+            if not often:  # the word alone is remembered until it comes again
+                return out
+        else:
+            out = self.feed + self.of_letters(found[1]) if fed else self.of_letters(piece, self.space)
+        self[piece] = out
+        return out
+
+
+def bytes_to_letters() -> list[str]:
+    """The letter by which byte-level vocabularies show each byte: itself if printable, else one from U+0100 on, in order."""
+    plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    others = iter(range(256, 512))
+    return [chr(b) if b in plain else chr(next(others)) for b in range(256)]
+
+
 class Encoder:
     """Whole texts to ids, remembering pieces."""
 
     def __init__(self, vocabulary: str):
         self.tokenizer = tokenizer_of(vocabulary)
-        self.size = self.tokenizer.get_vocab_size()
-        self.kind = "<u2" if self.size <= 65536 else "<u4"
-        # A byte-level piece has one character per byte; special tokens stand for themselves.
-        special = self.tokenizer.get_added_tokens_decoder()
-        self.width = np.array([len(special[i].content.encode()) if i in special else len(self.tokenizer.id_to_token(i) or "") for i in range(self.size)])
-        self.known: dict[str, bytes] = {}
-
-    def learn(self, pieces: list[str]) -> None:
-        """Encode pieces, each after a space, some hundred in one text; widths in bytes part the ids again."""
-        groups = [pieces[i : i + 400] for i in range(0, len(pieces), 400)]
-        texts = [" " + " ".join(g) for g in groups]
-        for group, e in zip(groups, self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)):
-            ids = np.array(e.ids, self.kind)
-            ends = np.cumsum([1 + len(p.encode()) for p in group])
-            cuts = np.searchsorted(np.cumsum(self.width[ids]), ends) + 1
-            a = 0
-            for p, b in zip(group, cuts.tolist()):
-                self.known[p] = ids[a:b].tobytes()
-                a = b
-
-    def encode(self, texts: Iterable[str | None]) -> list[bytes]:
-        cut = [None if t is None else t.split(" ") if RUN.search(t) is None else [t] for t in texts]
-        known, fresh = self.known, set()
-        for c in cut:
-            if c:
-                fresh.update(c[1:])
-        fresh -= known.keys()
-        if fresh:
-            self.learn(sorted(fresh))
-        heads = self.tokenizer.encode_batch_fast([c[0] if c else "" for c in cut], add_special_tokens=False)
-        out = [np.array(h.ids, self.kind).tobytes() + b"".join(map(known.__getitem__, c[1:] if c else ())) for h, c in zip(heads, cut)]
-        if len(known) > REMEMBERED:  # the first ones learned are the most frequent ones
-            self.known = dict(islice(known.items(), KEPT))
-        return out
+        self.kind = kind_of(self.tokenizer)
+        self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.pieces = Pieces(self.tokenizer, self.kind)
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts in order, number of ids by text) of an array of strings without nulls."""
+        whole = pc.match_substring_regex(texts, WHOLE)
+        for token in self.special:
+            whole = pc.or_(whole, pc.match_substring(texts, token))
+        held = pc.if_else(whole, "", texts)
+        # A line feed before each text lets its first piece stand as it is; the ids of both are taken off again.
+        cut = pc.split_pattern(pc.replace_substring(pc.binary_join_element_wise("", held, "\n"), "\n", " \n"), " ")
+        coded = cut.flatten().dictionary_encode()
+        words = [self.pieces[w] for w in coded.dictionary.to_numpy(zero_copy_only=False)]
+        if len(self.pieces) > REMEMBERED:  # the first ones learned are the most frequent ones
+            kept = list(islice(self.pieces.items(), KEPT))
+            self.pieces.clear()
+            self.pieces.update(kept)
+        step = np.dtype(self.kind).itemsize
+        size = np.fromiter(map(len, words), np.int64, len(words)) // step
+        flat, at = np.frombuffer(b"".join(words), self.kind), coded.indices.to_numpy()
+        n = size[at]
+        upto = np.concatenate(([0], np.cumsum(n)))
+        first = np.cumsum(size) - size
+        ids = flat[np.repeat(first[at] - upto[:-1], n) + np.arange(upto[-1])]
+        ends = upto[cut.offsets.to_numpy() - cut.offsets[0].as_py()]
+        head = len(self.pieces.of_text(" ")) // step + len(self.pieces.feed) // step
+        own = np.ones(len(ids), bool)
+        own[(ends[:-1, None] + np.arange(head)).ravel()] = False
+        ids, lens = ids[own], np.diff(ends) - head
+        odd = np.flatnonzero(whole.to_numpy(zero_copy_only=False))
+        if not len(odd):
+            return ids, lens
+        parts = np.split(ids, np.cumsum(lens)[:-1])
+        for i in odd.tolist():
+            parts[i] = np.array(self.tokenizer.encode(texts[i].as_py(), add_special_tokens=False).ids, self.kind)
+        return np.concatenate(parts), np.array([len(p) for p in parts], np.int64)
 
 
 @lru_cache(maxsize=1)
@@ -177,38 +241,39 @@ def write(df: DataFrame, path: str, vocabulary_path: str, id_col: str = "doc_id"
     # Rows of one id stay in one part; the text orders them there.
     ordered = rows.repartitionByRange("id").sortWithinPartitions("id", "text")
 
-    def segments(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = encoder_of(held.value)
-        tail = b"" if end_id is None else np.array([end_id], encoder.kind).tobytes()
-        step = np.dtype(encoder.kind).itemsize
+        tail = np.array([] if end_id is None else [end_id], encoder.kind)
         part, seg, first, last, run = TaskContext.get().partitionId(), 0, 0, None, 0
         keys, runs, lens, blobs, size = [], [], [], [], 0
 
-        def flush() -> pd.DataFrame:
+        def flush() -> pa.RecordBatch:
             nonlocal seg, first, keys, runs, lens, blobs, size
-            out = pd.DataFrame([{"part": part, "seg": seg, "first": first, "n": size, "ids": b"".join(blobs), "keys": keys, "runs": runs, "lens": lens}])
+            ids = np.concatenate(blobs).tobytes()
+            row = {"part": part, "seg": seg, "first": first, "n": size, "ids": ids, "keys": keys, "runs": runs, "lens": lens, "width": encoder.kind[1:]}
             seg, first = seg + 1, first + size
             keys, runs, lens, blobs, size = [], [], [], [], 0
-            return out
+            return pa.RecordBatch.from_pylist([row], PAYLOAD_ARROW)
 
         for batch in batches:
-            for i in range(0, len(batch), 1000):
-                b = batch.iloc[i : i + 1000]
-                for key, blob in zip(b["id"].tolist(), encoder.encode(b["text"])):
-                    blob += tail
+            batch = pa.RecordBatch.from_arrays([batch.column(0), pc.fill_null(batch.column(1), "")], ["id", "text"])
+            for b in cut_rows(batch, 1, STEP_BYTES):
+                ids, n = encoder.encode(b.column(1))
+                ends = np.cumsum(n)
+                for key, a, e in zip(b.column(0).to_pylist(), (ends - n).tolist(), ends.tolist()):
                     run = run + 1 if key == last else 0
                     last = key
                     keys.append(key)
                     runs.append(run)
-                    lens.append(len(blob) // step)
-                    blobs.append(blob)
+                    lens.append(e - a + len(tail))
+                    blobs += (ids[a:e], tail)
                     size += lens[-1]
                     if size >= SEGMENT_IDS:
                         yield flush()
         if keys:
             yield flush()
 
-    ordered.mapInPandas(segments, PAYLOAD).write.parquet(f"{path}/payload")
+    ordered.mapInArrow(segments, PAYLOAD).write.parquet(f"{path}/payload")
     payload = spark.read.schema(PAYLOAD).parquet(f"{path}/payload")
     entries = payload.select("part", "seg", F.posexplode("keys").alias("k", "id"), "runs", "lens")
     entries = entries.select("part", "seg", "k", "id", F.expr("runs[k]").alias("run"), F.expr("lens[k]").cast("long").alias("n"))
@@ -239,9 +304,9 @@ def bucket_of(buckets: int):
 class Store:
     """Keyed and ordered access to a written store."""
 
-    def __init__(self, spark: SparkSession, path: str, wide: bool = False):
+    def __init__(self, spark: SparkSession, path: str):
         ship(spark)
-        self.spark, self.step, self.kind = spark, 4 if wide else 2, "<u4" if wide else "<u2"
+        self.spark = spark
         self.payload = spark.read.schema(PAYLOAD).parquet(f"{path}/payload")
         self.index = spark.read.schema("bucket int, sizes binary, bits binary, slots binary").parquet(f"{path}/index")
         self.buckets = self.index.count() and self.index.agg(F.max("bucket")).first()[0] + 1 or 1
@@ -277,18 +342,18 @@ class Store:
     def fetch(self, keys: DataFrame) -> DataFrame:
         """(id, run, start, n, ids): ids of the keys as little-endian unsigned 32-bit; start counts the ids before."""
         places = self.locate(keys).groupBy("part", "seg").agg(F.collect_list(F.struct("id", "run", "at", "n")).alias("wanted"))
-        found = self.payload.select("part", "seg", "first", "ids").join(places, ["part", "seg"]).join(F.broadcast(self.starts()), "part")
-        kind, step = self.kind, self.step
+        found = self.payload.select("part", "seg", "first", "ids", "width").join(places, ["part", "seg"]).join(F.broadcast(self.starts()), "part")
 
         def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             for b in batches:
-                for base, ids, wanted in zip(b["base"] + b["first"], b["ids"], b["wanted"]):
+                for base, ids, wanted, width in zip(b["base"] + b["first"], b["ids"], b["wanted"], b["width"]):
+                    flat = np.frombuffer(ids, "<" + width)
                     yield pd.DataFrame([
-                        {"id": w["id"], "run": w["run"], "start": base + w["at"], "n": w["n"], "ids": np.frombuffer(ids, kind, w["n"], w["at"] * step).astype("<u4").tobytes()}
+                        {"id": w["id"], "run": w["run"], "start": base + w["at"], "n": w["n"], "ids": flat[w["at"] : w["at"] + w["n"]].astype("<u4").tobytes()}
                         for w in wanted
                     ])
 
-        return found.select("base", "first", "ids", "wanted").mapInPandas(cut, "id long, run int, start long, n long, ids binary")
+        return found.select("base", "first", "ids", "wanted", "width").mapInPandas(cut, "id long, run int, start long, n long, ids binary")
 
 
 def keys_of(df: DataFrame, id_col: str = "doc_id") -> DataFrame:
