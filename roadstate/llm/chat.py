@@ -11,7 +11,7 @@ long conversation is spread over tasks.
 
 Turns are ordered by number (null first), then role and text. Null texts are empty; a null role is the speaker
 ``unknown``; null conversation ids form one conversation; repeated turns are all rendered. Markers of the format inside
-a text are broken by a space, so that a text cannot open or close a turn. A conversation with system turns only has no
+a text or a shown name are broken by a space, and line feeds in a shown name become spaces, so that neither can open or close a turn. A conversation with system turns only has no
 perspective and no row.
 """
 
@@ -37,7 +37,8 @@ def rotate(
     speakers = turns.where(~system).select(F.col("conv_id").alias("of"), F.col("who").alias("speaker")).distinct()
     role = F.when(system, "system").when(F.col("who") == F.col("speaker"), "assistant").otherwise("user")
     name = F.when(F.col("role") == "user", F.col("who"))
-    head = F.concat(F.lit(START), "role", F.coalesce(F.concat(F.lit(" name="), "name"), F.lit("")), F.lit("\n"))
+    shown = F.replace(F.replace(F.col("name"), F.lit(FORGED), F.lit(BROKEN)), F.lit("\n"), F.lit(" "))
+    head = F.concat(F.lit(START), "role", F.coalesce(F.concat(F.lit(" name="), shown), F.lit("")), F.lit("\n"))
     rows = turns.join(speakers, turns["conv_id"].eqNullSafe(speakers["of"])).drop("of").withColumn("role", role).withColumn("name", name)
     rows = rows.withColumn("head", head).withColumn("rendered", F.concat("head", "said", F.lit(END)))
     rows = rows.withColumn("n", F.length("rendered").cast("long")).withColumn("block", F.coalesce(F.floor(F.col("turn") / BLOCK), F.lit(-(1 << 62))))
@@ -75,7 +76,7 @@ WITH turns AS (
   FROM turns t JOIN speakers s ON t.conv_id IS NOT DISTINCT FROM s.of
 ), named AS (
   SELECT *, CASE WHEN role = 'user' THEN who END AS name,
-    '<|im_start|>' || role || CASE WHEN role = 'user' THEN ' name=' || who ELSE '' END || chr(10) AS head FROM cast_turns
+    '<|im_start|>' || role || CASE WHEN role = 'user' THEN ' name=' || replace(replace(who, '<|im_', '< |im_'), chr(10), ' ') ELSE '' END || chr(10) AS head FROM cast_turns
 ), shown AS (
   SELECT *, head || said || '<|im_end|>' || chr(10) AS rendered FROM named
 ), placed AS (
