@@ -1,16 +1,17 @@
 """Approximate nearest neighbours by additive quantisation, then exact reranking.
 
 A vector is stood for by the sum of one codeword from each of ``M`` full-dimensional codebooks. The codebooks start as
-residual k-means levels and are refitted by least squares over beam-search codes. A beam search encodes: level by
+residual k-means levels and may be refitted (``refits``) by least squares over beam-search codes. A beam search encodes: level by
 level it keeps the ``beam`` partial sums that leave the least of the vector. A row stores its codes and the squared norm of its reconstruction.
 
 A query's inner products with all codewords are its lookup table; the approximate score of a row is the sum of
-``M`` entries (for Euclidean distance the stored norm completes it). Rows and queries are dealt into blocks of
-fixed size and every query block meets every row block; in each, the ``rerank`` best by table are scored again
-exactly, in double precision, on the original vectors, and the block's ``k`` best go on to be merged.
+``M`` entries (for Euclidean distance the stored norm completes it). Blocks of queries meet blocks of codes, which alone travel;
+a block pair leaves each query's ``rerank`` best by table, and of all blocks together a query keeps its ``rerank`` best rows. Only
+the vectors of those are fetched, once per block of queries, and scored again exactly, in double precision.
 
 Fitting sees at most ``sample`` vectors, those of smallest hash; every row is indexed. Vectors that are null, zero, hold null or
-non-finite components or differ in length from most of the sample take no part, as queries or rows.
+non-finite components or differ in length from most of the sample take no part, as queries or rows. Rows with a query's id are its
+own and no candidates of it. Repeated ids are kept as rows: each repeated query row has its own list, each repeated row may be in it.
 """
 
 from __future__ import annotations
@@ -26,7 +27,8 @@ from pyspark.sql import functions as F
 from roadstate.llm.sampling import smallest
 from roadstate.runtime import materialize, ship
 
-ROW_BLOCK, QUERY_BLOCK, QUERY_STEP = 16_384, 2048, 128
+#: Rows and queries of a block, rows and queries scored at once, queries whose vectors are fetched together.
+ROW_BLOCK, QUERY_BLOCK, ROW_STEP, QUERY_STEP = 1 << 19, 2048, 16_384, 128
 
 
 @dataclass
@@ -75,7 +77,7 @@ class AdditiveCodebooks:
         return out
 
 
-def fit_codebooks(x: np.ndarray, m: int = 16, k: int = 256, rounds: int = 6, refits: int = 1, seed: int = 5) -> AdditiveCodebooks:
+def fit_codebooks(x: np.ndarray, m: int = 16, k: int = 256, rounds: int = 6, refits: int = 0, seed: int = 5) -> AdditiveCodebooks:
     rng = np.random.default_rng(seed)
     x = np.asarray(x, np.float32)
     k = max(1, min(k, len(x)))
@@ -107,13 +109,12 @@ def fit_codebooks(x: np.ndarray, m: int = 16, k: int = 256, rounds: int = 6, ref
 
 
 def usable(df: DataFrame, id_col: str, vec_col: str) -> DataFrame:
-    """(id long, v array<double>) of the vectors that take part."""
-    v = F.col(vec_col).cast("array<double>")
+    """(id long, v array of its own type) of the vectors that take part."""
     good = F.col("v").isNotNull() & F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("v", lambda x: x != 0)
-    return df.select(F.col(id_col).cast("long").alias("id"), v.alias("v")).where(F.col("id").isNotNull() & good)
+    return df.select(F.col(id_col).cast("long").alias("id"), F.col(vec_col).alias("v")).where(F.col("id").isNotNull() & good)
 
 
-def fit(df: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", sample: int = 16_384, m: int = 16, k: int = 256) -> AdditiveCodebooks | None:
+def fit(df: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", sample: int = 16_384, m: int = 24, k: int = 256) -> AdditiveCodebooks | None:
     """Codebooks from a bounded sample; None if no vector takes part."""
     rows = [r["v"] for r in smallest(usable(df, id_col, vec_col), F.col("id"), sample, "id").select("v").collect()]
     if not rows:
@@ -134,11 +135,37 @@ def index(df: DataFrame, books: AdditiveCodebooks, id_col: str = "vec_id", vec_c
             codes, norms = held.value.encode(np.array(b["v"].tolist(), np.float32).reshape(len(b), d), beam)
             yield b.assign(codes=[c.tobytes() for c in codes], norm=norms.astype(float))
 
-    return usable(df, id_col, vec_col).where(F.size("v") == d).mapInPandas(run, "id long, v array<double>, codes binary, norm double")
+    rows = usable(df, id_col, vec_col).where(F.size("v") == d)
+    return rows.mapInPandas(run, f"id long, v {rows.schema['v'].dataType.simpleString()}, codes binary, norm double")
+
+
+def best_by_table(books: AdditiveCodebooks, queries: np.ndarray, own: np.ndarray, ids: np.ndarray, codes: np.ndarray, norms: np.ndarray, most: int, metric: str) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """For each query (positions, approximate scores) of its ``most`` best rows; equal scores in order of position."""
+    for i in range(0, len(queries), QUERY_STEP):
+        part, at, score = queries[i : i + QUERY_STEP], None, None
+        for j in range(0, len(codes), ROW_STEP):
+            near = books.scores(codes[j : j + ROW_STEP], part)
+            if metric == "l2":
+                near = 2 * near - norms[j : j + ROW_STEP, None]
+            near = np.ascontiguousarray(near.T)
+            near[own[i : i + QUERY_STEP, None] == ids[j : j + ROW_STEP]] = -np.inf
+            where = np.broadcast_to(np.arange(j, j + near.shape[1]), near.shape)
+            if at is not None:
+                near, where = np.concatenate((score, near), 1), np.concatenate((at, where), 1)
+            if near.shape[1] > most:
+                # the last score that stays; of those that tie with it the first ones
+                edge = -np.partition(-near, most - 1, axis=1)[:, most - 1 : most]
+                over, tie = near > edge, near == edge
+                kept = over | tie & (np.cumsum(tie, 1) <= most - over.sum(1, keepdims=True))
+                near, where = near[kept].reshape(len(near), most), where[kept].reshape(len(near), most)
+            at, score = where, near
+        for a, b in zip(at, score):
+            ok = b > -np.inf
+            yield a[ok], b[ok]
 
 
 def search(
-    df: DataFrame, queries: DataFrame, k: int = 20, rerank: int = 200, id_col: str = "vec_id", vec_col: str = "embedding",
+    df: DataFrame, queries: DataFrame, k: int = 20, rerank: int = 400, id_col: str = "vec_id", vec_col: str = "embedding",
     books: AdditiveCodebooks | None = None, metric: str = "ip",
 ) -> DataFrame:
     """(query_id, rank, vec_id, score): the k best rows of ``df`` for each row of ``queries``, its own id left out.
@@ -151,50 +178,52 @@ def search(
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     held = spark.sparkContext.broadcast(books)
     d, m = books.words.shape[2], books.words.shape[0]
-    rows = materialize(index(df, books, id_col, vec_col), "codes")
-    asked = materialize(usable(queries, id_col, vec_col).where(F.size("v") == d), "queries")
-    n_rows, n_asked = max(1, -(-rows.count() // ROW_BLOCK)), max(1, -(-asked.count() // QUERY_BLOCK))
-    # At least some tasks for small tables; blocks never exceed their size by more than the spread of a hash.
-    n_rows = max(n_rows, min(6, n_rows * 6))
-    block = lambda n: F.pmod(F.xxhash64("id"), F.lit(n)).cast("int")
+    numbered = lambda x, name: x.withColumn(name, F.monotonically_increasing_id())
+    rows = materialize(numbered(index(df, books, id_col, vec_col), "row"), "codes")
+    asked = materialize(numbered(usable(queries, id_col, vec_col).where(F.size("v") == d), "ask"), "queries")
+    n_rows, total = max(1, -(-rows.count() // ROW_BLOCK)), asked.count()
+    # blocks of at most their size (but for the spread of a hash), in some tasks for small tables too
+    n_asked = max(1, -(-total // QUERY_BLOCK), min(24, -(-total // QUERY_STEP)))
+    block = lambda key, n: F.pmod(F.xxhash64(key), F.lit(n)).cast("int")
     each = lambda n, name: F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias(name)
-    left = asked.select("id", "v", block(n_asked).alias("q"), each(n_rows, "r"))
-    right = rows.select("id", "v", "codes", "norm", block(n_rows).alias("r"), each(n_asked, "q"))
+    left = asked.select("ask", "id", "v", block("ask", n_asked).alias("q"), each(n_rows, "r"))
+    right = rows.select("row", "id", "codes", "norm", block("row", n_rows).alias("r"), each(n_asked, "q"))
 
     def meet(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
-        names = ["query_id", "vec_id", "score"]
         if not len(a) or not len(b):
-            return pd.DataFrame(columns=names)
-        b = b.sort_values("id", kind="stable")
-        ids, exact, norms = b["id"].to_numpy(), np.array(b["v"].tolist(), np.float64), b["norm"].to_numpy()
+            return pd.DataFrame(columns=["ask", "rows", "near"])
+        b = b.sort_values(["id", "row"], kind="stable")
         codes = np.frombuffer(b"".join(b["codes"]), np.uint8).reshape(-1, m)
+        row = b["row"].to_numpy()
+        found = best_by_table(held.value, np.array(a["v"].tolist(), np.float32), a["id"].to_numpy(), b["id"].to_numpy(), codes, b["norm"].to_numpy(), rerank, metric)
+        return pd.DataFrame([(ask, row[at], near.astype(np.float64)) for ask, (at, near) in zip(a["ask"], found)], columns=["ask", "rows", "near"])
+
+    met = left.groupBy("q", "r").cogroup(right.groupBy("q", "r")).applyInPandas(meet, "ask long, rows array<long>, near array<double>")
+    best = met.select("ask", F.explode(F.arrays_zip("rows", "near")).alias("c")).select("ask", "c.rows", "c.near")
+    if n_rows > 1:  # of all blocks together; one block has left no more
+        order = Window.partitionBy("ask").orderBy(F.desc("near"), "rows")
+        best = best.withColumn("k", F.row_number().over(order)).where(F.col("k") <= rerank)
+    best = materialize(best.select("ask", F.col("rows").alias("row")), "candidates")
+    n_fetch = max(1, -(-total // QUERY_STEP))
+    lists = asked.join(best.groupBy("ask").agg(F.collect_list("row").alias("rows")), "ask").select(block("ask", n_fetch).alias("q"), "ask", F.col("id").alias("query"), F.col("v").alias("asked"), "rows")
+    fetched = best.select(block("ask", n_fetch).alias("q"), "row").distinct().join(rows.select("row", "id", "v"), "row").select("q", "row", "id", "v")
+
+    def exact(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        names = ["ask", "query_id", "vec_id", "score", "rank"]
+        if not len(a):
+            return pd.DataFrame(columns=names)
+        b = b.sort_values("row")
+        row, ids, v = b["row"].to_numpy(), b["id"].to_numpy(), np.array(b["v"].tolist(), np.float64)
         out = []
-        for i in range(0, len(a), QUERY_STEP):
-            part = a.iloc[i : i + QUERY_STEP]
-            asked_v = np.array(part["v"].tolist(), np.float64)
-            near = held.value.scores(codes, asked_v.astype(np.float32)).T
-            if metric == "l2":
-                near = 2 * near - norms
-            near = np.ascontiguousarray(near)
-            for query, v, s in zip(part["id"], asked_v, near):
-                s[ids == query] = -np.inf
-                if len(s) > rerank:
-                    # all that tie with the last one, so that the smaller ids of equal codes stay
-                    at = np.flatnonzero(s >= np.partition(s, len(s) - rerank)[len(s) - rerank])
-                    if len(at) > rerank:
-                        at = at[np.lexsort((at, -s[at]))[:rerank]]
-                else:
-                    at = np.arange(len(s))
-                at = at[ids[at] != query]
-                score = exact[at] @ v if metric == "ip" else -((exact[at] - v) ** 2).sum(1)
-                best = np.lexsort((ids[at], -score))[:k]
-                out.append(pd.DataFrame({"query_id": query, "vec_id": ids[at[best]], "score": score[best]}))
+        for ask, query, x, wanted in zip(a["ask"], a["query"], a["asked"], a["rows"]):
+            at, x = np.searchsorted(row, np.asarray(wanted)), np.asarray(x, np.float64)
+            score = v[at] @ x if metric == "ip" else -((v[at] - x) ** 2).sum(1)
+            top = np.lexsort((ids[at], -score))[:k]
+            out.append(pd.DataFrame({"ask": ask, "query_id": query, "vec_id": ids[at[top]], "score": score[top], "rank": np.arange(1, len(top) + 1)}))
         return pd.concat(out)
 
-    met = left.groupBy("q", "r").cogroup(right.groupBy("q", "r")).applyInPandas(meet, "query_id long, vec_id long, score double")
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    ranked = met.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
-    return ranked.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+    ranked = lists.groupBy("q").cogroup(fetched.groupBy("q")).applyInPandas(exact, "ask long, query_id long, vec_id long, score double, rank int")
+    return ranked.select("query_id", "rank", "vec_id", "score")
 
 
 def recall(found: DataFrame, truth: DataFrame) -> float:
