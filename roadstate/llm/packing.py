@@ -1,7 +1,7 @@
 """Conflict-constrained best-fit packing of documents into fixed-length bins.
 
-Rows are dealt into bays by a hash of their id, about ``BAY_BINS`` full bins each, whatever the size of the
-table, of a source or of a group of copies; bays are packed independently. In a bay, pieces go longest
+Rows are dealt into bays by a hash of their id and their number among equal rows, about ``BAY_BINS`` full bins or ``BAY_ROWS`` rows
+each, whatever the size of the table, of a source or of a group of copies; bays are packed independently. In a bay, pieces go longest
 first into the tightest compatible bin. Open bins are ordered by residual in a tree; each bin carries one
 bitmap of the sources and duplicate clusters it holds, and a tree node the AND of the bitmaps below it.
 The successor search walks residuals upwards from the piece's length and skips any subtree in which
@@ -10,7 +10,7 @@ that holds neither. So no bin mixes two pieces of one source or of one cluster,
 tighter bin is passed over. Only sources and clusters with two pieces in the bay need a bit.
 
 A document longer than the capacity is cut into whole-capacity pieces (a bin each) and a rest.
-The default length is UTF-8 bytes and the default cluster the digest of the text, so exact copies conflict.
+The default length is UTF-8 bytes and the default cluster the digest of the text, so exact copies conflict; near copies do too if their groups are asked for.
 Null texts have length 0; a null source or cluster conflicts with nothing; repeated ids are kept as rows.
 """
 
@@ -24,9 +24,11 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from roadstate.llm.simhash import near_duplicates
 from roadstate.runtime import materialize, ship
 
-CAPACITY, BAY_BINS = 8192, 2048
+#: Bytes of a bin; full bins and rows of a bay; copies of a row that are numbered at once.
+CAPACITY, BAY_BINS, BAY_ROWS, COPIES = 8192, 2048, 8192, 4096
 ALL = -1  # the AND of no bitmaps
 
 
@@ -129,21 +131,32 @@ def pack_bay(rows: Iterable[tuple[int | None, int, object, object]], capacity: i
 
 def pack(
     df: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source",
-    length: Column | None = None, cluster: Column | None = None, capacity: int = CAPACITY, bay_bins: int = BAY_BINS,
+    length: Column | None = None, cluster: Column | None = None, capacity: int = CAPACITY, bay_bins: int = BAY_BINS, near: bool = False,
 ) -> DataFrame:
-    """(id_col, piece int, bay int, bin int, start int, length int), one row per piece of every document."""
-    ship(df.sparkSession)
+    """(id_col, piece int, bay int, bin int, start int, length int), one row per piece of every document.
+
+    ``near`` takes the near-copy groups of operator 4 (fingerprints over five-word shingles) as clusters.
+    """
+    spark = df.sparkSession
+    ship(spark)
     text = F.col(text_col)
     length = F.octet_length(text) if length is None else length
-    cluster = F.when(text.isNotNull(), F.xxhash64(text)) if cluster is None else cluster
-    rows = materialize(
-        df.select(
-            F.col(id_col).cast("long").alias("id"), F.coalesce(length.cast("long"), F.lit(0)).alias("n"),
-            F.col(source_col).cast("string").alias("s"), cluster.cast("string").alias("c"),
-        ), "lengths",
+    named = F.when(text.isNotNull(), F.xxhash64(text)) if cluster is None or near else cluster
+    rows = df.select(
+        F.col(id_col).cast("long").alias("id"), F.coalesce(length.cast("long"), F.lit(0)).alias("n"),
+        F.col(source_col).cast("string").alias("s"), named.cast("string").alias("c"), text.alias("t"),
     )
-    total = rows.agg(F.sum("n")).first()[0] or 0
-    bays = max(1, -(-total // (capacity * bay_bins)))
+    if near:
+        # copies share a digest, so the groups are found for digests and no row needs a name of its own
+        texts = rows.where("t is not null").select(F.col("c").cast("long").alias("c"), "t")
+        groups = near_duplicates(texts, "c", "t", words=5).select(F.col("c").cast("string").alias("c"), F.col("component_id").cast("string").alias("g"))
+        groups = groups.groupBy("c").agg(F.min("g").alias("g"))
+        rows = materialize(rows.drop("t").groupBy("id", "n", "s", "c").count(), "lengths").join(groups, "c", "left").select("id", "n", "s", F.coalesce("g", "c").alias("c"), "count")
+    else:
+        rows = rows.drop("t").groupBy("id", "n", "s", "c").count()
+    rows = materialize(rows, "lengths")
+    total, many = rows.agg(F.sum(F.col("n") * F.col("count")), F.sum("count")).first()
+    bays = max(1, -(-(total or 0) // (capacity * bay_bins)), -(-(many or 0) // BAY_ROWS))
 
     def run(part: pd.DataFrame) -> pd.DataFrame:
         none = lambda v: None if pd.isna(v) else v
@@ -153,6 +166,11 @@ def pack(
         out.insert(2, "bay", int(part["bay"].iloc[0]))
         return out
 
-    dealt = rows.withColumn("bay", F.pmod(F.xxhash64("id", "n"), F.lit(bays)).cast("int"))
-    packed = dealt.groupBy("bay").applyInPandas(run, "id long, piece int, bay int, bin int, start int, length int")
+    # equal rows are interchangeable: they are counted, numbered and dealt one by one, however many there are
+    each = lambda n, name: F.explode(F.sequence(F.lit(0), n)).alias(name)
+    dealt = rows.select("*", each(F.floor((F.col("count") - 1) / COPIES).cast("int"), "k")).select(
+        "id", "n", "s", "c", "k", each(F.least(F.lit(COPIES), F.col("count") - F.col("k").cast("long") * COPIES).cast("int") - 1, "j")
+    )
+    dealt = dealt.withColumn("bay", F.pmod(F.xxhash64("id", "n", "k", "j"), F.lit(bays)).cast("int"))
+    packed = dealt.select("id", "n", "s", "c", "bay").groupBy("bay").applyInPandas(run, "id long, piece int, bay int, bin int, start int, length int")
     return packed.select(F.col("id").alias(id_col), "piece", "bay", "bin", "start", "length")

@@ -35,7 +35,7 @@ def op5_html_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack(read_table(spark, sf_dir, "documents"))
+    return packing.pack(read_table(spark, sf_dir, "documents"), near=True)
 
 
 def language_model(docs: DataFrame) -> langid.LanguageModel | None:
@@ -46,7 +46,7 @@ def language_model(docs: DataFrame) -> langid.LanguageModel | None:
 def op7_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     found = langid.predict(docs, language_model(docs))
-    return found.select("doc_id", (toxicity.fold("doc_id", 4) == 2).alias("held_out"), "lang_pred", "score")
+    return found.select("doc_id", F.coalesce(toxicity.fold("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "lang_pred", "score")
 
 
 def op8_id_store(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -73,7 +73,7 @@ def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     found = toxicity.score(docs, toxicity_model(docs, read_table(spark, sf_dir, "labels")))
     return found.select(
-        "doc_id", (toxicity.fold("doc_id", 3) == 1).alias("held_out"), "score", F.when(F.col("score") >= 0.7, 1).otherwise(0).alias("predicted")
+        "doc_id", F.coalesce(toxicity.fold("doc_id", 3) == 1, F.lit(False)).alias("held_out"), "score", F.when(F.col("score") >= 0.7, 1).otherwise(0).alias("predicted")
     )
 
 

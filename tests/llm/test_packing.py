@@ -56,3 +56,23 @@ def test_table(spark):
         got[x["doc_id"]] += x["length"]
     assert got == {i: sum(len(t or "") for j, t, *_ in rows if j == i) for i, *_ in rows}
     assert P.pack(spark.createDataFrame([], "doc_id long, text string, source string")).count() == 0
+
+
+def test_near_copies_never_share_a_bin(spark):
+    words = [f"w{i}" for i in range(300)]
+    rows = [(i, " ".join([*words, f"x{i}"] if i % 2 else [f"y{j}" for j in range(i, 60 + i)]), f"s{i}") for i in range(40)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    out = P.pack(df, near=True).collect()
+    odd = [(r["bay"], r["bin"]) for r in out if r["doc_id"] % 2]
+    assert len(out) == 40 and len(odd) == len(set(odd)) == 20
+    assert len({(r["bay"], r["bin"]) for r in P.pack(df).collect() if r["doc_id"] % 2}) < 20
+
+
+def test_short_rows_and_equal_rows_fill_many_bays(spark, monkeypatch):
+    monkeypatch.setattr(P, "BAY_ROWS", 50)
+    monkeypatch.setattr(P, "COPIES", 7)
+    df = spark.createDataFrame([(1, "", None)] * 300 + [(None, None, None)] * 100, "doc_id long, text string, source string")
+    out = P.pack(df).collect()
+    assert len(out) == 400 and len({r["bay"] for r in out}) == 8 and sum(r["doc_id"] is None for r in out) == 100
+    sizes = [sum(r["bay"] == b for r in out) for b in {r["bay"] for r in out}]
+    assert max(sizes) < 120
