@@ -1,18 +1,24 @@
-"""Near copies: texts whose sets of five-word shingles have a Jaccard similarity of 0.8 or more, all of them.
-
-A text's set holds the XXH64 hashes of its word shingles. Any two sets of that similarity share an element among
-the first ``n - ceil(0.8 n) + 1`` of each, whatever the order of elements, as long as it is one order for all. So
-every set is listed under its first elements, lists meet on equality, and size and position rule out pairs that can
-no longer reach 0.8. What is left is verified on the whole sets in integers, so no pair is missed or added,
-hash collisions aside. Elements frequent in a sample of the texts stand last in the order: that bounds the lists
-of common lines and changes no result.
-
-Equal sets are folded first. Pairs are verified in rounds: the first ones pair each list's members with one centre
+"""Near-copy stage: SimHash with a multi-index, verified on whole shingle sets, completed by an exact join.
+
+Texts are near copies if their sets of five-word shingles have a Jaccard similarity of 0.8 or more; the groups are the
+components of that relation.
+
+1. Operator 4 finds candidates: fingerprints over five-word shingles, the multi-index of ``simhash.near_pairs`` (balls in both
+   halves, complete distances of 3 bits or fewer). They are verified on the whole sets and joined into first groups.
+2. Fingerprints alone lose links: sets of similarity 0.8 have fingerprints about ten bits apart, and balls that wide match by
+   chance in a large table. So an exact join finds the rest. Any two sets of that similarity share an element among
+   the first ``n - ceil(0.8 n) + 1`` of each, whatever the order of elements, as long as it is one order for all: every set is
+   listed under its first elements, lists meet on equality, size and position rule out pairs that can no longer reach 0.8, and
+   pairs that are in one group already are passed over. What is left is verified on the whole sets in integers, so no
+   pair is missed or added, hash collisions aside. Elements frequent in a sample of the texts stand last in the order: that
+   bounds the lists of common lines and changes no result.
+
+Equal sets are folded first. The exact join works in rounds: the first ones pair each list's members with one centre
 only; the last takes all pairs of a list that earlier links have not joined. A large group of near copies is
 thereby joined by about as many pairs as it has members, and nothing is dropped.
 
 Every row gets a node number of its own, so null and repeated ids are rows like any other. Null texts count as empty,
-and texts without words are copies of each other.
+and texts without words are copies of each other. An empty table stays empty. Columns are kept as they are.
 """
 
 from __future__ import annotations
@@ -27,7 +33,7 @@ from pyspark.sql import functions as F
 
 from roadstate.llm.components import components
 from roadstate.llm.sampling import GRAIN
-from roadstate.llm.simhash import first_rows, shingle_hashes
+from roadstate.llm.simhash import first_rows, near_pairs, shingle_hashes, simhash_of
 from roadstate.runtime import materialize, ship
 
 #: Texts of the sample that finds frequent shingles, texts of it that make one frequent, and how many are listed.
@@ -36,10 +42,14 @@ SAMPLE, FREQUENT, LISTED = 20_000, 3, 100_000
 STAR_ROUNDS, FEW = 4, 1000
 
 
+def set_of(hashes: np.ndarray) -> np.ndarray:
+    h = np.unique(hashes.view(np.int64))
+    return h if len(h) else np.zeros(1, np.int64)
+
+
 def shingle_set(text: str | None, words: int = 5) -> np.ndarray:
     """Distinct shingle hashes in ascending order, as signed longs; a text without words has the one element 0."""
-    h = np.unique(shingle_hashes(text, words).view(np.int64))
-    return h if len(h) else np.zeros(1, np.int64)
+    return set_of(shingle_hashes(text, words))
 
 
 def prefix_length(n: int) -> int:
@@ -62,7 +72,7 @@ def frequent(rows: DataFrame, words: int) -> np.ndarray:
 
 
 def listed(rows: DataFrame, words: int) -> DataFrame:
-    """(node, digest, n, prefix): size of the row's set and its first elements in the common order."""
+    """(node, digest, fp, n, prefix): fingerprint and set size of the row, and the set's first elements in the common order."""
     late = frequent(rows, words)
     order = np.argsort(late)
     sorted_late = late[order]
@@ -76,12 +86,14 @@ def listed(rows: DataFrame, words: int) -> DataFrame:
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            sets = [shingle_set(t, words) for t in b["text"]]
+            hashes = [shingle_hashes(t, words) for t in b["text"]]
+            fp = np.array([simhash_of(h) for h in hashes], np.uint64).view(np.int64)
+            sets = [set_of(h) for h in hashes]
             digest = [xxhash.xxh3_128_digest(h.tobytes()) for h in sets]
             first = [arranged(h)[: prefix_length(len(h))] for h in sets]
-            yield pd.DataFrame({"node": b["node"], "digest": digest, "n": [len(h) for h in sets], "prefix": first})
+            yield pd.DataFrame({"node": b["node"], "digest": digest, "fp": fp, "n": [len(h) for h in sets], "prefix": first})
 
-    return rows.mapInPandas(run, "node long, digest binary, n long, prefix array<long>")
+    return rows.mapInPandas(run, "node long, digest binary, fp long, n long, prefix array<long>")
 
 
 def whole_sets(rows: DataFrame, words: int) -> DataFrame:
@@ -103,18 +115,25 @@ def verified(pairs: DataFrame, rows: DataFrame, words: int) -> DataFrame:
     return x.where(9 * F.size(F.array_intersect("ha", "hb")) >= 4 * (F.size("ha") + F.size("hb"))).select("a", "b")
 
 
+def by_fingerprint(distinct: DataFrame, rows: DataFrame, words: int, max_bits: int = 3) -> DataFrame:
+    """(node, component) of the sets that operator 4 joins: fingerprints at ``max_bits`` or fewer, verified on the whole sets."""
+    first = materialize(distinct.groupBy("fp").agg(F.min("node").alias("node")), "fingerprints")
+    same = distinct.select("fp", F.col("node").alias("b")).join(first.withColumnRenamed("node", "a"), "fp").where("a <> b").select("a", "b")
+    pairs = materialize(near_pairs(first, max_bits).union(same).distinct(), "pairs")
+    return materialize(components(verified(pairs, rows, words)), "labels")
+
+
 def _possible(a: str, b: str):
     """Whether sizes and positions of a shared element leave room for 0.8."""
     n, m, i, j = (F.col(c) for c in (f"{a}.n", f"{b}.n", f"{a}.pos", f"{b}.pos"))
     return (F.least(n, m) * 5 >= F.greatest(n, m) * 4) & (9 * (F.least(n - i, m - j)) >= 4 * (n + m))
 
 
-def links(lists: DataFrame, rows: DataFrame, words: int) -> DataFrame:
-    """(node, component) of the nodes that have a near copy; ``lists`` is (node, n, prefix) of distinct sets."""
+def links(lists: DataFrame, rows: DataFrame, words: int, labels: DataFrame | None = None) -> DataFrame:
+    """(node, component) of the nodes that have a near copy; ``lists`` is (node, n, prefix) of distinct sets, ``labels`` what is joined already."""
     spread = lists.select("node", "n", F.posexplode("prefix").alias("pos", "key"))
     shared = spread.groupBy("key").count().where("count > 1").select("key")
     spread = materialize(spread.join(shared, "key"), "lists")
-    labels: DataFrame | None = None
     star, turn = True, 0
     while True:
         at = spread.withColumn("label", F.col("node"))
@@ -149,8 +168,8 @@ def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", wo
     lists = materialize(listed(rows, words), "shingles")
     folds = lists.groupBy("digest").agg(F.min("node").alias("rep"))
     folds = materialize(folds, "folds")
-    distinct = lists.join(folds.select(F.col("rep").alias("node")), "node", "left_semi").select("node", "n", "prefix")
-    labels = links(distinct, rows, words)
+    distinct = lists.join(folds.select(F.col("rep").alias("node")), "node", "left_semi").select("node", "fp", "n", "prefix")
+    labels = links(distinct, rows, words, by_fingerprint(distinct, rows, words))
     groups = folds.join(labels, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("component", "rep").alias("component"))
     member = lists.select("node", "digest").join(groups, "digest").select("node", "component")
     return first_rows(keyed, member, id_col).select(*df.columns)

@@ -47,7 +47,10 @@ def shingle_hashes(text: str | None, words: int = 3) -> np.ndarray:
 
 def simhash64(text: str | None, words: int = 3) -> int:
     """The fingerprint as an unsigned integer: bit i is set if it is in over half the hashes."""
-    h = shingle_hashes(text, words)
+    return simhash_of(shingle_hashes(text, words))
+
+
+def simhash_of(h: np.ndarray) -> int:
     if not len(h):
         return 0
     counts = np.zeros(64, np.int64)
