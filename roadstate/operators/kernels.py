@@ -6,6 +6,7 @@ on whole in an Arrow group; the DataFrame forms of the same steps are in the sib
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -277,6 +278,17 @@ def posterior(before: np.ndarray, log_evidence: np.ndarray) -> np.ndarray:
 
 # ---- transitions ------------------------------------------------------------------------------------------
 
+#: Numbers that one block of an exact table may hold at once.
+WORKING_SET = 1 << 22
+
+
+def config_count(sizes: list[int]) -> int:
+    """Configurations of neighbors with so many states each; refused where their numbers would not fit a word."""
+    if sum(np.log2(sizes)) >= 62:
+        raise ValueError("more configurations than numbers: use the additive or product form, or thin the neighborhood")
+    return int(np.prod(sizes, dtype=np.int64))
+
+
 def joint_rows(nbrs: list[np.ndarray], keep: float = 0.0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Products of neighbor beliefs over configurations: (rows, configuration numbers, weights), those above ``keep``.
 
@@ -294,43 +306,64 @@ def joint_rows(nbrs: list[np.ndarray], keep: float = 0.0) -> tuple[np.ndarray, n
     return rows, config, weight
 
 
-def exact_table(nbrs: list[np.ndarray], after: np.ndarray, keep: float = 0.0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(configurations, masses, next-state laws) from beliefs of the neighbors before and the edge after, by pair."""
-    rows, config, weight = joint_rows(nbrs, keep)
-    names, at = np.unique(config, return_inverse=True)
-    mass = np.bincount(at, weight, len(names))
-    law = np.zeros((len(names), after.shape[1]))
-    np.add.at(law, at, weight[:, None] * after[rows])
+def row_blocks(nbrs: list[np.ndarray], keep: float) -> Iterator[slice]:
+    """Slices of rows whose configurations stay within the working set; pruned rows have at most 1 / keep each at any neighbor."""
+    each = config_count([b.shape[1] for b in nbrs])
+    if keep > 0:
+        each = min(each, int(max(b.shape[1] for b in nbrs) / keep) + 1)
+    step = max(1, WORKING_SET // each)
+    for i in range(0, len(nbrs[0]), step):
+        yield slice(i, i + step)
+
+
+def exact_table(nbrs: list[np.ndarray], after: np.ndarray, keep: float = 0.0, v: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(configurations, masses, next-state laws) from beliefs of the neighbors before and the edge after, by pair with weight ``v``.
+
+    Pairs are taken in blocks, so the work held at once does not grow with the number of pairs.
+    """
+    v = np.ones(len(after)) if v is None else v
+    names, mass, law = np.zeros(0, np.int64), np.zeros(0), np.zeros((0, after.shape[1]))
+    for part in row_blocks(nbrs, keep):
+        rows, config, weight = joint_rows([b[part] for b in nbrs], keep)
+        weight = weight * v[part][rows]
+        both = np.concatenate((names, config))
+        names, at = np.unique(both, return_inverse=True)
+        joint = [np.bincount(at, np.concatenate((law[:, s], weight * after[part, s][rows])), len(names)) for s in range(after.shape[1])]
+        mass, law = np.bincount(at, np.concatenate((mass, weight)), len(names)), np.stack(joint, 1)
     ok = mass > 0
     return names[ok], mass[ok], law[ok] / mass[ok, None]
 
 
 def exact_step(nbrs: list[np.ndarray], names: np.ndarray, law: np.ndarray, backoff: np.ndarray, keep: float = 0.0) -> tuple[np.ndarray, np.ndarray]:
     """(next beliefs, mass that met no known configuration), one row per row of the neighbors' beliefs."""
-    rows, config, weight = joint_rows(nbrs, keep)
-    at = np.searchsorted(names, config)
-    known = (at < len(names)) & (names[np.minimum(at, max(len(names) - 1, 0))] == config) if len(names) else np.zeros(len(config), bool)
     out = np.zeros((len(nbrs[0]), law.shape[1] if len(names) else backoff.shape[1]))
-    np.add.at(out, rows[known], weight[known, None] * law[at[known]])
+    for part in row_blocks(nbrs, keep) if len(names) else ():
+        rows, config, weight = joint_rows([b[part] for b in nbrs], keep)
+        at = np.minimum(np.searchsorted(names, config), len(names) - 1)
+        known = names[at] == config
+        for s in range(out.shape[1]):
+            out[part, s] = np.bincount(rows[known], weight[known] * law[at[known], s], len(out[part]))
     held = out.sum(1, keepdims=True)
     return np.where(held > 1e-12, out / np.maximum(held, 1e-12), backoff), 1 - held[:, 0]
 
 
-def pair_table(before: np.ndarray, after: np.ndarray) -> np.ndarray:
-    """(neighbor's state, edge's next state): law of the next state given one neighbor's state."""
-    joint = before.T @ after
+def pair_table(before: np.ndarray, after: np.ndarray, v: np.ndarray | None = None) -> np.ndarray:
+    """(neighbor's state, edge's next state): law of the next state given one neighbor's state, from pairs of weight ``v``."""
+    v = np.ones(len(after)) if v is None else v
+    joint = before.T @ (after * v[:, None])
     mass = joint.sum(1, keepdims=True)
-    return np.where(mass > 1e-12, joint / np.maximum(mass, 1e-12), after.mean(0))
+    return np.where(mass > 1e-12, joint / np.maximum(mass, 1e-12), np.average(after, 0, v))
 
 
-def theta_weights(nbrs: list[np.ndarray], tables: list[np.ndarray], after: np.ndarray, rounds: int) -> np.ndarray:
+def theta_weights(nbrs: list[np.ndarray], tables: list[np.ndarray], after: np.ndarray, rounds: int, v: np.ndarray | None = None) -> np.ndarray:
     """Weights of the neighbors in the additive law, by expectation maximisation on the simplex."""
+    v = np.ones(len(after)) if v is None else v
     laws = np.stack([b @ t for b, t in zip(nbrs, tables)])  # (k, rows, S)
     theta = np.full(len(nbrs), 1 / len(nbrs))
     for _ in range(rounds):
         r = theta[:, None, None] * laws
         r = r / np.maximum(r.sum(0, keepdims=True), TINY)
-        theta = (r * after).sum(2).mean(1)
+        theta = (r * after).sum(2) @ v
         theta = theta / theta.sum()
     return theta
 
@@ -349,7 +382,9 @@ def product_step(nbrs: list[np.ndarray], tables: list[np.ndarray], own: int, bas
     return e / e.sum(1, keepdims=True)
 
 
-def mutual_information(before: np.ndarray, after: np.ndarray) -> float:
-    joint = before.T @ after / len(before)
+def mutual_information(before: np.ndarray, after: np.ndarray, v: np.ndarray | None = None) -> float:
+    """Rounded, so that ranks do not hang on the order of summation."""
+    v = np.ones(len(after)) if v is None else v
+    joint = before.T @ (after * v[:, None]) / v.sum()
     a, b = joint.sum(1, keepdims=True), joint.sum(0, keepdims=True)
-    return float((joint * np.log(np.maximum(joint, TINY) / np.maximum(a * b, TINY))).sum())
+    return round(float((joint * np.log(np.maximum(joint, TINY) / np.maximum(a * b, TINY))).sum()), 9)

@@ -1,7 +1,7 @@
 """Next-state laws conditioned on the neighborhood: exact, pruned, additive and product form.
 
 An evidence belief is copied to the edges that read it (the one wide shuffle); priors travel once per neighbor and
-fill the silent intervals inside the group. Neighbors with one state drop out, which loses nothing. Per edge, one
+stand for the silent intervals inside the group, where pairs of silent intervals count once per slot. Neighbors with one state drop out, which loses nothing. Per edge, one
 row holds everything that a step needs.
 """
 
@@ -46,44 +46,67 @@ def readers(model: DataFrame, nbrs: DataFrame) -> DataFrame:
     return rows.select(*[F.col(c).alias(c) for c in ("edge_id", "nbr", "slot_state", "states")])
 
 
-def dense(found: pd.DataFrame, known: pd.DataFrame, times: np.ndarray, p: ModelParams) -> tuple[list[int], list[np.ndarray]]:
-    """Neighbors in order and their beliefs over all intervals, from the group's evidence and priors."""
-    slots = (times - p.period[0] // p.alpha) % (p.cycle // p.alpha)
-    by = {int(n): g for n, g in found.groupby("nbr")} if len(found) else {}
-    names, out = [], []
-    for row in known.sort_values("nbr").itertuples():
-        b = K.prior(np.array(row.slot_state), int(row.states), p.eps)[slots]
-        g = by.get(int(row.nbr))
-        if g is not None:
-            at = np.searchsorted(times, g["abs_interval"].to_numpy())
-            ok = (at < len(times)) & (times[np.minimum(at, len(times) - 1)] == g["abs_interval"].to_numpy())
-            if ok.any():
-                b[at[ok]] = np.stack(g["p"].to_numpy()[ok])
-        names.append(int(row.nbr))
-        out.append(b)
-    return names, out
-
-
-def learn_group(edge: int, names: list[int], beliefs: list[np.ndarray], t: np.ndarray, p: ModelParams, mode: str, thin: int | None = None) -> dict:
-    """One TABLE row from dense beliefs and the positions of the adjacent pairs."""
-    own = names.index(edge)
-    after = beliefs[own][t + 1]
-    before = [b[t] for b in beliefs]
-    info = [K.mutual_information(b, after) for b in before]
+class Group:
+    """The evidence and priors that one edge reads: priors by slot, evidence by position in ``times``; nothing dense.
+
+    An interval without evidence has the prior of its slot. Pairs of intervals in which all are silent are alike by slot, so
+    learning takes one of them with their number as its weight.
+    """
+
+    def __init__(self, edge: int, found: pd.DataFrame, known: pd.DataFrame, p: ModelParams):
+        rows = sorted(known.itertuples(), key=lambda r: r.nbr)
+        by = {int(n): g for n, g in found.groupby("nbr")} if len(found) else {}
+        self.p, self.names = p, [int(r.nbr) for r in rows]
+        self.own = self.names.index(edge)
+        self.priors = [K.prior(np.array(r.slot_state), int(r.states), p.eps) for r in rows]
+        self.seen = []
+        for name, b in zip(self.names, self.priors):
+            g = by.get(name)
+            u, order = (np.zeros(0, np.int64), None) if g is None else (np.sort(g["abs_interval"].to_numpy()), np.argsort(g["abs_interval"].to_numpy(), kind="stable"))
+            self.seen.append((u, np.zeros((0, b.shape[1])) if g is None else np.stack(g["p"].to_numpy()[order])))
+
+    def at(self, j: int, times: np.ndarray) -> np.ndarray:
+        """Beliefs of neighbor ``j`` at the intervals."""
+        slots = (times - self.p.period[0] // self.p.alpha) % (self.p.cycle // self.p.alpha)
+        out, (u, values) = self.priors[j][slots], self.seen[j]
+        if len(u):
+            k = np.minimum(np.searchsorted(u, times), len(u) - 1)
+            hit = u[k] == times
+            out[hit] = values[k[hit]]
+        return out
+
+    def pairs(self, times: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(interval before, interval after, weight) of the adjacent pairs, silent ones once per slot."""
+        t = pairs_of(times, self.p)
+        heard = np.unique(np.concatenate([u for u, _ in self.seen]))
+        loud = np.isin(times[t], heard) | np.isin(times[t + 1], self.seen[self.own][0])
+        slots = np.stack((times[t[~loud]], times[t[~loud] + 1]), 1) % (self.p.cycle // self.p.alpha)
+        _, first, many = np.unique(slots, axis=0, return_index=True, return_counts=True) if len(slots) else (None, np.zeros(0, int), np.zeros(0, int))
+        t = np.concatenate((t[loud], t[~loud][first]))
+        return times[t], times[t + 1], np.concatenate((np.ones(loud.sum()), many.astype(float)))
+
+
+def learn_group(edge: int, group: Group, times: np.ndarray, p: ModelParams, mode: str, thin: int | None = None) -> dict:
+    """One TABLE row from an edge's group over the intervals of the training periods."""
+    names, own = list(group.names), group.own
+    old, new, v = group.pairs(times)
+    after = group.at(own, new)
+    before = [group.at(j, old) for j in range(len(names))]
+    info = [K.mutual_information(b, after, v) for b in before]
     if thin is not None and len(names) > thin + 1:
         kept = sorted({own, *sorted((j for j in range(len(names)) if j != own), key=lambda j: (-info[j], names[j]))[:thin]})
         names, before, info = [names[j] for j in kept], [before[j] for j in kept], [info[j] for j in kept]
-        own = names.index(edge)
     sizes = [b.shape[1] for b in before]
     if mode == "auto":
         mode = "exact" if np.sum(np.log(sizes)) <= np.log(p.config_limit) else "additive"
-    row = {"edge_id": edge, "mode": mode, "nbrs": names, "sizes": sizes, "configs": [], "mass": [], "law": [], "pairs": [], "theta": [], "info": info, "base": after.mean(0).tolist(), "dropped": 0.0}
+    base = np.average(after, 0, v).tolist()
+    row = {"edge_id": edge, "mode": mode, "nbrs": names, "sizes": sizes, "configs": [], "mass": [], "law": [], "pairs": [], "theta": [], "info": info, "base": base, "dropped": 0.0}
     if mode == "exact":
-        configs, mass, law = K.exact_table(before, after, p.prune)
-        row |= {"configs": configs.tolist(), "mass": mass.tolist(), "law": law.tolist(), "dropped": float(max(0.0, 1 - mass.sum() / len(t))) if len(t) else 0.0}
+        configs, mass, law = K.exact_table(before, after, p.prune, v)
+        row |= {"configs": configs.tolist(), "mass": mass.tolist(), "law": law.tolist(), "dropped": float(max(0.0, 1 - mass.sum() / v.sum())) if len(v) else 0.0}
     else:
-        tables = [K.pair_table(b, after) for b in before]
-        theta = K.theta_weights(before, tables, after, p.theta_iters) if mode == "additive" else np.zeros(len(names))
+        tables = [K.pair_table(b, after, v) for b in before]
+        theta = K.theta_weights(before, tables, after, p.theta_iters, v) if mode == "additive" else np.zeros(len(names))
         row |= {"pairs": [x.tolist() for x in tables], "theta": theta.tolist()}
     return row
 
@@ -104,14 +127,12 @@ def learn(beliefs: DataFrame, model: DataFrame, nbrs: DataFrame, p: ModelParams,
     """TABLE rows, one per edge. ``mode``: exact, additive, product or auto; ``thin`` keeps the most informative neighbors."""
     ship(beliefs.sparkSession)
     times = calendar(p, *periods)
-    t = pairs_of(times, p)
 
     def run(found: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
         if not len(known):
             return pd.DataFrame(columns=[c.split()[0] for c in TABLE.split(", ")])
         edge = int(known["edge_id"].iloc[0])
-        names, dense_beliefs = dense(found, known, times, p)
-        return pd.DataFrame([learn_group(edge, names, dense_beliefs, t, p, mode, thin)])
+        return pd.DataFrame([learn_group(edge, Group(edge, found, known, p), times, p, mode, thin)])
 
     return gather(beliefs, nbrs).groupBy("edge_id").cogroup(readers(model, nbrs).groupBy("edge_id")).applyInPandas(run, TABLE)
 
@@ -125,21 +146,18 @@ def learn_predict(
     """
     ship(beliefs.sparkSession)
     old, new = calendar(p, *train), calendar(p, *test)
-    t = pairs_of(old, p)
     reach = pairs_of(new, p)
 
     def run(found: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
         if not len(known):
             return pd.DataFrame(columns=["edge_id", "abs_interval", "p", "backoff"])
         edge = int(known["edge_id"].iloc[0])
-        names, past = dense(found, known, old, p)
-        row = learn_group(edge, names, past, t, p, mode, thin)
-        now_names, now = dense(found, known, new, p)
-        now = [now[now_names.index(n)] for n in row["nbrs"]]
-        tau = past[names.index(edge)][:: p.slots].mean(0)
+        group = Group(edge, found, known, p)
+        row = learn_group(edge, group, old, p, mode, thin)
+        tau = group.at(group.own, old[:: p.slots]).mean(0)
         out, lost = np.tile(tau, (len(new), 1)), np.zeros(len(new))
         if len(reach):
-            out[reach + 1], lost[reach + 1] = step_group(row, [b[reach] for b in now], p)
+            out[reach + 1], lost[reach + 1] = step_group(row, [group.at(group.names.index(n), new[reach]) for n in row["nbrs"]], p)
         return pd.DataFrame({"edge_id": edge, "abs_interval": new, "p": list(out), "backoff": lost})
 
     rows = gather(beliefs, nbrs).groupBy("edge_id").cogroup(readers(model, nbrs).groupBy("edge_id"))
@@ -152,7 +170,9 @@ def config_rows(table: DataFrame) -> DataFrame:
     k = F.size("sizes")
     # the last neighbor is the fastest: divide by the product of the sizes after it
     digits = F.transform(F.sequence(F.lit(0), k - 1), lambda i: F.pmod(F.floor(F.col("c.configs") / F.aggregate(F.slice("sizes", i + 2, k), F.lit(1.0), lambda a, s: a * s)), F.element_at("sizes", i + 1)).cast("int"))
-    return x.select("edge_id", F.array_join(digits.cast("array<string>"), "").alias("config"), F.col("c.mass").alias("mass"), F.col("c.law").alias("next"))
+    # states of two digits need a mark between them
+    config = F.when(F.array_max("sizes") <= 10, F.array_join(digits.cast("array<string>"), "")).otherwise(F.array_join(digits.cast("array<string>"), "-"))
+    return x.select("edge_id", config.alias("config"), F.col("c.mass").alias("mass"), F.col("c.law").alias("next"))
 
 
 def pair_rows(table: DataFrame) -> DataFrame:
