@@ -41,6 +41,28 @@ def step(now: DataFrame, table: DataFrame, p: ModelParams) -> DataFrame:
     return held.join(table, "edge_id").mapInPandas(run, "edge_id int, p array<double>, backoff double")
 
 
+def step_many(now: DataFrame, table: DataFrame, p: ModelParams) -> DataFrame:
+    """(edge_id, abs_interval, p, backoff) from beliefs (edge_id, abs_interval, p) of many intervals: each interval's step into the next.
+
+    An edge's intervals go through its table together, so the table travels once per edge.
+    """
+    ship(now.sparkSession)
+    asked = table.select("edge_id", F.posexplode("nbrs").alias("pos", "nbr")).join(now.select(F.col("edge_id").alias("nbr"), "abs_interval", "p"), "nbr")
+    held = asked.groupBy("edge_id", "abs_interval").agg(F.array_sort(F.collect_list(F.struct("pos", "p"))).alias("a"))
+    held = held.select(F.col("edge_id").alias("edge_id"), "abs_interval", F.transform("a", lambda x: x["p"]).alias("now"))
+
+    def run(rows: pd.DataFrame, laws: pd.DataFrame) -> pd.DataFrame:
+        names = ["edge_id", "abs_interval", "p", "backoff"]
+        if not len(rows) or not len(laws):
+            return pd.DataFrame(columns=names)
+        row = laws.to_dict("records")[0]
+        beliefs = [np.array([list(x[j]) for x in rows["now"]], float) for j in range(len(row["nbrs"]))]
+        new, lost = step_group(row, beliefs, p)
+        return pd.DataFrame({"edge_id": row["edge_id"], "abs_interval": rows["abs_interval"].to_numpy() + 1, "p": list(new), "backoff": lost})
+
+    return held.groupBy("edge_id").cogroup(table.groupBy("edge_id")).applyInPandas(run, "edge_id int, abs_interval bigint, p array<double>, backoff double")
+
+
 def roll(now: DataFrame, table: DataFrame, p: ModelParams, intervals: int) -> DataFrame:
     """(edge_id, ahead, p): beliefs 1..``intervals`` ahead, edges taken as independent after each step."""
     out, current = None, now
@@ -97,4 +119,5 @@ def quantile(dist: str, q: float, rounds: int = 50):
 
 def update_weights(rows: DataFrame, path: str) -> None:
     """Write edge weights partitioned by target interval; a later write of an interval replaces it."""
-    rows.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("target_interval").parquet(path)
+    # an interval's weights are one small file, whatever the number of tasks
+    rows.repartition("target_interval").write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("target_interval").parquet(path)

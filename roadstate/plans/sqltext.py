@@ -54,3 +54,19 @@ o1 AS (
 PAIRS = """pairs AS (
   SELECT n.edge_id, n.nbr, b.x AS prev, sum(b.p * d.p0) / sum(b.p) AS next0
   FROM nb1 n JOIN b ON b.edge_id = n.nbr JOIN dense d ON d.edge_id = n.edge_id AND d.u = b.u + 1 GROUP BY ALL)"""
+
+
+def _theta_round(i: int) -> str:
+    return f"""th{i + 1} AS MATERIALIZED (SELECT edge_id, nbr, avg(th * l0 / m0 * a0 + th * l1 / m1 * (1 - a0)) AS th FROM (
+  SELECT l.*, t.th, sum(t.th * l0) OVER (PARTITION BY l.edge_id, l.u) AS m0, sum(t.th * l1) OVER (PARTITION BY l.edge_id, l.u) AS m1
+  FROM nblaws l JOIN th{i} t ON t.edge_id = l.edge_id AND t.nbr = l.nbr) GROUP BY ALL)"""
+
+
+#: Weights of the neighbors in the additive law after twenty rounds of expectation maximisation from equal ones.
+THETA = (
+    """nblaws AS MATERIALIZED (SELECT p.edge_id, p.nbr, b.u, sum(b.p * p.next0) AS l0, sum(b.p * (1 - p.next0)) AS l1, any_value(d.p0) AS a0
+  FROM pairs p JOIN b ON b.edge_id = p.nbr AND b.x = p.prev JOIN dense d ON d.edge_id = p.edge_id AND d.u = b.u + 1 GROUP BY ALL)""",
+    "th0 AS MATERIALIZED (SELECT edge_id, nbr, 1.0 / count(*) OVER (PARTITION BY edge_id) AS th FROM nb1)",
+    *[_theta_round(i) for i in range(20)],
+    "theta AS MATERIALIZED (SELECT * FROM th20)",
+)

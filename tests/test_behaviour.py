@@ -59,18 +59,50 @@ def test_learned_model_is_well_formed(spark, sf):
         assert np.array(r["outputs"]).sum(1) == pytest.approx(np.ones(len(r["outputs"])))
 
 
+KEY = lambda d: sorted((r["edge_id"], r["window"]["start"], r["state"], round(r["ll"], 6), r["n"]) for r in d.collect())
+
+
+def streamed(spark, folder, model, name):
+    rows = online.window_evidence(online.attach_outputs(online.read_costs(spark, f"{folder}/in", 1), model), HOURLY)
+    q = rows.writeStream.outputMode("append").format("memory").queryName(name).option("checkpointLocation", f"{folder}/c").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return KEY(spark.table(name)), online.late_rows(q)
+
+
 def test_stream_equals_batch(spark, sf):
-    folder = tempfile.mkdtemp()
+    folder, model = tempfile.mkdtemp(), planted_model(spark)
+    online.day_files(spark, sf, f"{folder}/in")
+    got, late = streamed(spark, folder, model, "evidence")
+    assert got == KEY(online.window_evidence(online.attach_outputs(T.event_costs(spark, sf), model), HOURLY)) and late == 0
+
+
+def test_late_records_are_left_out_and_counted(spark, sf):
+    folder, model = tempfile.mkdtemp(), planted_model(spark)
     e = T.events(spark, sf).select("event_id", F.col("ts").cast("timestamp_ntz").alias("ts"), "user_id", "event_type", "value", "props")
-    end = spark.sql("select -1L event_id, timestamp_ntz'2024-03-01 00:00:00' ts, 0L user_id, 'end' event_type, 0D value, '{}' props")
-    e.unionByName(end).repartitionByRange(3, "ts").write.parquet(f"{folder}/in")
-    model = planted_model(spark)
-    q = online.window_evidence(online.attach_outputs(online.read_costs(spark, f"{folder}/in", 1), model), HOURLY)
-    q.writeStream.outputMode("append").format("memory").queryName("evidence").option("checkpointLocation", f"{folder}/c").trigger(availableNow=True).start().awaitTermination()
-    key = lambda d: sorted((r["edge_id"], r["window"]["start"], r["state"], round(r["ll"], 6), r["n"]) for r in d.collect())
-    got = key(spark.table("evidence"))
-    want = key(online.window_evidence(online.attach_outputs(T.event_costs(spark, sf), model), HOURLY))
-    assert got == want
+    late = (F.col("event_id") % 100 == 7) & (F.col("ts") < F.lit("2024-01-11").cast("timestamp_ntz"))
+    online.deal_files(e.where(~late), f"{folder}/in", online.CUTS)
+    e.where(late).coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    spark.sql(online.LAST_RECORD).write.mode("append").parquet(f"{folder}/in")
+    got, dropped = streamed(spark, folder, model, "late_evidence")
+    on_time = T.event_costs(spark, sf).join(e.where(late).select(F.col("event_id").alias("rec_id")), "rec_id", "left_anti")
+    assert got == KEY(online.window_evidence(online.attach_outputs(on_time, model), HOURLY))
+    assert dropped == 2 * e.where(late).count() > 0  # two states a record
+
+
+def test_online_weights_are_idempotent(spark, sf):
+    from roadstate.plans.modelq import planted_table
+
+    folder, model = tempfile.mkdtemp(), planted_model(spark)
+    table = planted_table(spark, sf, 0, "exact")
+    batch = online.window_evidence(online.attach_outputs(T.event_costs(spark, sf), model), HOURLY).where("window.start < '2024-01-04'").cache()
+    run = online.on_batch(model, table, HOURLY, f"{folder}/w")
+    read = lambda: sorted((r["target_interval"], r["edge_id"], round(r["expected_cost"], 9)) for r in spark.read.parquet(f"{folder}/w").collect())
+    run(batch, 0)
+    once = read()
+    run(batch, 0)
+    assert read() == once and len({t for t, *_ in once}) * 80 == len(once)
+    run(batch.where("window.start >= '2024-01-10'"), 1)
+    assert read() == once  # an empty batch
 
 
 def test_flagship_runs(spark, sf):
