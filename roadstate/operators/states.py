@@ -191,6 +191,23 @@ def nearest(points: DataFrame, centres: DataFrame, dims: list[str], keys: list[s
     return best.select(*keys, "id", *dims, F.col("b.cluster").alias("cluster"), F.col("b.gap").alias("gap"))
 
 
+def kmeans_vectors(points: DataFrame, starts: DataFrame, rounds: int) -> DataFrame:
+    """``points`` (with an array ``v``) with ``cluster``: plain K-means after ``rounds`` rounds from ``starts`` (cluster, v), all rows in every round.
+
+    The centres, as many numbers as clusters times dimensions, are all that the driver sees.
+    """
+    centres = [(r["cluster"], list(r["v"])) for r in starts.collect()]
+    for left in range(rounds, -1, -1):
+        held = F.array(*[F.struct(F.array(*[F.lit(float(x)) for x in v]).alias("v"), F.lit(k).alias("cluster")) for k, v in sorted(centres)])
+        gap = lambda c: D.total(F.zip_with("v", c["v"], lambda a, b: (a - b) * (a - b)))
+        named = points.withColumn("cluster", F.array_min(F.transform(held, lambda c: F.struct(gap(c).alias("gap"), c["cluster"].alias("cluster"))))["cluster"])
+        if not left:
+            return named
+        means = named.select("cluster", F.posexplode("v").alias("d", "x")).groupBy("cluster", "d").agg(F.avg("x").alias("x"))
+        means = means.groupBy("cluster").agg(F.array_sort(F.collect_list(F.struct("d", "x"))).alias("a"))
+        centres = [(r["cluster"], [x["x"] for x in r["a"]]) for r in means.collect()]
+
+
 def per_slot_mixture(compact: DataFrame, p: ModelParams, k: int = 2) -> DataFrame:
     """(edge_id, slot, m, mu, var): separate mixtures per slot, the costlier way that sharing Gaussians avoids."""
     ship(compact.sparkSession)

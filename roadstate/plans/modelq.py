@@ -21,8 +21,8 @@ from roadstate.operators import states as S
 from roadstate.operators import timeline as L
 from roadstate.operators import transitions as X
 from roadstate.plans.basics import r6
-from roadstate.plans.sqltext import COSTS, NET, O1, PAIRS, PDF_A, PDF_B, PLANTED, assigned, sql
-from roadstate.runtime import materialize, read_table
+from roadstate.plans.sqltext import COSTS, NET, O1, PAIRS, PDF_A, PDF_B, PLANTED, THETA, assigned, sql
+from roadstate.runtime import materialize, read_table, ship
 from roadstate.sources import tables as T
 
 DAYS = (0, 29)
@@ -331,16 +331,16 @@ def pairwise_transitions(spark, sf_dir):
     return X.pair_rows(planted_table(spark, sf_dir, 1, "product")).select("edge_id", "nbr", "prev", F.round(F.col("next")[0], 6).alias("next0"))
 
 
-@query("coupling_weights")
+@query("coupling_weights", sql(*NET, *PLANTED, PAIRS, *THETA, final="SELECT edge_id, nbr, round(th, 6) AS theta FROM theta"))
 def coupling_weights(spark, sf_dir):
-    return X.pair_rows(planted_table(spark, sf_dir, 1, "additive")).where("prev = 0").select("edge_id", "nbr", "theta")
+    return X.pair_rows(planted_table(spark, sf_dir, 1, "additive")).where("prev = 0").select("edge_id", "nbr", *r6("theta"))
 
 
 MI = """joint AS (SELECT n.edge_id, n.nbr, b.x AS prev, sum(b.p * d.p0) / 719 AS j0, sum(b.p * (1 - d.p0)) / 719 AS j1
   FROM nb1 n JOIN b ON b.edge_id = n.nbr JOIN dense d ON d.edge_id = n.edge_id AND d.u = b.u + 1 GROUP BY ALL),
 marg AS (SELECT *, sum(j0) OVER (PARTITION BY edge_id, nbr) AS a0, sum(j1) OVER (PARTITION BY edge_id, nbr) AS a1 FROM joint),
 mi AS (SELECT edge_id, nbr, sum(j0 * ln(j0 / ((j0 + j1) * a0)) + j1 * ln(j1 / ((j0 + j1) * a1))) AS info FROM marg GROUP BY ALL),
-ranked AS (SELECT *, row_number() OVER (PARTITION BY edge_id ORDER BY CASE WHEN nbr = edge_id THEN 0 ELSE 1 END, info DESC, nbr) AS k FROM mi)"""
+ranked AS (SELECT *, row_number() OVER (PARTITION BY edge_id ORDER BY CASE WHEN nbr = edge_id THEN 0 ELSE 1 END, round(info, 9) DESC, nbr) AS k FROM mi)"""
 
 
 @query("thin_neighbors", sql(*NET, *PLANTED, MI, final="SELECT edge_id, nbr, round(info, 6) AS info FROM ranked WHERE k <= 3"))
@@ -388,25 +388,48 @@ def infer_step_additive(spark, sf_dir):
     return _p0(_stepped(spark, sf_dir, 1, "product", uniform=True))
 
 
-@query("product_form")
+@query("product_form", sql(*NET, *PLANTED, PAIRS, "base AS (SELECT edge_id, avg(p0) AS b0 FROM dense WHERE u > 0 GROUP BY edge_id)",
+    f"""lw AS (SELECT p.edge_id, p.nbr, sum(b.p * p.next0) AS l0, sum(b.p * (1 - p.next0)) AS l1 FROM pairs p JOIN b ON b.edge_id = p.nbr AND b.x = p.prev AND b.u = {LAST} GROUP BY ALL)""",
+    final="SELECT l.edge_id, round(1 / (1 + exp(sum(ln(l1)) - sum(ln(l0)) - (count(*) - 1) * (ln(1 - any_value(b0)) - ln(any_value(b0))))), 6) AS p0 FROM lw l JOIN base USING (edge_id) GROUP BY l.edge_id"))
 def product_form(spark, sf_dir):
     return _p0(_stepped(spark, sf_dir, 1, "product"))
 
 
-@query("infer_roll3")
+_ROLL = ("""q AS MATERIALIZED (SELECT t.edge_id, t.nbr, t.th, max(CASE WHEN prev = 0 THEN next0 END) AS n0, max(CASE WHEN prev = 1 THEN next0 END) AS n1
+  FROM theta t JOIN pairs p ON p.edge_id = t.edge_id AND p.nbr = t.nbr GROUP BY ALL)""", f"r0 AS (SELECT edge_id, p0 AS r FROM dense WHERE u = {LAST})",
+    *[f"r{i + 1} AS (SELECT q.edge_id, sum(th * (r * n0 + (1 - r) * n1)) AS r FROM q JOIN r{i} ON r{i}.edge_id = q.nbr GROUP BY q.edge_id)" for i in range(3)])
+
+
+@query("infer_roll3", sql(*NET, *PLANTED, PAIRS, *THETA, *_ROLL, final=" UNION ALL ".join(f"SELECT edge_id, {i} AS ahead, round(r, 6) AS p0 FROM r{i}" for i in (1, 2, 3))))
 def infer_roll3(spark, sf_dir):
     t = materialize(planted_table(spark, sf_dir, 1, "additive"), "table")
     return I.roll(_now(spark, sf_dir), t, HOURLY, 3).select("edge_id", "ahead", F.round(F.col("p")[0], 6).alias("p0"))
 
 
-@query("infer_cold")
+#: Laws of order zero, by edge: the chance of state 0 after state 0 and after state 1.
+_OWN = """own AS MATERIALIZED (SELECT b.edge_id, sum(CASE WHEN b.x = 0 THEN b.p * d.p0 END) / sum(CASE WHEN b.x = 0 THEN b.p END) AS n0,
+  sum(CASE WHEN b.x = 1 THEN b.p * d.p0 END) / sum(CASE WHEN b.x = 1 THEN b.p END) AS n1 FROM b JOIN dense d ON d.edge_id = b.edge_id AND d.u = b.u + 1 GROUP BY b.edge_id)"""
+
+
+@query("infer_cold", sql(*PLANTED, _OWN, "c0 AS (SELECT edge_id, avg(p0) AS r FROM dense WHERE u % 24 = 0 GROUP BY edge_id)",
+    *[f"c{i + 1} AS (SELECT edge_id, r * n0 + (1 - r) * n1 AS r FROM c{i} JOIN own USING (edge_id))" for i in range(2)],
+    final=" UNION ALL ".join(f"SELECT edge_id, {i} AS ahead, round(r, 6) AS p0 FROM c{i}" for i in range(3))))
 def infer_cold(spark, sf_dir):
     t = materialize(planted_table(spark, sf_dir, 0, "exact"), "table")
     tau = B.initial(planted_beliefs(spark, sf_dir), planted_model(spark), HOURLY.eps, 30)
     return I.cold_start(tau, t, HOURLY, 2).select("edge_id", "ahead", F.round(F.col("p")[0], 6).alias("p0"))
 
 
-@query("filter_forward")
+def _filtered(i: int) -> str:
+    """Belief of one interval: what was predicted, corrected by the evidence if there is any."""
+    u = LAST - 3 + i
+    told = f"SELECT CAST(e AS INTEGER) AS edge_id, {0.98 if u % 2 == 0 else 0.02} AS q FROM range(80) r(e)" if i == 0 else f"SELECT edge_id, r * n0 + (1 - r) * n1 AS q FROM f{i - 1} JOIN own USING (edge_id)"
+    return f"""f{i} AS (SELECT t.edge_id, CASE WHEN l.l0 IS NULL THEN q ELSE 1 / (1 + exp(ln(1 - q) + l.l1 - ln(q) - l.l0)) END AS r
+  FROM ({told}) t LEFT JOIN loglik l ON l.edge_id = t.edge_id AND l.abs_interval = {u})"""
+
+
+@query("filter_forward", sql(*PLANTED, _OWN, *[_filtered(i) for i in range(4)],
+    final=" UNION ALL ".join(f"SELECT edge_id, CAST({LAST - 3 + i} AS BIGINT) AS abs_interval, round(r, 6) AS p0 FROM f{i}" for i in range(4))))
 def filter_forward(spark, sf_dir):
     t = materialize(planted_table(spark, sf_dir, 0, "exact"), "table")
     return I.forward(hourly_series(spark, sf_dir), planted_model(spark), t, HOURLY, LAST - 3, 4).select("edge_id", "abs_interval", F.round(F.col("p")[0], 6).alias("p0"))
@@ -418,12 +441,155 @@ def expected_cost(spark, sf_dir):
     return x.select("edge_id", "abs_interval", F.round("expected_cost", 5).alias("expected_cost"), F.round("cost_variance", 4).alias("cost_variance"))
 
 
-@query("cost_quantile")
+def _phi(z: str) -> str:
+    """The rational approximation of the normal distribution function that the library uses."""
+    t = f"(1 / (1 + 0.2316419 * abs({z})))"
+    poly = f"{t} * (0.319381530 + {t} * (-0.356563782 + {t} * (1.781477937 + {t} * (-1.821255978 + {t} * 1.330274429))))"
+    upper = f"(exp(-({z}) * ({z}) / 2) / sqrt(2 * pi()) * {poly})"
+    return f"(CASE WHEN {z} >= 0 THEN 1 - {upper} ELSE {upper} END)"
+
+
+_BELOW = f"(m * {_phi('(((lo + hi) / 2 - 20) / 15)')} + (1 - m) * {_phi('(((lo + hi) / 2 - 80) / 40)')} < q)"
+
+
+@query("cost_quantile", sql(*PLANTED, f"""halves(edge_id, m, q, lo, hi, i) AS (
+  SELECT edge_id, 0.1 + 0.8 * p0, q, -320.0::DOUBLE, 480.0::DOUBLE, 0 FROM dense CROSS JOIN (VALUES (0.5::DOUBLE), (0.9::DOUBLE)) v(q) WHERE u = {LAST}
+  UNION ALL SELECT edge_id, m, q, CASE WHEN {_BELOW} THEN (lo + hi) / 2 ELSE lo END, CASE WHEN {_BELOW} THEN hi ELSE (lo + hi) / 2 END, i + 1 FROM halves WHERE i < 50)""",
+    final="SELECT edge_id, max(CASE WHEN q = 0.5 THEN round((lo + hi) / 2, 4) END) AS median, max(CASE WHEN q = 0.9 THEN round((lo + hi) / 2, 4) END) AS p90 FROM halves WHERE i = 50 GROUP BY edge_id"))
 def cost_quantile(spark, sf_dir):
     x = I.cost_distribution(_now(spark, sf_dir), planted_model(spark))
     return x.select("edge_id", F.round(I.quantile("dist", 0.5), 4).alias("median"), F.round(I.quantile("dist", 0.9), 4).alias("p90"))
 
 
+# ---- the kernels that formulation runs, at fixed rounds --------------------------------------------------------
+
+def per_edge(rows: DataFrame, run, schema: str) -> DataFrame:
+    ship(rows.sparkSession)
+    return rows.groupBy("edge_id").applyInPandas(run, schema)
+
+
+def _em_start(name: str, source: str) -> tuple[str, ...]:
+    """Two components from the halves of the mass of each group ``g`` of ``source`` (g, c, w)."""
+    return (
+        f"""{name}_s AS MATERIALIZED (SELECT *, sum(w) OVER (PARTITION BY g) AS n, sum(w * c) OVER (PARTITION BY g) / sum(w) OVER (PARTITION BY g) AS a,
+  least(floor((sum(w) OVER (PARTITION BY g ORDER BY c) - 0.5 * w) / sum(w) OVER (PARTITION BY g) * 2), 1) AS part FROM {source})""",
+        f"""{name}_0 AS MATERIALIZED (SELECT g, any_value(n) AS n, any_value(a) AS a, greatest(1e-4 * sum(w * (c - a) * (c - a)) / any_value(n), 1e-12) AS fl, sum(w * (c - a) * (c - a)) / any_value(n) AS pool,
+  0.5 AS m0, 0.5 AS m1, sum(CASE WHEN part = 0 THEN w * c END) / sum(CASE WHEN part = 0 THEN w END) AS u0, sum(CASE WHEN part = 1 THEN w * c END) / sum(CASE WHEN part = 1 THEN w END) AS u1,
+  greatest(sum(w * (c - a) * (c - a)) / any_value(n) / 4, greatest(1e-4 * sum(w * (c - a) * (c - a)) / any_value(n), 1e-12)) AS v0, greatest(sum(w * (c - a) * (c - a)) / any_value(n) / 4, 1e-12) AS v1 FROM {name}_s GROUP BY g)""",
+    )
+
+
+def _logit(c: str = "c") -> str:
+    """Log odds of component 1 against component 0 at a cost."""
+    return f"least(ln(m1) - ln(m0) - 0.5 * (ln(v1) - ln(v0)) - ({c} - u1) * ({c} - u1) / (2 * v1) + ({c} - u0) * ({c} - u0) / (2 * v0), 700)"
+
+
+def _em_step(name: str, i: int) -> str:
+    return f"""{name}_{i + 1} AS MATERIALIZED (SELECT g, any_value(n) AS n, any_value(a) AS a, any_value(fl) AS fl, any_value(pool) AS pool, sum(w * r0) / any_value(n) AS m0, sum(w * (1 - r0)) / any_value(n) AS m1,
+  sum(w * r0 * c) / sum(w * r0) AS u0, sum(w * (1 - r0) * c) / sum(w * (1 - r0)) AS u1,
+  greatest(sum(w * r0 * c * c) / sum(w * r0) - (sum(w * r0 * c) / sum(w * r0)) ** 2, any_value(fl)) AS v0,
+  greatest(sum(w * (1 - r0) * c * c) / sum(w * (1 - r0)) - (sum(w * (1 - r0) * c) / sum(w * (1 - r0))) ** 2, any_value(fl)) AS v1
+  FROM (SELECT e.*, s.c, s.w, 1 / (1 + exp({_logit("s.c")})) AS r0 FROM {name}_s s JOIN {name}_{i} e ON e.g = s.g) GROUP BY g)"""
+
+
+def _em_sql(name: str, source: str, rounds: int) -> tuple[str, ...]:
+    return (*_em_start(name, source), *[_em_step(name, i) for i in range(rounds)])
+
+
+CELLS = "cells AS MATERIALIZED (SELECT edge_id AS g, cost AS c, count(*) AS w FROM costs GROUP BY ALL)"
+
+
+@query("em_kernel_k2", sql(COSTS, CELLS, *_em_sql("k", "cells", 4), final="""
+SELECT g AS edge_id, round(CASE WHEN u0 <= u1 THEN m0 ELSE m1 END, 5) AS m0, round(least(u0, u1), 4) AS u0, round(greatest(u0, u1), 4) AS u1,
+  round(CASE WHEN u0 <= u1 THEN v0 ELSE v1 END, 3) AS v0, round(CASE WHEN u0 <= u1 THEN v1 ELSE v0 END, 3) AS v1 FROM k_4"""))
+def em_kernel_k2(spark, sf_dir):
+    """The mixture kernel of formulation, two components and four rounds from the halves of the mass."""
+    p = HOURLY.but(em_iters=4, em_tol=0.0)
+
+    def run(part: pd.DataFrame) -> pd.DataFrame:
+        part = part.sort_values("c")
+        m, mu, var, _ = K.em(part["c"].to_numpy(), part["w"].to_numpy(float), 2, p)
+        return pd.DataFrame([(part["edge_id"].iloc[0], m[0], mu[0], mu[1], var[0], var[1])], columns=["edge_id", "m0", "u0", "u1", "v0", "v1"])
+
+    x = per_edge(cells(spark, sf_dir), run, "edge_id int, m0 double, u0 double, u1 double, v0 double, v1 double")
+    return x.select("edge_id", *[F.round(c, n).alias(c) for c, n in (("m0", 5), ("u0", 4), ("u1", 4), ("v0", 3), ("v1", 3))])
+
+
+CV = 3
+_FOLDS = ("dealt AS MATERIALIZED (SELECT edge_id, cost, (row_number() OVER (PARTITION BY edge_id ORDER BY cost, rec_id) - 1) % 3 AS fold FROM costs)",
+    "rest AS MATERIALIZED (SELECT d.edge_id * 3 + f.f AS g, d.cost AS c, count(*) AS w FROM dealt d JOIN range(3) f(f) ON d.fold <> f.f GROUP BY ALL)")
+_DENSITY = lambda i: f"(m{i} * exp(-(cost - u{i}) * (cost - u{i}) / (2 * v{i})) / sqrt(2 * pi() * v{i}))"
+
+
+@query("cv_kernel", sql(COSTS, *_FOLDS, *_em_sql("k", "rest", CV), f"""scores AS (
+  SELECT d.edge_id, sum(-0.5 * (ln(2 * pi() * greatest(pool, fl)) + (cost - a) * (cost - a) / greatest(pool, fl))) AS s1, sum(ln({_DENSITY(0)} + {_DENSITY(1)})) AS s2
+  FROM dealt d JOIN k_{CV} e ON e.g = d.edge_id * 3 + d.fold GROUP BY d.edge_id)""",
+    final="SELECT edge_id, round(s1, 4) AS score1, round(s2, 4) AS score2, CASE WHEN s2 > s1 THEN 2 ELSE 1 END AS k FROM scores"))
+def cv_kernel(spark, sf_dir):
+    """Held-out scores of one and two components over three folds of the sorted records, and the count chosen, by the kernel of formulation."""
+    p = HOURLY.but(em_iters=CV, em_tol=0.0, folds=3, fold_rule="sorted", k_mix_max=2)
+
+    def run(part: pd.DataFrame) -> pd.DataFrame:
+        part = part.sort_values("c")
+        m, _, _, curve = K.choose_mixture(part["c"].to_numpy(), part["w"].to_numpy(np.int64), p)
+        return pd.DataFrame([(part["edge_id"].iloc[0], *curve, len(m))], columns=["edge_id", "score1", "score2", "k"])
+
+    x = per_edge(cells(spark, sf_dir), run, "edge_id int, score1 double, score2 double, k int")
+    return x.select("edge_id", F.round("score1", 4).alias("score1"), F.round("score2", 4).alias("score2"), "k")
+
+
+#: Simpson's rule on 65 nodes between the outermost eight deviations of the planted Gaussians.
+SIMPSON = (*SLOT3, f"""allw AS MATERIALIZED (SELECT CAST(e.e AS INTEGER) AS edge_id, CAST(s.s AS INTEGER) AS slot, coalesce(w.m0, 0.6) AS m0, coalesce(w.n, 0) AS n FROM range(80) e(e) CROSS JOIN range(24) s(s) LEFT JOIN w3 w ON w.edge_id = e.e AND w.slot = s.s WHERE e.e IN (SELECT edge_id FROM costs)),
+steps AS MATERIALIZED (SELECT *, lag(m0) OVER (PARTITION BY edge_id ORDER BY slot) AS b0 FROM allw),
+nodes AS MATERIALIZED (SELECT i, -240.0 + 10 * i AS c, CASE WHEN i IN (0, 64) THEN 1 WHEN i % 2 = 1 THEN 4 ELSE 2 END * 10.0 / 3 AS h FROM range(65) r(i)),
+divs AS MATERIALIZED (SELECT edge_id, slot, m0, n, CASE WHEN b0 IS NULL OR b0 = m0 THEN 0.0 ELSE greatest(0.0, (SELECT sum(h * {_G('b0')} * (ln({_G('b0')}) - ln({_G('m0')}))) FROM nodes)) END AS d FROM steps),
+pts AS MATERIALIZED (SELECT edge_id, slot, n, m0 AS w0, 1 - m0 AS w1, CASE WHEN max(d) OVER (PARTITION BY edge_id) > 0 THEN d / max(d) OVER (PARTITION BY edge_id) ELSE 0 END AS kl FROM divs)""")
+KERNEL = HOURLY.but(em_iters=3, em_tol=0.0, kl_nodes=65)
+PLANTED_MIX = (np.array([0.6, 0.4]), np.array([20.0, 80.0]), np.array([225.0, 1600.0]))
+
+
+@query("points_kernel", sql(*SIMPSON, final="SELECT edge_id, slot, round(w0, 6) AS w0, round(kl, 5) AS kl, CAST(n > 5 AS INTEGER) AS fitted FROM pts"))
+def points_kernel(spark, sf_dir):
+    """Slot points by the kernel of formulation on the planted Gaussians: three rounds of re-weighting, Simpson's rule, unit scaling."""
+    def run(part: pd.DataFrame) -> pd.DataFrame:
+        w, kl, fitted = K.slot_points(S.slots_of(part), *PLANTED_MIX, KERNEL)
+        return pd.DataFrame({"edge_id": part["edge_id"].iloc[0], "slot": range(24), "w0": w[:, 0], "kl": kl, "fitted": fitted.astype(int)})
+
+    x = per_edge(L.compact(hourly_series(spark, sf_dir)).select("edge_id", "slot", "hist"), run, "edge_id int, slot int, w0 double, kl double, fitted int")
+    return x.select("edge_id", "slot", F.round("w0", 6).alias("w0"), F.round("kl", 5).alias("kl"), "fitted")
+
+
+_KGAP = f"({LAM * 0.6} * (p.w0 - c.w0) ** 2 + {LAM * 0.4} * (p.w1 - c.w1) ** 2 + {1 - LAM} * (p.kl - c.kl) ** 2)"
+
+
+def _farthest() -> tuple[str, ...]:
+    return (
+        "mid AS (SELECT edge_id, avg(w0) AS w0, avg(w1) AS w1, avg(kl) AS kl FROM pts GROUP BY edge_id)",
+        f"one AS MATERIALIZED (SELECT p.* FROM pts p JOIN mid c ON c.edge_id = p.edge_id QUALIFY row_number() OVER (PARTITION BY p.edge_id ORDER BY round({_KGAP}, 12), p.slot) = 1)",
+        f"two AS MATERIALIZED (SELECT p.* FROM pts p JOIN one c ON c.edge_id = p.edge_id QUALIFY row_number() OVER (PARTITION BY p.edge_id ORDER BY round({_KGAP}, 12) DESC, p.slot) = 1)",
+        "c0 AS (SELECT edge_id, 0 AS cluster, w0, w1, kl FROM one UNION ALL SELECT edge_id, 1, w0, w1, kl FROM two)",
+        *[f"""a{i} AS MATERIALIZED (SELECT p.*, c.cluster FROM pts p JOIN c{i} c ON c.edge_id = p.edge_id QUALIFY row_number() OVER (PARTITION BY p.edge_id, p.slot ORDER BY {_KGAP}, c.cluster) = 1),
+c{i + 1} AS MATERIALIZED (SELECT edge_id, cluster, avg(w0) AS w0, avg(w1) AS w1, avg(kl) AS kl FROM a{i} GROUP BY ALL)""" for i in range(2)],
+    )
+
+
+@query("states_kernel", sql(*SIMPSON, *_farthest(), "obj AS (SELECT p.edge_id, sum(" + _KGAP + ") AS o FROM a1 p JOIN c2 c ON c.edge_id = p.edge_id AND c.cluster = p.cluster GROUP BY p.edge_id)",
+    final="""SELECT edge_id, CAST(dense_rank() OVER (PARTITION BY edge_id ORDER BY cluster) - 1 AS INTEGER) AS cluster, n, w0, kl, objective FROM (
+  SELECT edge_id, cluster, count(*) AS n, round(avg(w0), 5) AS w0, round(avg(kl), 5) AS kl, round(any_value(o), 5) AS objective FROM a1 JOIN obj USING (edge_id) GROUP BY ALL)"""))
+def states_kernel(spark, sf_dir):
+    """Two states from slot points by the weighted clustering kernel of formulation: farthest-first start, two rounds."""
+    scale = np.append(LAM * PLANTED_MIX[0], 1 - LAM)
+
+    def run(part: pd.DataFrame) -> pd.DataFrame:
+        w, kl, _ = K.slot_points(S.slots_of(part), *PLANTED_MIX, KERNEL)
+        label, centre, total = K.kmeans(np.column_stack((w, kl)), 2, scale, rounds=2)
+        used = np.unique(label)
+        return pd.DataFrame({"edge_id": part["edge_id"].iloc[0], "cluster": range(len(used)), "n": np.bincount(label, minlength=2)[used], "w0": centre[used, 0], "kl": centre[used, 2], "objective": total})
+
+    x = per_edge(L.compact(hourly_series(spark, sf_dir)).select("edge_id", "slot", "hist"), run, "edge_id int, cluster int, n bigint, w0 double, kl double, objective double")
+    return x.select("edge_id", "cluster", "n", *[F.round(c, 5).alias(c) for c in ("w0", "kl", "objective")])
+
+
 # ---- learned forms ----------------------------------------------------------------------------------------
 
 def learned(spark, sf_dir) -> DataFrame:
@@ -468,19 +634,20 @@ def kmeans_costs(spark, sf_dir):
         m, mu, var, _ = K.em(part["c"].to_numpy(), part["w"].to_numpy(float), 3, HOURLY, start="kmeans")
         return pd.DataFrame({"edge_id": part["edge_id"].iloc[0], "k": range(3), "m": m, "mu": mu, "var": var})
 
-    return cells(spark, sf_dir).groupBy("edge_id").applyInPandas(run, "edge_id int, k int, m double, mu double, var double")
+    return per_edge(cells(spark, sf_dir), run, "edge_id int, k int, m double, mu double, var double")
 
 
-@query("kmeans_embeddings")
-def kmeans_embeddings(spark, sf_dir):
-    """(cluster, label, n): the weighted K-means kernel at equal weights on the vectors, fitted on a bounded sample."""
-    e = read_table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label").where("embedding is not null")
-    sample = [r[0] for r in e.orderBy(F.xxhash64("vec_id")).limit(500).select("embedding").collect()]
-    centre = K.kmeans(np.array(sample, float), 10)[1]
+VECTORS = "v AS MATERIALIZED (SELECT vec_id, label, embedding::DOUBLE[] AS e FROM embeddings WHERE embedding IS NOT NULL)"
 
-    @F.pandas_udf("int")
-    def nearest(v: pd.Series) -> pd.Series:
-        x = np.array(v.tolist(), float)
-        return pd.Series(((centre**2).sum(1) - 2 * x @ centre.T).argmin(1))
 
-    return e.select(nearest("embedding").alias("cluster"), "label").groupBy("cluster", "label").agg(F.count("*").alias("n"))
+def _vector_round(i: int) -> str:
+    return f"""va{i} AS MATERIALIZED (SELECT v.vec_id, v.label, v.e, arg_min(c.cluster, list_distance(v.e, c.e)) AS cluster FROM v CROSS JOIN vc{i} c GROUP BY ALL),
+vc{i + 1} AS MATERIALIZED (SELECT cluster, list(m ORDER BY d) AS e FROM (SELECT cluster, d, avg(x) AS m FROM (SELECT cluster, unnest(e) AS x, generate_subscripts(e, 1) AS d FROM va{i}) GROUP BY ALL) GROUP BY cluster)"""
+
+
+@query("kmeans_embeddings", sql(VECTORS, "vc0 AS MATERIALIZED (SELECT CAST(vec_id AS INTEGER) AS cluster, e FROM v WHERE vec_id < 10)", *[_vector_round(i) for i in range(3)], final="SELECT cluster, label, count(*) AS n FROM va2 GROUP BY ALL"))
+def kmeans_embeddings(spark, sf_dir):
+    """(cluster, label, n): clusters of all vectors after two rounds of distributed K-means from the first ten."""
+    e = read_table(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("v"), "label").where("v is not null")
+    starts = e.where("vec_id < 10").select(F.col("vec_id").cast("int").alias("cluster"), "v")
+    return S.kmeans_vectors(e, starts, 2).groupBy("cluster", "label").agg(F.count("*").alias("n"))
