@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from roadstate.config import ModelParams
 from roadstate.operators import states as S
+from roadstate.runtime import materialize
 
 
 def edge_mean(train: DataFrame) -> DataFrame:
@@ -39,26 +40,26 @@ def cluster_states(train: DataFrame, k: int, rounds: int = 5) -> DataFrame:
     return S.kmeans_frame(points, starts, rounds, ["y"], ["edge_id"], {"y": 1.0})
 
 
-def cluster_chain(train: DataFrame, k: int, rounds: int = 5) -> DataFrame:
+def cluster_chain(train: DataFrame, k: int, rounds: int = 5, centres: DataFrame | None = None) -> DataFrame:
     """(edge_id, prev, next, n): transition counts between the clusters of adjacent non-empty intervals."""
     points = interval_means(train).select("edge_id", F.col("abs_interval").alias("id"), "y")
-    named = S.nearest(points, cluster_states(train, k, rounds), ["y"], ["edge_id"], {"y": 1.0})
+    named = S.nearest(points, cluster_states(train, k, rounds) if centres is None else centres, ["y"], ["edge_id"], {"y": 1.0})
     w = Window.partitionBy("edge_id").orderBy("id")
     pairs = named.withColumn("next", F.lead("cluster").over(w)).withColumn("gap_next", F.lead("id").over(w) - F.col("id")).where("gap_next = 1")
     return pairs.groupBy("edge_id", F.col("cluster").alias("prev"), "next").agg(F.count("*").alias("n"))
 
 
 def cluster_predict(train: DataFrame, test: DataFrame, k: int, rounds: int = 5) -> DataFrame:
-    """(edge_id, abs_interval, estimate): chain prediction from the cluster of the interval before, else the edge mean."""
-    centres = cluster_states(train, k, rounds)
-    chain = cluster_chain(train, k, rounds)
+    """(edge_id, abs_interval, estimate, chained): chain prediction from the cluster of the interval before, else the edge mean."""
+    centres = materialize(cluster_states(train, k, rounds), "centres")
+    chain = cluster_chain(train, k, rounds, centres)
     laws = chain.join(centres.select("edge_id", F.col("cluster").alias("next"), "y"), ["edge_id", "next"])
     laws = laws.groupBy("edge_id", "prev").agg((F.sum(F.col("n") * F.col("y")) / F.sum("n")).alias("e"))
     points = interval_means(test).select("edge_id", F.col("abs_interval").alias("id"), "y")
     named = S.nearest(points, centres, ["y"], ["edge_id"], {"y": 1.0})
     told = named.join(laws.withColumnRenamed("prev", "cluster"), ["edge_id", "cluster"]).select("edge_id", (F.col("id") + 1).alias("abs_interval"), "e")
     rows = test.select("edge_id", "abs_interval").join(told, ["edge_id", "abs_interval"], "left").join(edge_mean(train), "edge_id", "left")
-    return rows.select("edge_id", "abs_interval", F.coalesce("e", "edge_mean").alias("estimate"))
+    return rows.select("edge_id", "abs_interval", F.coalesce("e", "edge_mean").alias("estimate"), F.col("e").isNotNull().alias("chained"))
 
 
 def split(series: DataFrame, p: ModelParams, first_test_period: int) -> tuple[DataFrame, DataFrame]:

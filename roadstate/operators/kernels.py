@@ -251,14 +251,21 @@ class EdgeModel:
     objective: list[float]
 
 
-def formulate(slots: dict[int, tuple[np.ndarray, np.ndarray]], p: ModelParams) -> EdgeModel:
-    """The two-step method: cost mixture, slot points, states."""
+def formulate_many(slots: dict[int, tuple[np.ndarray, np.ndarray]], ps: list[ModelParams]) -> list[EdgeModel]:
+    """The two-step method for settings that differ in the weight of the distances or in the number of states only.
+
+    Cost mixture and slot points are found once, under the first setting; states under each.
+    """
     c, at = np.unique(np.concatenate([s[0] for s in slots.values()]), return_inverse=True)
     w = np.bincount(at, np.concatenate([s[1] for s in slots.values()])).astype(np.int64)
-    m, mu, var, cv = choose_mixture(c, w, p)
-    points, kl, fitted = slot_points(slots, m, mu, var, p)
-    state, outputs, centre_kl, objective = form_states(points, kl, m, mu, p)
-    return EdgeModel(m, mu, var, cv, points, kl, fitted, state, outputs, centre_kl, objective)
+    m, mu, var, cv = choose_mixture(c, w, ps[0])
+    points, kl, fitted = slot_points(slots, m, mu, var, ps[0])
+    return [EdgeModel(m, mu, var, cv, points, kl, fitted, state, outputs, centre_kl, objective) for state, outputs, centre_kl, objective in (form_states(points, kl, m, mu, p) for p in ps)]
+
+
+def formulate(slots: dict[int, tuple[np.ndarray, np.ndarray]], p: ModelParams) -> EdgeModel:
+    """The two-step method: cost mixture, slot points, states."""
+    return formulate_many(slots, [p])[0]
 
 
 # ---- beliefs ----------------------------------------------------------------------------------------------

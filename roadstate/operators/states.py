@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterator
 
 import numpy as np
@@ -16,7 +17,7 @@ from roadstate.runtime import ship
 
 MODEL = (
     "edge_id int, m array<double>, mu array<double>, var array<double>, cv array<double>, points array<array<double>>, kl array<double>, fitted array<boolean>, "
-    "slot_state array<int>, outputs array<array<double>>, centre_kl array<double>, objective array<double>"
+    "slot_state array<int>, outputs array<array<double>>, centre_kl array<double>, objective array<double>, seconds double"
 )
 
 
@@ -25,17 +26,24 @@ def slots_of(part: pd.DataFrame) -> dict[int, tuple[np.ndarray, np.ndarray]]:
     return {int(s): (np.array([x["c"] for x in h]), np.array([x["w"] for x in h], np.int64)) for s, h in zip(part["slot"], part["hist"])}
 
 
-def formulate(compact: DataFrame, p: ModelParams) -> DataFrame:
-    """One model row per edge (schema ``MODEL``) from compact series; edges are independent groups."""
+def formulate(compact: DataFrame, p: ModelParams, sweep: list[ModelParams] | None = None, stride: int = 0) -> DataFrame:
+    """One model row per edge (schema ``MODEL``) from compact series; edges are independent groups.
+
+    ``sweep`` gives a row for each of its settings, setting ``i`` under the edge id plus ``i * stride``; they share the edge's mixture and points.
+    ``seconds`` is what the group took, over its rows.
+    """
     ship(compact.sparkSession)
+    ps = sweep or [p]
 
     def run(part: pd.DataFrame) -> pd.DataFrame:
-        e = K.formulate(slots_of(part), p)
+        began = time.perf_counter()
+        found = K.formulate_many(slots_of(part), ps)
+        seconds = (time.perf_counter() - began) / len(found)
         lists = lambda a: [np.asarray(x, float).tolist() for x in a]
         return pd.DataFrame([{
-            "edge_id": int(part["edge_id"].iloc[0]), "m": e.m.tolist(), "mu": e.mu.tolist(), "var": e.var.tolist(), "cv": e.cv, "points": lists(e.points), "kl": e.kl.tolist(),
-            "fitted": e.fitted.tolist(), "slot_state": e.slot_state.tolist(), "outputs": lists(e.outputs), "centre_kl": e.centre_kl.tolist(), "objective": e.objective,
-        }])
+            "edge_id": int(part["edge_id"].iloc[0]) + i * stride, "m": e.m.tolist(), "mu": e.mu.tolist(), "var": e.var.tolist(), "cv": e.cv, "points": lists(e.points), "kl": e.kl.tolist(),
+            "fitted": e.fitted.tolist(), "slot_state": e.slot_state.tolist(), "outputs": lists(e.outputs), "centre_kl": e.centre_kl.tolist(), "objective": e.objective, "seconds": seconds,
+        } for i, e in enumerate(found)])
 
     return compact.select("edge_id", "slot", "hist").groupBy("edge_id").applyInPandas(run, MODEL)
 

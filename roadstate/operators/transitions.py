@@ -7,6 +7,8 @@ row holds everything that a step needs.
 
 from __future__ import annotations
 
+import time
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -137,31 +139,49 @@ def learn(beliefs: DataFrame, model: DataFrame, nbrs: DataFrame, p: ModelParams,
     return gather(beliefs, nbrs).groupBy("edge_id").cogroup(readers(model, nbrs).groupBy("edge_id")).applyInPandas(run, TABLE)
 
 
+PREDICTED = "edge_id int, abs_interval bigint, p array<double>, alone array<double>, backoff double, dropped double, learn_s double, infer_s double"
+
+
 def learn_predict(
     beliefs: DataFrame, model: DataFrame, nbrs: DataFrame, p: ModelParams, train: tuple[int, int], test: tuple[int, int], mode: str = "auto", thin: int | None = None,
+    spans: list[tuple[tuple[int, int], tuple[int, int]]] | None = None, stride: int = 1,
 ) -> DataFrame:
-    """(edge_id, abs_interval, p, backoff): beliefs for every interval of the test periods, each from the one before.
+    """Rows of ``PREDICTED``: beliefs for every interval of the test periods, each from the one before.
 
-    Laws come from the train periods. The first slot of a period, whose predecessor lies outside, has the initial distribution.
+    Laws come from the train periods. ``alone`` is what the edge's own chain says (order zero); ``backoff`` the mass that met
+    no known configuration, ``dropped`` the mass that pruning lost, ``learn_s`` and ``infer_s`` the edge's seconds. The first slot of a period,
+    whose predecessor lies outside, has the initial distribution. With ``spans`` many settings run at once: edge ids
+    are setting times ``stride`` plus edge, and a setting has its own train and test periods.
     """
     ship(beliefs.sparkSession)
-    old, new = calendar(p, *train), calendar(p, *test)
-    reach = pairs_of(new, p)
 
     def run(found: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
         if not len(known):
-            return pd.DataFrame(columns=["edge_id", "abs_interval", "p", "backoff"])
+            return pd.DataFrame(columns=[c.split()[0] for c in PREDICTED.split(", ")])
         edge = int(known["edge_id"].iloc[0])
+        past, ahead = (train, test) if spans is None else spans[edge // stride]
+        old, new = calendar(p, *past), calendar(p, *ahead)
+        began = time.perf_counter()
         group = Group(edge, found, known, p)
         row = learn_group(edge, group, old, p, mode, thin)
+        learned = time.perf_counter()
+        before, after, v = group.pairs(old)
+        own = K.pair_table(group.at(group.own, before), group.at(group.own, after), v)
         tau = group.at(group.own, old[:: p.slots]).mean(0)
-        out, lost = np.tile(tau, (len(new), 1)), np.zeros(len(new))
+        out, alone, lost = np.tile(tau, (len(new), 1)), np.tile(tau, (len(new), 1)), np.zeros(len(new))
+        reach = pairs_of(new, p)
+        seconds = 0.0
         if len(reach):
+            alone[reach + 1] = group.at(group.own, new[reach]) @ own
+            clock = time.perf_counter()
             out[reach + 1], lost[reach + 1] = step_group(row, [group.at(group.names.index(n), new[reach]) for n in row["nbrs"]], p)
-        return pd.DataFrame({"edge_id": edge, "abs_interval": new, "p": list(out), "backoff": lost})
+            seconds = time.perf_counter() - clock
+        return pd.DataFrame({
+            "edge_id": edge, "abs_interval": new, "p": list(out), "alone": list(alone), "backoff": lost, "dropped": row["dropped"], "learn_s": learned - began, "infer_s": seconds,
+        })
 
     rows = gather(beliefs, nbrs).groupBy("edge_id").cogroup(readers(model, nbrs).groupBy("edge_id"))
-    return rows.applyInPandas(run, "edge_id int, abs_interval bigint, p array<double>, backoff double")
+    return rows.applyInPandas(run, PREDICTED)
 
 
 def config_rows(table: DataFrame) -> DataFrame:

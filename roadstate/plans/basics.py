@@ -58,16 +58,16 @@ def nbr_first(spark, sf_dir):
     return N.first_order(N.grid(spark, sf_dir))
 
 
-def _reach(n: int) -> str:
+def reach(n: int) -> str:
     return f"""reach(edge_id, nbr, d) AS (SELECT edge_id, edge_id, 0 FROM edges UNION SELECT r.edge_id, b.nbr, r.d + 1 FROM reach r JOIN nb1 b ON b.edge_id = r.nbr WHERE r.d < {n})"""
 
 
-@query("nbr_order2", sql(*NET, _reach(2), final="SELECT DISTINCT edge_id, nbr FROM reach"))
+@query("nbr_order2", sql(*NET, reach(2), final="SELECT DISTINCT edge_id, nbr FROM reach"))
 def nbr_order2(spark, sf_dir):
     return N.nth_order(N.grid(spark, sf_dir), 2)
 
 
-@query("nbr_order3", sql(*NET, _reach(3), final="SELECT DISTINCT edge_id, nbr FROM reach"))
+@query("nbr_order3", sql(*NET, reach(3), final="SELECT DISTINCT edge_id, nbr FROM reach"))
 def nbr_order3(spark, sf_dir):
     return N.nth_order(N.grid(spark, sf_dir), 3)
 
@@ -78,7 +78,7 @@ def nbr_dependents(spark, sf_dir):
     return d.select("edge_id", F.array_join(F.col("readers").cast("array<string>"), ",").alias("readers"))
 
 
-@query("card_by_order", sql(*NET, _reach(4), "near AS (SELECT edge_id, nbr, min(d) AS d FROM reach GROUP BY ALL)", final="""
+@query("card_by_order", sql(*NET, reach(4), "near AS (SELECT edge_id, nbr, min(d) AS d FROM reach GROUP BY ALL)", final="""
 SELECT CAST(ord AS INTEGER) AS ord, avg(k) AS avg_size, CAST(max(k) AS BIGINT) AS max_size FROM (
   SELECT o.ord, n.edge_id, count(*) AS k FROM range(5) o(ord) JOIN near n ON n.d <= o.ord GROUP BY ALL) GROUP BY ord"""))
 def card_by_order(spark, sf_dir):

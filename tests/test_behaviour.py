@@ -26,21 +26,22 @@ def planted(spark):
 
 def test_coupled_beats_independent_beats_slot_mean(spark, planted):
     records, ring, _ = planted
-    found = E.fit(records, P, (0, 19))
+    series = E.series_of(records, P)
+    found = E.fit(series, P, (0, 19), (20, 29))
     # the planted chain has no daily pattern, so states are formed from the mixture alone
     model = found.model.withColumn("outputs", F.array(F.array(F.lit(1.0), F.lit(0.0)), F.array(F.lit(0.0), F.lit(1.0))))
     model = model.withColumn("mu", F.array(F.lit(20.0), F.lit(80.0))).withColumn("var", F.array(F.lit(16.0), F.lit(100.0))).withColumn("slot_state", F.transform("slot_state", lambda _: F.lit(0)))
     from roadstate.operators import beliefs as B
 
-    found.model, found.beliefs = model, B.estimate(found.series, model, P.eps)
+    found.model, found.beliefs = model, B.estimate(series, model, P.eps)
     loss = {}
     for order in (0, 1):
         for mode in ("exact", "additive"):
             rows = E.predict(found, N.nth_order(ring, order), P, (0, 19), (20, 29), mode)
             r = E.losses(rows).first()
-            loss[order, mode], loss["x1"] = r["model"], r["x1"]
+            loss[order, mode], loss["x1"], loss["x2"] = r["model"], r["x1"], r["x2"]
     assert loss[1, "exact"] < 0.6 * loss[0, "exact"] and loss[0, "exact"] < loss["x1"]
-    assert loss[1, "additive"] < 0.8 * loss[0, "additive"]
+    assert loss[1, "additive"] < 0.8 * loss[0, "additive"] and loss["x2"] == pytest.approx(loss[0, "exact"])
 
 
 def test_monthly_histograms_merge_to_the_whole(spark, sf):
