@@ -258,13 +258,13 @@ def hourly_loss_baseline(spark, sf_dir):
     return M.hourly_loss(told(spark, sf_dir).where("estimate is not null"), HOURS).select("hour", F.round("loss", 4).alias("loss"), "edges")
 
 
-def _round(i: int) -> str:
+def chain_round(i: int) -> str:
     return f"""c{i} AS (SELECT p.edge_id, p.abs_interval, p.y, c.cluster, row_number() OVER (PARTITION BY p.edge_id, p.abs_interval ORDER BY (p.y - c.y) * (p.y - c.y), c.cluster) AS k FROM pts p JOIN s{i} c ON c.edge_id = p.edge_id),
 s{i + 1} AS (SELECT edge_id, cluster, avg(y) AS y FROM c{i} WHERE k = 1 GROUP BY ALL)"""
 
 
 @query("cluster_chain_counts", sql(COSTS, assigned(60, 360, 1200), SERIES, """pts AS (SELECT edge_id, abs_interval, total / n AS y FROM series WHERE period_id < 15),
-s0 AS (SELECT edge_id, CAST(i AS INTEGER) AS cluster, min(y) + (max(y) - min(y)) * (i + 0.5) / 3 AS y FROM pts CROSS JOIN range(3) r(i) GROUP BY edge_id, i)""", *[_round(i) for i in range(3)], _round(3), final="""
+s0 AS (SELECT edge_id, CAST(i AS INTEGER) AS cluster, min(y) + (max(y) - min(y)) * (i + 0.5) / 3 AS y FROM pts CROSS JOIN range(3) r(i) GROUP BY edge_id, i)""", *[chain_round(i) for i in range(4)], final="""
 SELECT edge_id, prev, next, count(*) AS n FROM (
   SELECT edge_id, cluster AS prev, lead(cluster) OVER w AS next, lead(abs_interval) OVER w - abs_interval AS gap FROM c3 WHERE k = 1 WINDOW w AS (PARTITION BY edge_id ORDER BY abs_interval))
 WHERE gap = 1 GROUP BY ALL"""))

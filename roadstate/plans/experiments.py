@@ -29,8 +29,8 @@ from roadstate.operators import routing
 from roadstate.operators import states as S
 from roadstate.operators import timeline as L
 from roadstate.operators import transitions as X
-from roadstate.plans.basics import reach
-from roadstate.plans.sqltext import NET, O1, PLANTED, sql
+from roadstate.plans.basics import chain_round, reach
+from roadstate.plans.sqltext import COSTS, NET, O1, PLANTED, SERIES, assigned, sql
 from roadstate.runtime import materialize, read_table, shared_dir
 from roadstate.sources import tables as T
 from roadstate.streaming import online
@@ -393,14 +393,24 @@ def approx_ratio(spark, sf_dir):
     return w11_approx_sweep(spark, sf_dir).select("cost_kind", "ord", "approx_ratio")
 
 
-@query("cluster_chain_loss")
+@query("cluster_chain_loss", sql(COSTS, assigned(60, 360, 1200), SERIES, """pts AS (SELECT edge_id, abs_interval, total / n AS y FROM series WHERE period_id < 15),
+s0 AS (SELECT edge_id, CAST(i AS INTEGER) AS cluster, min(y) + (max(y) - min(y)) * (i + 0.5) / 3 AS y FROM pts CROSS JOIN range(3) r(i) GROUP BY edge_id, i)""", *[chain_round(i) for i in range(6)], """
+chain AS (SELECT edge_id, prev, next, count(*) AS n FROM (
+  SELECT edge_id, cluster AS prev, lead(cluster) OVER w AS next, lead(abs_interval) OVER w - abs_interval AS gap FROM c5 WHERE k = 1 WINDOW w AS (PARTITION BY edge_id ORDER BY abs_interval)) WHERE gap = 1 GROUP BY ALL),
+laws AS (SELECT c.edge_id, c.prev, sum(c.n * s.y) / sum(c.n) AS e FROM chain c JOIN s5 s ON s.edge_id = c.edge_id AND s.cluster = c.next GROUP BY ALL),
+test AS (SELECT edge_id, abs_interval, total / n AS y FROM series WHERE period_id >= 15),
+named AS (SELECT t.*, c.cluster, row_number() OVER (PARTITION BY t.edge_id, t.abs_interval ORDER BY (t.y - c.y) * (t.y - c.y), c.cluster) AS k FROM test t JOIN s5 c ON c.edge_id = t.edge_id),
+told AS (SELECT n.edge_id, n.abs_interval + 1 AS abs_interval, l.e FROM named n JOIN laws l ON l.edge_id = n.edge_id AND l.prev = n.cluster WHERE n.k = 1),
+em AS (SELECT edge_id, sum(total) / sum(n) AS m FROM series WHERE period_id < 15 GROUP BY edge_id),
+gaps AS (SELECT t.edge_id, avg((coalesce(o.e, em.m) - t.y) ** 2) AS loss FROM test t LEFT JOIN told o ON o.edge_id = t.edge_id AND o.abs_interval = t.abs_interval LEFT JOIN em ON em.edge_id = t.edge_id GROUP BY t.edge_id)""",
+    final="SELECT round(avg(loss), 4) AS loss, count(*) AS edges FROM gaps"))
 def cluster_chain_loss(spark, sf_dir):
     """Overall loss of the cluster chain (X3) on the test intervals."""
     p = ModelParams(alpha=60)
     series = materialize(L.sparse_series(L.assign(T.event_costs(spark, sf_dir), p), p), "series")
     train, test = B.split(series, p, 15)
     rows = M.test_intervals(test).join(B.cluster_predict(train, test, 3), ["edge_id", "abs_interval"])
-    return M.overall_loss(M.edge_loss(rows))
+    return M.overall_loss(M.edge_loss(rows)).select(F.round("loss", 4).alias("loss"), "edges")
 
 
 @query("w12_showcase")

@@ -200,8 +200,8 @@ def sql_surface(spark, sf_dir):
       round(smoothed_prior(CAST(event_id % 2 AS INT), 2, 0.02D)[0], 6) AS prior0 FROM roadstate_events""")
 
 
-@query("expand_configs")
+@query("expand_configs", "SELECT a.c || b.c AS config, round(a.w * b.w, 6)::DOUBLE AS weight FROM (VALUES ('0', 0.9), ('1', 0.1)) a(c, w) CROSS JOIN (VALUES ('0', 0.2), ('1', 0.3), ('2', 0.5)) b(c, w)")
 def expand_configs(spark, sf_dir):
     """Configurations of two and three states, through the table function."""
     sqlfns.register(spark)
-    return spark.sql("SELECT config, weight FROM expand_configs(array(array(0.9D, 0.1D), array(0.2D, 0.3D, 0.5D)))")
+    return spark.sql("SELECT config, round(weight, 6) AS weight FROM expand_configs(array(array(0.9D, 0.1D), array(0.2D, 0.3D, 0.5D)))")
