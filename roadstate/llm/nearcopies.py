@@ -9,10 +9,14 @@ components of that relation.
    chance in a large table. So an exact join finds the rest. Any two sets of that similarity share an element among
    the first ``n - ceil(0.8 n) + 1`` of each, whatever the order of elements, as long as it is one order for all: every set is
    listed under its first elements, lists meet on equality, size and position rule out pairs that can no longer reach 0.8, and
-   pairs that are in one group already are passed over. What is left is verified on the whole sets in integers, so no
+   pairs that are in one group already are passed over. What is left is verified, so no
    pair is missed or added, hash collisions aside. Elements frequent in a sample of the texts stand last in the order: that
    bounds the lists of common lines and changes no result.
 
+A pair is verified in two steps. Every set has a bitmap of parities, some bits for each element: the bits in which two bitmaps
+differ are at most the elements in which the sets differ, so a pair whose bitmaps differ in more than a ninth of both sizes
+together cannot reach 0.8. Only for pairs that pass are the whole sets made and intersected, in integers.
+
 Equal sets are folded first. The exact join works in rounds: the first ones pair each list's members with one centre
 only; the last takes all pairs of a list that earlier links have not joined. A large group of near copies is
 thereby joined by about as many pairs as it has members, and nothing is dropped.
@@ -52,6 +56,13 @@ def shingle_set(text: str | None, words: int = 5) -> np.ndarray:
     return set_of(shingle_hashes(text, words))
 
 
+def parities(h: np.ndarray) -> np.ndarray:
+    """Bitmap of the parities of elements by their lowest bits: at least two bits an element, a power of two, in longs."""
+    size = 1 << min(max(6, int(2 * len(h) - 1).bit_length()), 20)
+    odd = np.bincount(h & (size - 1), minlength=size) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view(np.int64)
+
+
 def prefix_length(n: int) -> int:
     return n - -(-4 * n // 5) + 1
 
@@ -72,7 +83,7 @@ def frequent(rows: DataFrame, words: int) -> np.ndarray:
 
 
 def listed(rows: DataFrame, words: int) -> DataFrame:
-    """(node, digest, fp, n, prefix): fingerprint and set size of the row, and the set's first elements in the common order."""
+    """(node, digest, fp, n, bits, prefix): fingerprint of the row, size and parities of its set, and its first elements in the common order."""
     late = frequent(rows, words)
     order = np.argsort(late)
     sorted_late = late[order]
@@ -91,28 +102,41 @@ def listed(rows: DataFrame, words: int) -> DataFrame:
             sets = [set_of(h) for h in hashes]
             digest = [xxhash.xxh3_128_digest(h.tobytes()) for h in sets]
             first = [arranged(h)[: prefix_length(len(h))] for h in sets]
-            yield pd.DataFrame({"node": b["node"], "digest": digest, "fp": fp, "n": [len(h) for h in sets], "prefix": first})
+            yield pd.DataFrame({"node": b["node"], "digest": digest, "fp": fp, "n": [len(h) for h in sets], "bits": [parities(h) for h in sets], "prefix": first})
 
-    return rows.mapInPandas(run, "node long, digest binary, fp long, n long, prefix array<long>")
+    return rows.mapInPandas(run, "node long, digest binary, fp long, n long, bits array<long>, prefix array<long>")
 
 
 def whole_sets(rows: DataFrame, words: int) -> DataFrame:
-    """(node, h): the whole shingle set of every row."""
+    """(node, h): the whole shingle set of every row, 32 bits an element."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            yield pd.DataFrame({"node": b["node"], "h": [shingle_set(t, words) for t in b["text"]]})
+            yield pd.DataFrame({"node": b["node"], "h": [np.unique(shingle_set(t, words).astype(np.int32)) for t in b["text"]]})
+
+    return rows.mapInPandas(run, "node long, h array<int>")
+
 
-    return rows.mapInPandas(run, "node long, h array<long>")
+def may_reach(a: str, b: str, n: str, m: str):
+    """Whether the bitmaps ``a`` and ``b`` of sets of sizes ``n`` and ``m`` leave room for 0.8; the larger one is folded onto the smaller."""
+    k = F.least(F.size(a), F.size(b))
+    xor = lambda x, y: x.bitwiseXOR(y)
+    fold = lambda c: F.when(F.size(c) > k, F.zip_with(F.slice(c, 1, k), F.slice(c, k + 1, k), xor)).otherwise(F.col(c))
+    apart = F.aggregate(F.zip_with(fold(a), fold(b), lambda x, y: F.bit_count(xor(x, y))), F.lit(0), lambda s, x: s + x)
+    # sizes more than one folding apart cannot reach 0.8
+    return (F.greatest(F.size(a), F.size(b)) <= 2 * k) & (9 * apart <= F.col(n) + F.col(m))
 
 
-def verified(pairs: DataFrame, rows: DataFrame, words: int) -> DataFrame:
-    """The pairs (a, b) whose whole sets have a similarity of 0.8 or more."""
-    nodes = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+def verified(pairs: DataFrame, lists: DataFrame, rows: DataFrame, words: int) -> DataFrame:
+    """The pairs (a, b) whose whole sets have a similarity of 0.8 or more; ``lists`` has (node, n, bits)."""
+    x = pairs.join(lists.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("bits").alias("x")), "a")
+    x = x.join(lists.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("y")), "b")
+    left = materialize(x.where(may_reach("x", "y", "na", "nb")).select("a", "b"), "pairs")
+    nodes = materialize(left.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "nodes")
     sets = materialize(whole_sets(rows.join(nodes, "node", "left_semi"), words), "sets")
-    x = pairs.join(sets.select(F.col("node").alias("a"), F.col("h").alias("ha")), "a")
-    x = x.join(sets.select(F.col("node").alias("b"), F.col("h").alias("hb")), "b")
-    return x.where(9 * F.size(F.array_intersect("ha", "hb")) >= 4 * (F.size("ha") + F.size("hb"))).select("a", "b")
+    z = left.join(sets.select(F.col("node").alias("a"), F.col("h").alias("ha")), "a")
+    z = z.join(sets.select(F.col("node").alias("b"), F.col("h").alias("hb")), "b")
+    return z.where(9 * F.size(F.array_intersect("ha", "hb")) >= 4 * (F.size("ha") + F.size("hb"))).select("a", "b")
 
 
 def by_fingerprint(distinct: DataFrame, rows: DataFrame, words: int, max_bits: int = 3) -> DataFrame:
@@ -120,7 +144,7 @@ def by_fingerprint(distinct: DataFrame, rows: DataFrame, words: int, max_bits: i
     first = materialize(distinct.groupBy("fp").agg(F.min("node").alias("node")), "fingerprints")
     same = distinct.select("fp", F.col("node").alias("b")).join(first.withColumnRenamed("node", "a"), "fp").where("a <> b").select("a", "b")
     pairs = materialize(near_pairs(first, max_bits).union(same).distinct(), "pairs")
-    return materialize(components(verified(pairs, rows, words)), "labels")
+    return materialize(components(verified(pairs, distinct, rows, words)), "labels")
 
 
 def _possible(a: str, b: str):
@@ -130,7 +154,7 @@ def _possible(a: str, b: str):
 
 
 def links(lists: DataFrame, rows: DataFrame, words: int, labels: DataFrame | None = None) -> DataFrame:
-    """(node, component) of the nodes that have a near copy; ``lists`` is (node, n, prefix) of distinct sets, ``labels`` what is joined already."""
+    """(node, component) of the nodes that have a near copy; ``lists`` is (node, n, bits, prefix) of distinct sets, ``labels`` what is joined already."""
     spread = lists.select("node", "n", F.posexplode("prefix").alias("pos", "key"))
     shared = spread.groupBy("key").count().where("count > 1").select("key")
     spread = materialize(spread.join(shared, "key"), "lists")
@@ -151,7 +175,7 @@ def links(lists: DataFrame, rows: DataFrame, words: int, labels: DataFrame | Non
         cross = F.col("x.node") != F.col("y.node") if star else F.col("x.node") < F.col("y.node")
         met = at.alias("x").join(other.alias("y"), "key").where(cross & (F.col("x.label") != F.col("y.label")) & _possible("x", "y"))
         pairs = met.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
-        new = materialize(verified(materialize(pairs, "pairs"), rows, words), "near")
+        new = materialize(verified(materialize(pairs, "pairs"), lists, rows, words), "near")
         joined = new if labels is None else new.union(labels.where("node <> component").toDF("a", "b"))
         labels = materialize(components(joined), "labels")
         if not star:
@@ -168,7 +192,7 @@ def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", wo
     lists = materialize(listed(rows, words), "shingles")
     folds = lists.groupBy("digest").agg(F.min("node").alias("rep"))
     folds = materialize(folds, "folds")
-    distinct = lists.join(folds.select(F.col("rep").alias("node")), "node", "left_semi").select("node", "fp", "n", "prefix")
+    distinct = materialize(lists.join(folds.select(F.col("rep").alias("node")), "node", "left_semi").select("node", "fp", "n", "bits", "prefix"), "distinct")
     labels = links(distinct, rows, words, by_fingerprint(distinct, rows, words))
     groups = folds.join(labels, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("component", "rep").alias("component"))
     member = lists.select("node", "digest").join(groups, "digest").select("node", "component")

@@ -1,5 +1,6 @@
 import random
 
+import numpy as np
 import pytest
 
 from roadstate.llm import nearcopies
@@ -46,3 +47,21 @@ def test_one_edited_word_is_a_near_copy_in_the_pipeline(spark):
     rows = [(1, " ".join(words)), (2, " ".join([*words[:50], "x", *words[51:]])), (3, " ".join(reversed(words)))]
     kept = pipeline.without_near_copies(spark, spark.createDataFrame(rows, "doc_id long, text string"), "")
     assert sorted(x["doc_id"] for x in kept.collect()) == [1, 3]
+
+
+def test_bitmaps_rule_out_nothing_that_reaches(spark):
+    r = np.random.default_rng(1)
+    rows, want = [], []
+    for n in [1, 2, 3, 9, 10, 31, 33, 100, 127, 129, 500, 2000]:
+        for _ in range(6):
+            a = np.unique(r.integers(-(1 << 62), 1 << 62, n))
+            kept = a[: len(a) - r.integers(0, len(a) // 6 + 1)]
+            b = np.unique(np.concatenate((kept, r.integers(-(1 << 62), 1 << 62, r.integers(0, len(a) // 8 + 1)))))
+            rows.append((nearcopies.parities(a).tolist(), nearcopies.parities(b).tolist(), len(a), len(b)))
+            want.append(5 * len(set(a) & set(b)) >= 4 * len(set(a) | set(b)))
+        rows.append((nearcopies.parities(a).tolist(), nearcopies.parities(r.integers(-(1 << 62), 1 << 62, n)).tolist(), len(a), n))
+        want.append(False)
+    df = spark.createDataFrame([(i, *x) for i, x in enumerate(rows)], "i int, x array<long>, y array<long>, na long, nb long")
+    got = {x["i"]: x["ok"] for x in df.withColumn("ok", nearcopies.may_reach("x", "y", "na", "nb")).collect()}
+    assert all(got[i] for i, w in enumerate(want) if w) and sum(want) > 20
+    assert not any(got[i] for i, x in enumerate(rows) if i % 7 == 6 and x[2] >= 31)  # unrelated sets of some size go
