@@ -37,7 +37,7 @@ from roadstate.streaming import online
 
 Q: dict = {}
 O: dict[str, str] = {}
-#: Mixtures and states of the workloads, which fit hundreds of models: fewer components and folds than the defaults. The flagship has the defaults.
+#: Mixtures and states of the workloads, which fit hundreds of models: fewer components and folds than the defaults.
 QUICK = {"k_mix_max": 4, "s_max": 6, "folds": 5, "em_iters": 60}
 #: Distance between the edge ids of two settings.
 STRIDE = 10_000
@@ -176,7 +176,7 @@ def events_run(spark: SparkSession, sf_dir: str, p: ModelParams, kind: str = "ti
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Expected cost of every grid edge in the interval after the last: formulation, learning, one step."""
-    p = HOURLY.but(em_iters=60)
+    p = HOURLY.but(**QUICK)
     found = fit(series_of(T.event_costs(spark, sf_dir), p), p, (0, 29))
     nbrs = N.first_order(N.grid(spark, sf_dir)).join(found.model.select("edge_id"), "edge_id", "left_semi")
     table = X.learn(found.beliefs, found.model, nbrs, p, (0, 29), "additive")
