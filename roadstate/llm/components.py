@@ -8,7 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from roadstate.runtime import materialize, ship
+from roadstate.runtime import materialize, merged, ship
 
 
 def _forest(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -48,7 +48,7 @@ def components(links: DataFrame, max_rounds: int = 40) -> DataFrame:
 
     Each round attaches every node's larger neighbours to its smallest one and then the smaller ones,
     until all links lead to roots. Minima are partial aggregates and the joins can be split by AQE, so
-    a node with very many links does not gather them in a task. Raises if it has not settled after
+    a node with very many links does not gather them in a task; no table is broadcast, so the driver holds none. Raises if it has not settled after
     ``max_rounds`` rounds; nothing is dropped.
     """
     edges = materialize(forest(links), "links")
@@ -56,11 +56,11 @@ def components(links: DataFrame, max_rounds: int = 40) -> DataFrame:
     for _ in range(max_rounds):
         both = edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        large = merged(both.where("b > a"), least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
         own = least.where("m < a").select("a", F.col("m").alias("b"))
         grown = large.union(own).where("a <> b").distinct()
         low = grown.groupBy("a").agg(F.min("b").alias("m"))
-        small = grown.join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).union(low.select("a", F.col("m").alias("b")))
+        small = merged(grown, low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).union(low.select("a", F.col("m").alias("b")))
         edges = materialize(small.where("a <> b").distinct(), "links")
         # Settled when the set of links no longer changes: two checksums of it, both order-free.
         now = edges.agg(F.count("*"), F.bit_xor(F.xxhash64("a", "b")), F.sum(F.xxhash64("b", "a").cast("decimal(38,0)"))).first()

@@ -8,7 +8,8 @@ probe side enumerates the ball of each half, keeping only the flips from 0 to 1
 pair makes the flip from 1 to 0), joins the table on equality and the full distance is verified.
 
 Copies share a fingerprint and are folded to their smallest doc_id before the search. The links found
-in a task become a spanning forest there, and the forest goes through distributed star contraction.
+in a task become a spanning forest there, and the forest goes through distributed star contraction. Joins are merged, none is
+broadcast: every side grows with the table, and a broadcast would be built in the driver.
 
 Null texts count as empty; a text without words has fingerprint zero, which links like any other.
 Rows with a null id are rows like any other; a component's id is null only if all of its ids are. Repeated ids are kept.
@@ -25,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from roadstate.llm.components import components
-from roadstate.runtime import materialize, ship
+from roadstate.runtime import materialize, merged, ship
 
 #: Bits of a half and the mask of the lower one.
 HALF, MASK = 32, (1 << 32) - 1
@@ -95,7 +96,7 @@ def near_pairs(distinct: DataFrame, max_bits: int = 3) -> DataFrame:
     # Equal keys meet in both orders; a flipped key meets its partner in one order only.
     once = (F.col("own") != F.col("key")) | (F.col("pfp") < F.col("fp"))
     close = F.bit_count(F.col("pfp").bitwiseXOR(F.col("fp"))) <= max_bits
-    return table.join(probes, ["half", "key"]).where(once & close).select(F.col("pnode").alias("a"), F.col("node").alias("b"))
+    return merged(table, probes, ["half", "key"]).where(once & close).select(F.col("pnode").alias("a"), F.col("node").alias("b"))
 
 
 def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 3, max_bits: int = 3) -> DataFrame:
@@ -107,9 +108,9 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     # The nodes are the fingerprints, which are never null; an id may be, or stand for several fingerprints.
     distinct = fp.groupBy("fp").agg(F.min("id").alias("least"))
     labels = components(near_pairs(distinct.select("fp", F.col("fp").alias("node")), max_bits))
-    classes = distinct.join(labels.withColumnRenamed("node", "fp"), "fp", "left").withColumn("component", F.coalesce("component", "fp"))
+    classes = merged(distinct, labels.withColumnRenamed("node", "fp"), "fp", "left").withColumn("component", F.coalesce("component", "fp"))
     least = classes.groupBy("component").agg(F.min("least").alias("component_id"))
-    return fp.join(classes.join(least, "component").select("fp", "component_id"), "fp").select(
+    return merged(fp, merged(classes, least, "component").select("fp", "component_id"), "fp").select(
         F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
     )
 
@@ -120,11 +121,12 @@ def first_rows(keyed: DataFrame, member: DataFrame, id_col: str) -> DataFrame:
     ``member`` is (node, component). The first row has the smallest id, nulls last, and then the smallest number.
     """
     many = member.groupBy("component").count().where("count > 1").select("component")
-    member = materialize(member.join(many, "component"), "members")
-    ids = keyed.select(F.col("_node").alias("node"), F.col(id_col).alias("id")).join(member, "node")
+    member = materialize(merged(member, many, "component"), "members")
+    ids = keyed.select(F.col("_node").alias("node"), F.col(id_col).alias("id"))
+    ids = merged(ids, member, "node")
     best = ids.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "node")).alias("first"))
-    dropped = member.join(best, "component").where("node <> first.node").select(F.col("node").alias("_node"))
-    return keyed.join(dropped, "_node", "left_anti")
+    dropped = merged(member, best, "component").where("node <> first.node").select(F.col("node").alias("_node"))
+    return merged(keyed, dropped, "_node", "left_anti")
 
 
 def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 3, max_bits: int = 3) -> DataFrame:

@@ -74,3 +74,23 @@ def test_null_empty_repeated_and_extra_columns(spark):
     assert got[1][1] == "0" * 16
     empty = spark.createDataFrame([], "doc_id long, text string")
     assert S.near_duplicates(empty).count() == 0
+
+
+def test_no_join_is_broadcast(spark, monkeypatch):
+    import roadstate.llm.components as C
+
+    plans = []
+    real = S.materialize
+
+    def seen(df, label="table"):
+        plans.append(df._jdf.queryExecution().executedPlan().toString())
+        return real(df, label)
+
+    monkeypatch.setattr(S, "materialize", seen)
+    monkeypatch.setattr(C, "materialize", seen)
+    rows = [(i, f"a b c d e {i % 7}") for i in range(40)]
+    out = S.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert out.count() == 40
+    plans.append(out._jdf.queryExecution().executedPlan().toString())
+    assert sum("SortMergeJoin" in p for p in plans) >= 3
+    assert not any("Broadcast" in p for p in plans)
