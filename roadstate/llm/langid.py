@@ -28,7 +28,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from roadstate.llm.sampling import shares, smallest_of_each
-from roadstate.runtime import ship
+from roadstate.runtime import ship, slices
 
 WINDOW, DIM, WIDTHS, PER_WIDTH, BLOCK = 128, 8, (2, 4, 6), 8, 512
 FILTERS, PAIRS = len(WIDTHS) * PER_WIDTH, max(WIDTHS) // 2
@@ -201,7 +201,7 @@ def keep_known(df: DataFrame, model: LanguageModel | None, text_col: str = "text
     ship(df.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             lang, _ = predict_texts(model, b.column(text_col).to_pylist())
             yield b.filter(pa.array([x != UNKNOWN for x in lang], pa.bool_()))
 

@@ -30,7 +30,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 from roadstate.llm.components import components
 from roadstate.llm.sampling import GRAIN
 from roadstate.llm.simhash import first_rows, near_pairs, shingle_hashes, simhash_of
-from roadstate.runtime import materialize, ship
+from roadstate.runtime import materialize, merged, ship, slices
 
 #: Texts of the sample that finds frequent shingles, texts of it that make one frequent, and how many are listed.
 SAMPLE, FREQUENT, LISTED = 20_000, 3, 100_000
@@ -73,11 +73,11 @@ def frequent(rows: DataFrame, words: int) -> np.ndarray:
     rank = F.pmod(F.xxhash64("text"), F.lit(GRAIN))
     some = rows.where(rank < F.lit(int(GRAIN * SAMPLE / n))) if n > SAMPLE else rows
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            yield pd.DataFrame({"h": np.concatenate([np.zeros(0, np.int64), *(shingle_set(t, words) for t in b["text"])])})
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([shingle_set(t.as_py(), words) for t in b.column("text")]))], ["h"])
 
-    counts = some.select("text").distinct().mapInPandas(run, "h long").groupBy("h").count().where(F.col("count") >= FREQUENT)
+    counts = some.select("text").distinct().mapInArrow(run, "h long").groupBy("h").count().where(F.col("count") >= FREQUENT)
     top = counts.orderBy(F.desc("count"), "h").limit(LISTED).select("h").toPandas()["h"]
     return top.to_numpy(np.int64)[::-1]
 
@@ -95,26 +95,34 @@ def listed(rows: DataFrame, words: int) -> DataFrame:
         place = np.where(sorted_late[at] == h, order[at] + 1, 0)
         return h[np.argsort(place, kind="stable")]
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            hashes = [shingle_hashes(t, words) for t in b["text"]]
-            fp = np.array([simhash_of(h) for h in hashes], np.uint64).view(np.int64)
-            sets = [set_of(h) for h in hashes]
-            digest = [xxhash.xxh3_128_digest(h.tobytes()) for h in sets]
-            first = [arranged(h)[: prefix_length(len(h))] for h in sets]
-            yield pd.DataFrame({"node": b["node"], "digest": digest, "fp": fp, "n": [len(h) for h in sets], "bits": [parities(h) for h in sets], "prefix": first})
-
-    return rows.mapInPandas(run, "node long, digest binary, fp long, n long, bits array<long>, prefix array<long>")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            digest, fp, n, bits, first = [], [], [], [], []
+            for t in b.column("text"):
+                hashes = shingle_hashes(t.as_py(), words)
+                h = set_of(hashes)
+                digest.append(xxhash.xxh3_128_digest(h.tobytes()))
+                fp.append(simhash_of(hashes))
+                n.append(len(h))
+                bits.append(parities(h))
+                # a copy, so that the whole set goes
+                first.append(arranged(h)[: prefix_length(len(h))].copy())
+            long, longs = pa.int64(), pa.list_(pa.int64())
+            made = [pa.array(digest, pa.binary()), pa.array(np.array(fp, np.uint64).view(np.int64)), pa.array(n, long), pa.array(bits, longs), pa.array(first, longs)]
+            yield pa.RecordBatch.from_arrays([b.column("node"), *made], ["node", "digest", "fp", "n", "bits", "prefix"])
+
+    return rows.mapInArrow(run, "node long, digest binary, fp long, n long, bits array<long>, prefix array<long>")
 
 
 def whole_sets(rows: DataFrame, words: int) -> DataFrame:
     """(node, h): the whole shingle set of every row, 32 bits an element."""
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            yield pd.DataFrame({"node": b["node"], "h": [np.unique(shingle_set(t, words).astype(np.int32)) for t in b["text"]]})
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            h = [np.unique(shingle_set(t.as_py(), words).astype(np.int32)) for t in b.column("text")]
+            yield pa.RecordBatch.from_arrays([b.column("node"), pa.array(h, pa.list_(pa.int32()))], ["node", "h"])
 
-    return rows.mapInPandas(run, "node long, h array<int>")
+    return rows.mapInArrow(run, "node long, h array<int>")
 
 
 def may_reach(a: str, b: str, n: str, m: str):
@@ -129,20 +137,20 @@ def may_reach(a: str, b: str, n: str, m: str):
 
 def verified(pairs: DataFrame, lists: DataFrame, rows: DataFrame, words: int) -> DataFrame:
     """The pairs (a, b) whose whole sets have a similarity of 0.8 or more; ``lists`` has (node, n, bits)."""
-    x = pairs.join(lists.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("bits").alias("x")), "a")
-    x = x.join(lists.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("y")), "b")
+    x = merged(pairs, lists.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("bits").alias("x")), "a")
+    x = merged(x, lists.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("y")), "b")
     left = materialize(x.where(may_reach("x", "y", "na", "nb")).select("a", "b"), "pairs")
     nodes = materialize(left.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "nodes")
-    sets = materialize(whole_sets(rows.join(nodes, "node", "left_semi"), words), "sets")
-    z = left.join(sets.select(F.col("node").alias("a"), F.col("h").alias("ha")), "a")
-    z = z.join(sets.select(F.col("node").alias("b"), F.col("h").alias("hb")), "b")
+    sets = materialize(whole_sets(merged(rows, nodes, "node", "left_semi"), words), "sets")
+    z = merged(left, sets.select(F.col("node").alias("a"), F.col("h").alias("ha")), "a")
+    z = merged(z, sets.select(F.col("node").alias("b"), F.col("h").alias("hb")), "b")
     return z.where(9 * F.size(F.array_intersect("ha", "hb")) >= 4 * (F.size("ha") + F.size("hb"))).select("a", "b")
 
 
 def by_fingerprint(distinct: DataFrame, rows: DataFrame, words: int, max_bits: int = 3) -> DataFrame:
     """(node, component) of the sets that operator 4 joins: fingerprints at ``max_bits`` or fewer, verified on the whole sets."""
     first = materialize(distinct.groupBy("fp").agg(F.min("node").alias("node")), "fingerprints")
-    same = distinct.select("fp", F.col("node").alias("b")).join(first.withColumnRenamed("node", "a"), "fp").where("a <> b").select("a", "b")
+    same = merged(distinct.select("fp", F.col("node").alias("b")), first.withColumnRenamed("node", "a"), "fp").where("a <> b").select("a", "b")
     pairs = materialize(near_pairs(first, max_bits).union(same).distinct(), "pairs")
     return materialize(components(verified(pairs, distinct, rows, words)), "labels")
 
@@ -157,14 +165,14 @@ def links(lists: DataFrame, rows: DataFrame, words: int, labels: DataFrame | Non
     """(node, component) of the nodes that have a near copy; ``lists`` is (node, n, bits, prefix) of distinct sets, ``labels`` what is joined already."""
     spread = lists.select("node", "n", F.posexplode("prefix").alias("pos", "key"))
     shared = spread.groupBy("key").count().where("count > 1").select("key")
-    spread = materialize(spread.join(shared, "key"), "lists")
+    spread = materialize(merged(spread, shared, "key"), "lists")
     star, turn = True, 0
     while True:
         at = spread.withColumn("label", F.col("node"))
         if labels is not None:
-            at = spread.join(labels, "node", "left").withColumn("label", F.coalesce("component", "node")).drop("component")
+            at = merged(spread, labels, "node", "left").withColumn("label", F.coalesce("component", "node")).drop("component")
             open_keys = at.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("key")
-            at = at.join(open_keys, "key")
+            at = merged(at, open_keys, "key")
         at = materialize(at.select("key", "node", "n", "pos", "label"), "lists")
         if star:
             # a centre at random, another one every round
@@ -173,7 +181,7 @@ def links(lists: DataFrame, rows: DataFrame, words: int, labels: DataFrame | Non
         else:
             other = at
         cross = F.col("x.node") != F.col("y.node") if star else F.col("x.node") < F.col("y.node")
-        met = at.alias("x").join(other.alias("y"), "key").where(cross & (F.col("x.label") != F.col("y.label")) & _possible("x", "y"))
+        met = merged(at.alias("x"), other.alias("y"), "key").where(cross & (F.col("x.label") != F.col("y.label")) & _possible("x", "y"))
         pairs = met.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
         new = materialize(verified(materialize(pairs, "pairs"), lists, rows, words), "near")
         joined = new if labels is None else new.union(labels.where("node <> component").toDF("a", "b"))
@@ -192,8 +200,8 @@ def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", wo
     lists = materialize(listed(rows, words), "shingles")
     folds = lists.groupBy("digest").agg(F.min("node").alias("rep"))
     folds = materialize(folds, "folds")
-    distinct = materialize(lists.join(folds.select(F.col("rep").alias("node")), "node", "left_semi").select("node", "fp", "n", "bits", "prefix"), "distinct")
+    distinct = materialize(merged(lists, folds.select(F.col("rep").alias("node")), "node", "left_semi").select("node", "fp", "n", "bits", "prefix"), "distinct")
     labels = links(distinct, rows, words, by_fingerprint(distinct, rows, words))
-    groups = folds.join(labels, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("component", "rep").alias("component"))
-    member = lists.select("node", "digest").join(groups, "digest").select("node", "component")
+    groups = merged(folds, labels, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("component", "rep").alias("component"))
+    member = merged(lists.select("node", "digest"), groups, "digest").select("node", "component")
     return first_rows(keyed, member, id_col).select(*df.columns)

@@ -30,7 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from roadstate.llm.sampling import smallest
-from roadstate.runtime import materialize, ship
+from roadstate.runtime import materialize, ship, slices
 
 #: What is stripped from the edges of a word.
 EDGES = "".join(map(chr, range(33, 48))) + ":;<=>?@[\\]^_`{|}~«»“”‘’„…¡¿–—"
@@ -178,7 +178,7 @@ def drop_toxic(df: DataFrame, model: ToxicityModel, id_col: str = "doc_id", text
     ship(df.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            yield b.filter(pa.array([model.score(t) < threshold for t in b.column(text_col).to_pylist()], pa.bool_()))
+        for b in slices(batches):
+            yield b.filter(pa.array([model.score(t.as_py()) < threshold for t in b.column(text_col)], pa.bool_()))
 
     return df.mapInArrow(run, df.schema)

@@ -65,3 +65,17 @@ def test_bitmaps_rule_out_nothing_that_reaches(spark):
     got = {x["i"]: x["ok"] for x in df.withColumn("ok", nearcopies.may_reach("x", "y", "na", "nb")).collect()}
     assert all(got[i] for i, w in enumerate(want) if w) and sum(want) > 20
     assert not any(got[i] for i, x in enumerate(rows) if i % 7 == 6 and x[2] >= 31)  # unrelated sets of some size go
+
+
+def test_a_worker_makes_sets_of_a_piece_at_a_time(spark, monkeypatch):
+    import pyarrow as pa
+
+    from roadstate.runtime import slices
+
+    batch = pa.RecordBatch.from_pydict({"text": [str(i) for i in range(1000)]})
+    parts = list(slices(iter([batch, batch.slice(0, 0)])))
+    assert max(p.num_rows for p in parts) == 256 and [t for p in parts for t in p.column("text").to_pylist()] == batch.column("text").to_pylist()
+    rows = spark.createDataFrame([(i, f"a b c d e f{i % 300} g") for i in range(700)], "node long, text string").coalesce(1)
+    got = nearcopies.listed(rows, 5)
+    assert "MapInArrow" in got._jdf.queryExecution().executedPlan().toString()
+    assert got.count() == 700 and got.select("digest").distinct().count() == 300
