@@ -2,10 +2,12 @@
 
 A vector is stood for by the sum of one codeword from each of ``M`` full-dimensional codebooks. The codebooks start as
 residual k-means levels and may be refitted (``refits``) by least squares over beam-search codes. A beam search encodes: level by
-level it keeps the ``beam`` partial sums that leave the least of the vector. A row stores its codes and the squared norm of its reconstruction.
+level it keeps the ``beam`` partial sums that leave the least of the vector. A row stores its codes, the squared norm of its
+reconstruction and, as last level, what the codewords leave of it: two bytes a component, in steps of the row's own size. So rows that the codebooks
+tell apart badly (a dense group of near copies, sizes or directions that the sample lacks) are still put in order within their remainders.
 
 A query's inner products with all codewords are its lookup table; the approximate score of a row is the sum of
-``M`` entries (for Euclidean distance the stored norm completes it). Blocks of queries meet blocks of codes, which alone travel;
+``M`` entries and the product with the remainder (for Euclidean distance the stored norm completes it). Blocks of queries meet blocks of codes, which alone travel;
 a block pair leaves each query's ``rerank`` best by table, and of all blocks together a query keeps its ``rerank`` best rows. Only
 the vectors of those are fetched, once per block of queries, and scored again exactly, in double precision.
 
@@ -63,6 +65,19 @@ class AdditiveCodebooks:
             norms[i : i + n] = ((part - rest[np.arange(n), top]) ** 2).sum(1)
         return codes, norms
 
+    def decode(self, codes: np.ndarray) -> np.ndarray:
+        """The sums of the codewords."""
+        out = self.words[0][codes[:, 0]]
+        for j in range(1, len(self.words)):
+            out = out + self.words[j][codes[:, j]]
+        return out
+
+    def remainders(self, x: np.ndarray, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(int16 (n, d), steps float32): what the codewords leave of ``x``, in 32767 steps of the largest component."""
+        left = x - self.decode(codes)
+        step = np.maximum(np.abs(left).max(1) / 32767, np.finfo(np.float32).tiny).astype(np.float32)
+        return np.rint(left / step[:, None]).astype(np.int16), step
+
     def tables(self, queries: np.ndarray) -> np.ndarray:
         """(M, K, n): inner products of every codeword with the queries."""
         m, k, _ = self.words.shape
@@ -124,27 +139,35 @@ def fit(df: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", sampl
     return fit_codebooks(np.array([r for r in rows if len(r) == d], np.float32), m, k)
 
 
-def index(df: DataFrame, books: AdditiveCodebooks, id_col: str = "vec_id", vec_col: str = "embedding", beam: int = 4) -> DataFrame:
-    """(id, v, codes binary, norm): every vector that takes part, with its codes and stored norm."""
+def index(df: DataFrame, books: AdditiveCodebooks, id_col: str = "vec_id", vec_col: str = "embedding", beam: int = 4, metric: str = "ip") -> DataFrame:
+    """(id, v, codes binary, rest binary, step, norm): every vector that takes part, with its codes, remainder and stored norm."""
     ship(df.sparkSession)
     held = df.sparkSession.sparkContext.broadcast(books)
     d = books.words.shape[2]
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            codes, norms = held.value.encode(np.array(b["v"].tolist(), np.float32).reshape(len(b), d), beam)
-            yield b.assign(codes=[c.tobytes() for c in codes], norm=norms.astype(float))
+            x = np.array(b["v"].tolist(), np.float32).reshape(len(b), d)
+            codes, norms = held.value.encode(x, beam)
+            rest, step = held.value.remainders(x, codes)
+            norms = norms if metric == "ip" else ((held.value.decode(codes) + rest * step[:, None]) ** 2).sum(1)
+            yield b.assign(codes=[c.tobytes() for c in codes], rest=[r.tobytes() for r in rest], step=step, norm=norms.astype(float))
 
     rows = usable(df, id_col, vec_col).where(F.size("v") == d)
-    return rows.mapInPandas(run, f"id long, v {rows.schema['v'].dataType.simpleString()}, codes binary, norm double")
+    return rows.mapInPandas(run, f"id long, v {rows.schema['v'].dataType.simpleString()}, codes binary, rest binary, step float, norm double")
 
 
-def best_by_table(books: AdditiveCodebooks, queries: np.ndarray, own: np.ndarray, ids: np.ndarray, codes: np.ndarray, norms: np.ndarray, most: int, metric: str) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """For each query (positions, approximate scores) of its ``most`` best rows; equal scores in order of position."""
+def best_by_table(books: AdditiveCodebooks, queries: np.ndarray, own: np.ndarray, ids: np.ndarray, codes: np.ndarray, norms: np.ndarray, most: int, metric: str, rest: tuple[np.ndarray, np.ndarray] | None = None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """For each query (positions, approximate scores) of its ``most`` best rows; equal scores in order of position. ``rest``: remainders and their steps."""
     for i in range(0, len(queries), QUERY_STEP):
         part, at, score = queries[i : i + QUERY_STEP], None, None
         for j in range(0, len(codes), ROW_STEP):
             near = books.scores(codes[j : j + ROW_STEP], part)
+            if rest is not None:
+                # filled up to whole blocks of the product, so that equal rows have equal scores wherever they stand
+                left = np.zeros((-(-len(near) // 64) * 64, part.shape[1]), np.float32)
+                left[: len(near)] = rest[0][j : j + ROW_STEP]
+                near += (left @ part.T)[: len(near)] * rest[1][j : j + ROW_STEP, None]
             if metric == "l2":
                 near = 2 * near - norms[j : j + ROW_STEP, None]
             near = np.ascontiguousarray(near.T)
@@ -179,7 +202,7 @@ def search(
     held = spark.sparkContext.broadcast(books)
     d, m = books.words.shape[2], books.words.shape[0]
     numbered = lambda x, name: x.withColumn(name, F.monotonically_increasing_id())
-    rows = materialize(numbered(index(df, books, id_col, vec_col), "row"), "codes")
+    rows = materialize(numbered(index(df, books, id_col, vec_col, metric=metric), "row"), "codes")
     asked = materialize(numbered(usable(queries, id_col, vec_col).where(F.size("v") == d), "ask"), "queries")
     n_rows, total = max(1, -(-rows.count() // ROW_BLOCK)), asked.count()
     # blocks of at most their size (but for the spread of a hash), in some tasks for small tables too
@@ -187,15 +210,16 @@ def search(
     block = lambda key, n: F.pmod(F.xxhash64(key), F.lit(n)).cast("int")
     each = lambda n, name: F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias(name)
     left = asked.select("ask", "id", "v", block("ask", n_asked).alias("q"), each(n_rows, "r"))
-    right = rows.select("row", "id", "codes", "norm", block("row", n_rows).alias("r"), each(n_asked, "q"))
+    right = rows.select("row", "id", "codes", "rest", "step", "norm", block("row", n_rows).alias("r"), each(n_asked, "q"))
 
     def meet(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
         if not len(a) or not len(b):
             return pd.DataFrame(columns=["ask", "rows", "near"])
         b = b.sort_values(["id", "row"], kind="stable")
         codes = np.frombuffer(b"".join(b["codes"]), np.uint8).reshape(-1, m)
+        rest = np.frombuffer(b"".join(b["rest"]), np.int16).reshape(-1, d), b["step"].to_numpy(np.float32)
         row = b["row"].to_numpy()
-        found = best_by_table(held.value, np.array(a["v"].tolist(), np.float32), a["id"].to_numpy(), b["id"].to_numpy(), codes, b["norm"].to_numpy(), rerank, metric)
+        found = best_by_table(held.value, np.array(a["v"].tolist(), np.float32), a["id"].to_numpy(), b["id"].to_numpy(), codes, b["norm"].to_numpy(), rerank, metric, rest)
         return pd.DataFrame([(ask, row[at], near.astype(np.float64)) for ask, (at, near) in zip(a["ask"], found)], columns=["ask", "rows", "near"])
 
     met = left.groupBy("q", "r").cogroup(right.groupBy("q", "r")).applyInPandas(meet, "ask long, rows array<long>, near array<double>")

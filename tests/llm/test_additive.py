@@ -60,3 +60,20 @@ def test_repeated_ids(spark):
     lists = sorted((r["query_id"], r["rank"], r["vec_id"]) for r in got)
     # the two rows of id 1 have a list each and are no candidates of their own id
     assert lists == sorted([(0, 1, 1), (0, 2, 2), (0, 3, 1), (1, 1, 0), (1, 2, 2), (1, 1, 2), (1, 2, 0)])
+
+
+def test_a_dense_group_of_near_copies_is_put_in_order(spark):
+    rng = np.random.default_rng(7)
+    unit = lambda x: x / np.linalg.norm(x, axis=1, keepdims=True)
+    x = unit(rng.normal(size=(3000, 32)))
+    x[500:] = unit(x[0] + 1e-3 * rng.normal(size=(2500, 32)))
+    x = x.astype(np.float32)
+    books = A.fit_codebooks(x[::3], m=8, k=64, rounds=3)
+    df = table(spark, x)
+    got = A.search(df, df.where("vec_id % 100 = 0 and vec_id >= 500"), k=20, rerank=100, books=books).collect()
+    y, hits = x.astype(np.float64), 0
+    for q in range(500, 3000, 100):
+        score = y @ y[q]
+        score[q] = -np.inf
+        hits += len({r["vec_id"] for r in got if r["query_id"] == q} & set(np.argsort(-score)[:20].tolist()))
+    assert len(got) == 500 and hits / len(got) >= 0.9
