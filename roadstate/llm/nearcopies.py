@@ -10,16 +10,17 @@ components of that relation.
    the first ``n - ceil(0.8 n) + 1`` of each, whatever the order of elements, as long as it is one order for all: every set is
    listed under its first elements, lists meet on equality, size and position rule out pairs that can no longer reach 0.8, and
    pairs that are in one group already are passed over. What is left is verified, so no
-   pair is missed or added, hash collisions aside. Elements frequent in a sample of the texts stand last in the order: that
-   bounds the lists of common lines and changes no result.
+   pair is missed or added, hash collisions aside. Elements frequent in a sample of the texts stand last in the order, and so
+   do those of passages that still made long lists (``missed``): that bounds the lists of common lines and changes no result.
 
 A pair is verified in two steps. Every set has a bitmap of parities, some bits for each element: the bits in which two bitmaps
 differ are at most the elements in which the sets differ, so a pair whose bitmaps differ in more than a ninth of both sizes
 together cannot reach 0.8. Only for pairs that pass are the whole sets made and intersected, in integers.
 
-Equal sets are folded first. The exact join works in rounds: the first ones pair each list's members with one centre
-only; the last takes all pairs of a list that earlier links have not joined. A large group of near copies is
-thereby joined by about as many pairs as it has members, and nothing is dropped.
+Equal sets are folded first, and so are lists with the same members. The exact join works in rounds: the first pairs each
+list's members with one centre only, the set whose first elements stand in the longest lists; the last takes all pairs of a
+list that earlier links have not joined. The text that a group's copies were made of has no elements of its own, so it is the
+centre of all of the group's lists, and the group is joined by about as many pairs as it has members. Nothing is dropped.
 
 Every row gets a node number of its own, so null and repeated ids are rows like any other. Null texts count as empty,
 and texts without words are copies of each other. An empty table stays empty. Columns are kept as they are.
@@ -42,8 +43,10 @@ from roadstate.runtime import materialize, merged, ship, slices
 
 #: Texts of the sample that finds frequent shingles, texts of it that make one frequent, and how many are listed.
 SAMPLE, FREQUENT, LISTED = 20_000, 3, 100_000
+#: Members of a list that make it long, and the share of the lists (one in so many) that are looked at for that.
+LONG, LOOKED = 8, 16
 #: Most rounds that pair the members of a list with one centre, and the new links below which the round of all pairs follows.
-STAR_ROUNDS, FEW = 4, 1000
+STAR_ROUNDS, FEW = 2, 100_000
 
 
 def set_of(hashes: np.ndarray) -> np.ndarray:
@@ -67,8 +70,8 @@ def prefix_length(n: int) -> int:
     return n - -(-4 * n // 5) + 1
 
 
-def frequent(rows: DataFrame, words: int) -> np.ndarray:
-    """Shingles of at least ``FREQUENT`` texts of a sample, the most frequent last."""
+def frequent(rows: DataFrame, words: int, texts: int | None = None) -> np.ndarray:
+    """Shingles of at least ``texts`` (``FREQUENT``) texts of a sample, the most frequent last."""
     n = rows.count()
     rank = F.pmod(F.xxhash64("text"), F.lit(GRAIN))
     some = rows.where(rank < F.lit(int(GRAIN * SAMPLE / n))) if n > SAMPLE else rows
@@ -77,14 +80,13 @@ def frequent(rows: DataFrame, words: int) -> np.ndarray:
         for b in slices(batches):
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([shingle_set(t.as_py(), words) for t in b.column("text")]))], ["h"])
 
-    counts = some.select("text").distinct().mapInArrow(run, "h long").groupBy("h").count().where(F.col("count") >= FREQUENT)
+    counts = some.select("text").distinct().mapInArrow(run, "h long").groupBy("h").count().where(F.col("count") >= (texts or FREQUENT))
     top = counts.orderBy(F.desc("count"), "h").limit(LISTED).select("h").toPandas()["h"]
     return top.to_numpy(np.int64)[::-1]
 
 
-def listed(rows: DataFrame, words: int) -> DataFrame:
-    """(node, digest, fp, n, bits, prefix): fingerprint of the row, size and parities of its set, and its first elements in the common order."""
-    late = frequent(rows, words)
+def arranger(late: np.ndarray):
+    """The function that puts a set into the common order: by hash, with the elements of ``late`` last, as they stand there."""
     order = np.argsort(late)
     sorted_late = late[order]
 
@@ -95,6 +97,42 @@ def listed(rows: DataFrame, words: int) -> DataFrame:
         place = np.where(sorted_late[at] == h, order[at] + 1, 0)
         return h[np.argsort(place, kind="stable")]
 
+    return arranged
+
+
+def missed(rows: DataFrame, words: int, late: np.ndarray) -> np.ndarray:
+    """Elements to stand before ``late``: those of passages whose lists are long although the sample had too few of them.
+
+    Two members of every long list looked at, as many as a sample holds, show the passages that its members share.
+    """
+    arranged = arranger(late)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            first = [arranged(h)[: prefix_length(len(h))] for h in (shingle_set(t.as_py(), words) for t in b.column("text"))]
+            first = [h[h % LOOKED == 0] for h in first]
+            node = np.repeat(b.column("node").to_numpy(), [len(h) for h in first])
+            yield pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(np.concatenate([*first, np.zeros(0, np.int64)]), pa.int64())], ["node", "key"])
+
+    def chosen(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield b.filter(pa.array(np.isin(b.column("node").to_numpy(), some)))
+
+    keys = rows.mapInArrow(run, "node long, key long")
+    ends = keys.groupBy("key").agg(F.count("*").alias("count"), F.min("node").alias("a"), F.max("node").alias("b")).where(F.col("count") >= LONG)
+    ends = ends.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    some = ends.orderBy(F.xxhash64("node"), "node").limit(SAMPLE).toPandas()["node"].to_numpy(np.int64)
+    if not len(some):
+        return np.zeros(0, np.int64)
+    found = frequent(rows.mapInArrow(chosen, rows.schema), words, 2)
+    return found[~np.isin(found, late)]
+
+
+def listed(rows: DataFrame, words: int) -> DataFrame:
+    """(node, digest, fp, n, bits, prefix): fingerprint of the row, size and parities of its set, and its first elements in the common order."""
+    late = frequent(rows, words)
+    arranged = arranger(np.concatenate((missed(rows, words, late), late)))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
             digest, fp, n, bits, first = [], [], [], [], []
@@ -161,11 +199,25 @@ def _possible(a: str, b: str):
     return (F.least(n, m) * 5 >= F.greatest(n, m) * 4) & (9 * (F.least(n - i, m - j)) >= 4 * (n + m))
 
 
+def folded(lists: DataFrame) -> DataFrame:
+    """(key, node, n, pos, weight): the lists of two members or more, one for all that have the same members.
+
+    ``pos`` is a member's first position in those lists, so that no pair is ruled out that one of them would let pass.
+    ``weight`` is the mean length of the lists of the node's whole prefix; lists of one member count nothing.
+    """
+    spread = lists.select("node", "n", F.posexplode("prefix").alias("pos", "key"))
+    marks = (F.bit_xor(F.xxhash64("node", F.lit(i))).alias(f"m{i}") for i in (1, 2))
+    shared = spread.groupBy("key").agg(F.count("*").alias("count"), *marks).where("count > 1")
+    met = merged(spread, shared, "key").withColumn("key", F.struct("m1", "m2"))
+    one = materialize(met.groupBy("key", "node", "n").agg(F.min("pos").alias("pos"), F.sum("count").alias("sum")), "lists")
+    length = F.col("n") - F.ceil(4 * F.col("n") / 5) + 1
+    weights = one.groupBy("node", "n").agg(F.sum("sum").alias("all")).select("node", (F.col("all") / length).alias("weight"))
+    return merged(one.drop("sum"), weights, "node")
+
+
 def links(lists: DataFrame, rows: DataFrame, words: int, labels: DataFrame | None = None) -> DataFrame:
     """(node, component) of the nodes that have a near copy; ``lists`` is (node, n, bits, prefix) of distinct sets, ``labels`` what is joined already."""
-    spread = lists.select("node", "n", F.posexplode("prefix").alias("pos", "key"))
-    shared = spread.groupBy("key").count().where("count > 1").select("key")
-    spread = materialize(merged(spread, shared, "key"), "lists")
+    spread = materialize(folded(lists), "lists")
     star, turn = True, 0
     while True:
         at = spread.withColumn("label", F.col("node"))
@@ -173,17 +225,9 @@ def links(lists: DataFrame, rows: DataFrame, words: int, labels: DataFrame | Non
             at = merged(spread, labels, "node", "left").withColumn("label", F.coalesce("component", "node")).drop("component")
             open_keys = at.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("key")
             at = merged(at, open_keys, "key")
-        at = materialize(at.select("key", "node", "n", "pos", "label"), "lists")
-        if star:
-            # a centre at random, another one every round
-            pick = F.min_by(F.struct("node", "n", "pos", "label"), F.xxhash64("node", F.lit(turn)))
-            other = at.groupBy("key").agg(pick.alias("c")).select("key", "c.*")
-        else:
-            other = at
-        cross = F.col("x.node") != F.col("y.node") if star else F.col("x.node") < F.col("y.node")
-        met = merged(at.alias("x"), other.alias("y"), "key").where(cross & (F.col("x.label") != F.col("y.label")) & _possible("x", "y"))
-        pairs = met.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
-        new = materialize(verified(materialize(pairs, "pairs"), lists, rows, words), "near")
+        at = materialize(at.select("key", "node", "n", "pos", "weight", "label"), "lists")
+        pairs = materialize(candidates(at, star, turn), "pairs")
+        new = materialize(verified(pairs, lists, rows, words), "near")
         joined = new if labels is None else new.union(labels.where("node <> component").toDF("a", "b"))
         labels = materialize(components(joined), "labels")
         if not star:
@@ -192,6 +236,19 @@ def links(lists: DataFrame, rows: DataFrame, words: int, labels: DataFrame | Non
         star = turn < STAR_ROUNDS and new.count() >= FEW
 
 
+def candidates(at: DataFrame, star: bool, turn: int = 0) -> DataFrame:
+    """(a, b): the pairs of a list under two labels that sizes and positions allow, all of them or those with the list's centre."""
+    if star:
+        # the set in the longest lists; from the second round on one at random
+        best = F.struct("weight", F.xxhash64("node")) if not turn else F.struct(F.xxhash64("node", F.lit(turn)))
+        other = at.groupBy("key").agg(F.max_by(F.struct("node", "n", "pos", "label"), best).alias("c")).select("key", "c.*")
+    else:
+        other = at
+    cross = F.col("x.node") != F.col("y.node") if star else F.col("x.node") < F.col("y.node")
+    met = merged(at.alias("x"), other.alias("y"), "key").where(cross & (F.col("x.label") != F.col("y.label")) & _possible("x", "y"))
+    return met.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
+
+
 def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5) -> DataFrame:
     """The rows of ``df``, one per group of near copies: that of the smallest id, nulls last."""
     ship(df.sparkSession)
